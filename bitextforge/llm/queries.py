@@ -37,3 +37,44 @@ def op7_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .fingerprints import with_edits
 
     return with_edits(table(spark, sf_dir, "documents", "doc_id", "text"))
+
+
+def in_fold(remainder: int):
+    """Whether crc32 of the id as text leaves this remainder by 5, for arrays of ids."""
+    import zlib
+
+    import numpy as np
+
+    return lambda ids: np.array([zlib.crc32(str(int(i)).encode()) % 5 == remainder for i in ids], bool)
+
+
+def fold_of(remainder: int):
+    return F.crc32(F.col("doc_id").cast("string").cast("binary")) % 5 == remainder
+
+
+def op6_pitman_yor(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .pitman_yor import score
+
+    held = in_fold(1)
+    out = score(table(spark, sf_dir, "documents", "doc_id", "text"), lambda ids: ~held(ids))
+    return out.select("doc_id", fold_of(1).alias("held_out"), "n_tokens", "n_known", "train_tokens", "base_score", "score")
+
+
+def _learnable(spark: SparkSession, sf_dir: str, label: str) -> DataFrame:
+    return table(spark, sf_dir, "labels", "doc_id", label).filter(~fold_of(0))
+
+
+def op8_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .quality import fit, score
+
+    docs = table(spark, sf_dir, "documents", "doc_id", "text")
+    out = score(docs, fit(docs, _learnable(spark, sf_dir, "quality")))
+    return out.select("doc_id", fold_of(0).alias("held_out"), "score", (F.col("score") >= 0.3).cast("int").alias("predicted"))
+
+
+def op9_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .toxicity import fit, score
+
+    docs = table(spark, sf_dir, "documents", "doc_id", "text")
+    out = score(docs, fit(docs, _learnable(spark, sf_dir, "toxic")))
+    return out.select("doc_id", fold_of(0).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))
