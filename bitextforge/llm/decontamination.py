@@ -128,3 +128,23 @@ def _union(col: str, a: str, b: str):
         THEN concat(slice(acc, 1, size(acc) - 1), array(named_struct('{a}', element_at(acc, -1).`{a}`, '{b}', greatest(element_at(acc, -1).`{b}`, x.`{b}`))))
         ELSE concat(acc, array(x)) END"""
     return F.expr(f"aggregate(array_sort({col}), cast(array() as array<struct<`{a}`:bigint,`{b}`:bigint>>), {step})")
+
+
+def keep_clean(docs: DataFrame, benchmark: DataFrame, width: int = 13, share: int = 20) -> DataFrame:
+    """The rows of docs that are not contaminated, as they are. One block of items needs no shuffle."""
+    blocks = item_blocks(benchmark)
+
+    def clean(items):
+        def run(batches):
+            scan_ = _scan(items, width)
+            for batch in batches:
+                found = next(iter(scan_([batch.select(["doc_id", "text"])])))
+                hit = np.array([sum(x["last"] - x["first"] + 1 for x in c) for c in found.column("cover").to_pylist()], np.int64)
+                yield batch.filter(pa.array((hit == 0) | (hit * share < np.asarray(found.column("n_words")))))
+
+        return run
+
+    if len(blocks) == 1:
+        return docs.mapInArrow(clean(blocks[0]), docs.schema)
+    gone = scan(docs, benchmark, width, share).filter("contaminated").select("doc_id")
+    return docs.join(gone, "doc_id", "left_anti").select(*docs.columns)

@@ -78,3 +78,16 @@ def op9_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents", "doc_id", "text")
     out = score(docs, fit(docs, _learnable(spark, sf_dir, "toxic")))
     return out.select("doc_id", fold_of(0).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))
+
+
+def op1_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .pii import PATTERNS, pseudonymise
+
+    out = pseudonymise(table(spark, sf_dir, "documents", "doc_id", "text"))
+    return out.select("doc_id", "text", *(F.coalesce(F.col("pii")[k], F.lit(0)).cast("long").alias(f"n_{k}") for k in PATTERNS))
+
+
+def op10_licences(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .licences import scan
+
+    return scan(table(spark, sf_dir, "documents", "doc_id", "text"))

@@ -108,7 +108,7 @@ def repeated_windows(docs: DataFrame, width: int = 50) -> DataFrame:
     a null id take no part. Ids are taken to be unique; repeated equal rows agree.
     """
     sub = min(SUB, width)
-    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").filter("doc_id is not null and text is not null")
+    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").filter("doc_id is not null")
     reps = docs.mapInArrow(_emit_representatives(width, sub), "rep long, doc_id long")
     shared = reps.groupBy("rep").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).filter("low < high").select("rep", "low")
     held = reps.join(shared, "rep").groupBy("doc_id").agg(F.array_sort(F.collect_list(F.struct("rep", (F.col("doc_id") > F.col("low")).alias("later")))).alias("reps"))
@@ -155,6 +155,8 @@ def remove_repeats(docs: DataFrame, width: int = 50, with_text: bool = True) ->
     A null text has no words. One row comes back for every row given.
     """
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    found = repeated_windows(docs, width)
-    out = docs.join(found, "doc_id", "left").mapInArrow(_apply(width, with_text), "doc_id long, n_words long, n_removed long, kept_sha256 string, removed array<struct<from:long,to:long>>, kept_text string")
+    # the same filter as in repeated_windows: both joins then read one exchange of the texts
+    met = docs.filter("doc_id is not null").join(repeated_windows(docs, width), "doc_id", "left").select("doc_id", "text", "positions")
+    rest = docs.filter("doc_id is null").withColumn("positions", F.lit(None).cast("array<int>"))
+    out = met.union(rest).mapInArrow(_apply(width, with_text), "doc_id long, n_words long, n_removed long, kept_sha256 string, removed array<struct<from:long,to:long>>, kept_text string")
     return out if with_text else out.drop("kept_text")

@@ -295,3 +295,15 @@ def score(docs: DataFrame, model: Toxicity) -> DataFrame:
     Without at least two documents of both labels the score is 0.
     """
     return scored(docs, lambda col: features(col, model.learnt), model)
+
+
+def keep(docs: DataFrame, model: Toxicity, below: float = 0.5) -> DataFrame:
+    """The rows of docs that score less than `below`, as they are; nothing is shuffled."""
+    names = docs.columns
+
+    def run(batches):
+        for batch in batches:
+            s = model(features(batch.column("text"), model.learnt)) if batch.num_rows else np.zeros(0)
+            yield batch.filter(pa.array(s < below))
+
+    return docs.select(*names).mapInArrow(run, docs.schema)
