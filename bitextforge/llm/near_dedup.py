@@ -176,13 +176,26 @@ def _stars(groups: DataFrame) -> DataFrame:
     return one.union(two).distinct()
 
 
-def _links(pairs: DataFrame, reps: DataFrame, docs: DataFrame, k: int, percent: int) -> DataFrame:
-    """The candidate pairs whose sets have the similarity asked for."""
+def _near(pairs: DataFrame, reps: DataFrame, percent: int) -> DataFrame:
+    """The pairs whose sketches allow the similarity asked for, with its estimate."""
     sides = [reps.select(F.col("doc_id").alias(x), F.col("registers").alias(f"r{x}"), F.col("n_shingles").alias(f"n{x}")) for x in "ab"]
-    near = pairs.join(sides[0], "a").join(sides[1], "b").filter(f"least(na, nb) * 100 >= {percent} * greatest(na, nb)")
-    near = near.select("a", "b", "ra", "rb", "na", "nb").mapInArrow(_estimate(percent / 100), "a long, b long, estimate double")
-    of = [docs.select(F.col("doc_id").cast("long").alias(x), F.col("text").alias(f"t{x}")) for x in "ab"]
-    return near.select("a", "b").join(of[0], "a").join(of[1], "b").select("a", "b", "ta", "tb").mapInArrow(_confirm(k, percent), "a long, b long")
+    met = pairs.join(sides[0], "a").join(sides[1], "b").filter(f"least(na, nb) * 100 >= {percent} * greatest(na, nb)")
+    return met.select("a", "b", "ra", "rb", "na", "nb").mapInArrow(_estimate(percent / 100), "a long, b long, estimate double")
+
+
+def _links(pairs: DataFrame, texts: DataFrame, k: int, percent: int) -> DataFrame:
+    """The pairs whose full sets have the similarity asked for."""
+    of = [texts.select(F.col("doc_id").alias(x), F.col("text").alias(f"t{x}")) for x in "ab"]
+    return pairs.select("a", "b").join(of[0], "a").join(of[1], "b").select("a", "b", "ta", "tb").mapInArrow(_confirm(k, percent), "a long, b long")
+
+
+def _apart(pairs: DataFrame, merged: DataFrame | None) -> DataFrame:
+    """The pairs whose documents are not in one component yet."""
+    if merged is None:
+        return pairs
+    for x in "ab":
+        pairs = pairs.join(merged.select(F.col("node").alias(x), F.col("component").alias(f"c{x}")), x, "left")
+    return pairs.filter("coalesce(ca, a) <> coalesce(cb, b)").drop("ca", "cb")
 
 
 def classes(docs: DataFrame, k: int = 5, percent: int = 80, rounds: int = 8) -> DataFrame:
@@ -200,7 +213,7 @@ def classes(docs: DataFrame, k: int = 5, percent: int = 80, rounds: int = 8) ->
     bands = reps.select("doc_id", "registers").mapInArrow(_bands, "band long, doc_id long")
     crowded = bands.groupBy("band").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high"), F.count("*").alias("members")).filter("members > 1")
     groups = cut(bands.join(crowded.select("band"), "band"))
-    links, tried, active = None, None, groups
+    links, merged, tried, active = None, None, None, groups
     for _ in range(rounds):
         pairs = _stars(active)
         if tried is not None:
@@ -209,10 +222,21 @@ def classes(docs: DataFrame, k: int = 5, percent: int = 80, rounds: int = 8) ->
         if pairs.isEmpty():
             break
         tried = pairs if tried is None else tried.union(pairs)
-        found = cut(_links(pairs, reps, docs, k, percent))
-        links = found if links is None else links.union(found)
-        merged = cut(components(links))
-        # within a band only one member of each component goes on, without the least and the greatest
+        near = cut(_near(_apart(pairs, merged), reps, percent))
+        ids = near.select(F.col("a").alias("doc_id")).union(near.select("b")).distinct()
+        texts = cut(docs.join(ids, "doc_id", "left_semi"))
+        # first each document's likeliest pair, then those that would join two components
+        best = near.groupBy("b").agg(F.max(F.struct("estimate", "a")).alias("m")).select(F.col("m.a").alias("a"), "b")
+        for chosen in (best, None):
+            chosen = cut(chosen if chosen is not None else _apart(near, merged).select("a", "b"))
+            if chosen.isEmpty():
+                break
+            found = cut(_links(chosen, texts, k, percent))
+            links = found if links is None else links.union(found)
+            merged = cut(components(links))
+        if merged is None:
+            merged = cut(components(near.select("a", "b").limit(0)))
+        # within a band only one member of each component goes on, without the least
         named = active.join(merged.withColumnRenamed("node", "doc_id"), "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
         single = named.groupBy("band", "component").agg(F.min("doc_id").alias("doc_id"))
         ends = single.groupBy("band").agg(F.min("component").alias("low"), F.count("*").alias("members")).filter("members > 2")
@@ -220,6 +244,6 @@ def classes(docs: DataFrame, k: int = 5, percent: int = 80, rounds: int = 8) ->
     out = drawn.select("doc_id", "n_shingles", "s1", "s2").join(equal.select("s1", "s2", "rep"), ["s1", "s2"], "left")
     rep = F.when(F.col("n_shingles") > 0, F.coalesce("rep", "doc_id")).otherwise(F.col("doc_id"))
     out = out.select("doc_id", "n_shingles", rep.alias("rep"))
-    if links is not None:
+    if merged is not None:
         out = out.join(merged.withColumnRenamed("node", "rep"), "rep", "left").withColumn("rep", F.coalesce("component", "rep"))
     return out.select("doc_id", "n_shingles", F.col("rep").alias("component_id"), F.coalesce(F.col("doc_id") == F.col("rep"), F.lit(True)).alias("kept"))
