@@ -83,19 +83,19 @@ def ter_edits(hyp: list, ref: list, max_size: int = 10, max_distance: int = 50)
     return now + shifts
 
 
-@F.pandas_udf("long")
-def ter_edits_udf(hyp: pd.Series, ref: pd.Series) -> pd.Series:
-    return pd.Series([ter_edits(list(h), list(r)) for h, r in zip(hyp, ref, strict=True)], dtype="int64")
+def _edits_of(count):
+    """A vectorised column function of two token arrays."""
 
+    @F.pandas_udf("long")
+    def of(hyp: pd.Series, ref: pd.Series) -> pd.Series:
+        return pd.Series([count(list(h), list(r)) for h, r in zip(hyp, ref, strict=True)], dtype="int64")
 
-@F.pandas_udf("long")
-def word_edits_udf(hyp: pd.Series, ref: pd.Series) -> pd.Series:
-    return pd.Series([edits(list(h), list(r)) for h, r in zip(hyp, ref, strict=True)], dtype="int64")
+    return of
 
 
 def ter(df: DataFrame, by: list[str] | None = None, hyp: str = "hyp", ref: str = "ref", shifts: bool = True) -> DataFrame:
     """Edits over reference words in per cent; without shifts it is the word error rate, an upper bound."""
-    e = (ter_edits_udf if shifts else word_edits_udf)(F.col(hyp), F.col(ref))
+    e = _edits_of(ter_edits if shifts else edits)(F.col(hyp), F.col(ref))
     return df.withColumn("_e", e).groupBy(*(by or [])).agg((100 * F.sum("_e") / F.sum(F.size(ref))).alias("ter"), F.sum("_e").alias("edits"))
 
 
