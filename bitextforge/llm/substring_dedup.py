@@ -101,6 +101,12 @@ def _batch(parts):
     return pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in zip(*parts, strict=True)], ["h", "g", "doc_id", "pos", "later"])
 
 
+def _keyed(docs: DataFrame) -> DataFrame:
+    """Ids as long and texts; without a cast that is not needed, so that equal scans stay equal plans."""
+    whole = dict(docs.dtypes)["doc_id"] == "bigint"
+    return docs.select("doc_id" if whole else F.col("doc_id").cast("long").alias("doc_id"), "text")
+
+
 def repeated_windows(docs: DataFrame, width: int = 50) -> DataFrame:
     """(doc_id, positions): starts of the windows of a document that also start in one with a smaller id.
 
@@ -108,7 +114,7 @@ def repeated_windows(docs: DataFrame, width: int = 50) -> DataFrame:
     a null id take no part. Ids are taken to be unique; repeated equal rows agree.
     """
     sub = min(SUB, width)
-    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").filter("doc_id is not null")
+    docs = _keyed(docs).filter("doc_id is not null")
     reps = docs.mapInArrow(_emit_representatives(width, sub), "rep long, doc_id long")
     shared = reps.groupBy("rep").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).filter("low < high").select("rep", "low")
     held = reps.join(shared, "rep").groupBy("doc_id").agg(F.array_sort(F.collect_list(F.struct("rep", (F.col("doc_id") > F.col("low")).alias("later")))).alias("reps"))
@@ -154,7 +160,7 @@ def remove_repeats(docs: DataFrame, width: int = 50, with_text: bool = True) ->
     positions, end excluded) and, if wanted, kept_text (kept words joined by one space).
     A null text has no words. One row comes back for every row given.
     """
-    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    docs = _keyed(docs)
     # the same filter as in repeated_windows: both joins then read one exchange of the texts
     met = docs.filter("doc_id is not null").join(repeated_windows(docs, width), "doc_id", "left").select("doc_id", "text", "positions")
     rest = docs.filter("doc_id is null").withColumn("positions", F.lit(None).cast("array<int>"))
