@@ -20,8 +20,6 @@ restaurants and in the root, lies in one bucket of the corpus's tokens.
 
 from __future__ import annotations
 
-from itertools import chain
-
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -146,7 +144,7 @@ def _store():
 
     def run(batches):
         now, held = None, []
-        for row in chain.from_iterable(b.to_pylist() for b in batches):
+        for row in _rows(batches):
             if row["bucket"] != now and held:
                 yield merged(now, held)
                 held = []
@@ -239,6 +237,14 @@ def _seat(state: State, w, c, counts, bucket, sweep):
         yield t, p_root[word], (drawn, seats, is_hot, hot)
 
 
+def _rows(batches):
+    """Rows one by one as views of the batch's buffers, so that no batch is copied."""
+    for batch in batches:
+        names = batch.schema.names
+        for i in range(batch.num_rows):
+            yield {n: batch.column(n)[i].as_py() if n == "bucket" else batch.column(n)[i].as_buffer() for n in names}
+
+
 def _types(row):
     w = np.frombuffer(row["word"], np.uint64)
     return w, np.frombuffer(row["context"], np.uint32).astype(np.int64), np.frombuffer(row["count"], np.int64)
@@ -256,7 +262,7 @@ def _first_totals(contexts, hot):
     def run(batches):
         customers, types = np.zeros(contexts, np.int64), np.zeros(contexts, np.int64)
         of_hot, totals = np.zeros(len(hot), np.int64), np.zeros(4, np.int64)
-        for row in chain.from_iterable(b.to_pylist() for b in batches):
+        for row in _rows(batches):
             w, c, n = _types(row)
             customers += np.bincount(c, n, contexts).astype(np.int64)
             types += np.bincount(c[n > 0], minlength=contexts)
@@ -277,7 +283,7 @@ def _sweep_totals(state: State, sweep: int):
     def run(batches):
         tables = np.zeros(state.contexts, np.int64)
         of_hot, root = np.zeros(len(state.hot), np.int64), np.zeros(2, np.int64)
-        for row in chain.from_iterable(b.to_pylist() for b in batches):
+        for row in _rows(batches):
             w, c, n = _types(row)
             for t, _, (customers, seats, is_hot, hot) in _seat(state, w, c, n, row["bucket"], sweep):  # noqa: B007
                 pass
@@ -306,7 +312,7 @@ def _score(state: State, sweeps: int, burn: int):
             own, local = np.unique(docs, return_inverse=True)
             return (own, *(np.bincount(local, np.concatenate([p[i] for p in parts]), len(own)) for i in range(1, 5)))
 
-        for row in chain.from_iterable(b.to_pylist() for b in batches):
+        for row in _rows(batches):
             w, c, n = _types(row)
             predictive = np.zeros(len(w))
             for s, (t, p_root, _) in enumerate(_seat(state, w, c, n, row["bucket"], sweeps), 1):
@@ -354,7 +360,7 @@ def _dense(found: dict[int, int] | None, n: int) -> np.ndarray:
     return out
 
 
-def score(docs: DataFrame, in_training, contexts: int = 1 << 16, sweeps: int = 3, burn: int = 1, strengths=(1.0, 5.0), bucket_tokens: int = 1 << 20) -> DataFrame:
+def score(docs: DataFrame, in_training, contexts: int = 1 << 16, sweeps: int = 3, burn: int = 1, strengths=(1.0, 5.0), bucket_tokens: int = 1 << 18, task_tokens: int = 8 << 20) -> DataFrame:
     """Scores of all documents by a model of those whose ids `in_training` (array to array) takes.
 
     Returns doc_id, n_tokens, n_known, train_tokens, base_score and score (base-10
@@ -371,7 +377,7 @@ def score(docs: DataFrame, in_training, contexts: int = 1 << 16, sweeps: int = 3
     buckets = 1
     while buckets * bucket_tokens < total:
         buckets *= 2
-    tasks = max(1, min(buckets, max(8, total // (8 * bucket_tokens) + 1)))
+    tasks = max(1, min(buckets, max(8, total // task_tokens + 1)))
     packed = docs.mapInArrow(_blocks(buckets, contexts, hot, in_training), BLOCKS).repartition(tasks, "bucket").sortWithinPartitions("bucket")
     stored = cut(packed.mapInArrow(_store(), STORED))
     types = stored.select("bucket", "word", "context", "count")
