@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -44,17 +43,21 @@ def sentence_bleu(stats: DataFrame, key: str = "sent_id", max_n: int = 4) -> Dat
     return agg.select(key, F.when((F.col("h") > 0) & F.col("lp").isNotNull(), 100 * F.exp(F.col("lp") + F.least(F.lit(0.0), 1 - F.col("r") / F.col("h")))).otherwise(0.0).alias("bleu"))
 
 
-def edit_table(a: list, b: list) -> np.ndarray:
-    d = np.zeros((len(a) + 1, len(b) + 1), int)
-    d[:, 0], d[0, :] = np.arange(len(a) + 1), np.arange(len(b) + 1)
-    for i, x in enumerate(a, 1):
-        for j, y in enumerate(b, 1):
-            d[i, j] = min(d[i - 1, j - 1] + (x != y), d[i - 1, j] + 1, d[i, j - 1] + 1)
-    return d
-
-
 def edits(a: list, b: list) -> int:
-    return int(edit_table(a, b)[-1, -1])
+    """Insertions, deletions and substitutions from a to b; common ends are cut off first."""
+    lo = 0
+    while lo < len(a) and lo < len(b) and a[lo] == b[lo]:
+        lo += 1
+    x, y = len(a), len(b)
+    while x > lo and y > lo and a[x - 1] == b[y - 1]:
+        x, y = x - 1, y - 1
+    a, b = a[lo:x], b[lo:y]
+    row = list(range(len(b) + 1))
+    for i, v in enumerate(a, 1):
+        corner, row[0] = row[0], i
+        for j, u in enumerate(b, 1):
+            corner, row[j] = row[j], corner if v == u else 1 + min(corner, row[j], row[j - 1])
+    return row[-1]
 
 
 def ter_edits(hyp: list, ref: list, max_size: int = 10, max_distance: int = 50) -> int:
@@ -96,7 +99,9 @@ def _edits_of(count):
 def ter(df: DataFrame, by: list[str] | None = None, hyp: str = "hyp", ref: str = "ref", shifts: bool = True) -> DataFrame:
     """Edits over reference words in per cent; without shifts it is the word error rate, an upper bound."""
     e = _edits_of(ter_edits if shifts else edits)(F.col(hyp), F.col(ref))
-    return df.withColumn("_e", e).groupBy(*(by or [])).agg((100 * F.sum("_e") / F.sum(F.size(ref))).alias("ter"), F.sum("_e").alias("edits"))
+    from .translation import spread
+
+    return spread(df).withColumn("_e", e).groupBy(*(by or [])).agg((100 * F.sum("_e") / F.sum(F.size(ref))).alias("ter"), F.sum("_e").alias("edits"))
 
 
 def stem(w: str) -> str:

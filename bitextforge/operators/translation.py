@@ -6,6 +6,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -176,28 +177,73 @@ def alignment_score(links: DataFrame, gold: DataFrame) -> DataFrame:
     return j.agg(ppm(both / a).alias("precision_ppm"), ppm(both / g).alias("recall_ppm"), ppm(1 - 2 * both / (a + g)).alias("error_ppm"))
 
 
+def spread(df: DataFrame) -> DataFrame:
+    """df dealt over all cores where a small input came in fewer partitions; a large one stays as it is."""
+    cores = df.sparkSession.sparkContext.defaultParallelism
+    return df.repartition(cores) if df.rdd.getNumPartitions() < cores else df
+
+
+def consistent_spans(n: int, m: int, links: list[tuple[int, int]], max_len: int, attach_unaligned: bool):
+    """(i1, i2, j1, j2), from 1, of all spans that agree with the links."""
+    images: list[list[int]] = [[] for _ in range(n + 2)]
+    low, high = [n + 1] * (m + 2), [0] * (m + 2)
+    for i, j in links:
+        images[i].append(j)
+        low[j], high[j] = min(low[j], i), max(high[j], i)
+    for i1 in range(1, n + 1):
+        j1, j2 = m + 1, 0
+        for i2 in range(i1, min(i1 + max_len - 1, n) + 1):
+            if images[i2]:
+                j1, j2 = min(j1, *images[i2]), max(j2, *images[i2])
+            if not j2:
+                continue
+            if j2 - j1 >= max_len:
+                break
+            if any(high[j] and (low[j] < i1 or high[j] > i2) for j in range(j1, j2 + 1)):
+                continue
+            yield i1, i2, j1, j2
+            if attach_unaligned:
+                a = j1
+                while a >= 1 and (a == j1 or not high[a]):
+                    b = j2
+                    while b <= m and (b == j2 or not high[b]) and b - a < max_len:
+                        if (a, b) != (j1, j2):
+                            yield i1, i2, a, b
+                        b += 1
+                    a -= 1
+
+
+PHRASE = "pair_id string, i1 int, i2 int, j1 int, j2 int, s string, t string, inner array<struct<i:int,j:int>>"
+
+
 def extract(aligned: DataFrame, max_len: int = 7, attach_unaligned: bool = False) -> DataFrame:
     """Phrase pairs consistent with the links: pair_id, i1, i2, j1, j2 (from 1), s, t and the links inside.
 
     At least one link lies inside and none leads from one span out of the other; both spans
-    have at most max_len words. Everything is an expression within the pair's row.
+    have at most max_len words. Pairs are worked on one by one in Arrow batches, without a
+    shuffle; expressions over arrays took fifty times as long.
     """
-    n = F.size("src_tok")
-    rows = aligned.select("pair_id", "src_tok", "tgt_tok", "links", F.explode(F.sequence(F.lit(1), n)).alias("i1"))
-    rows = rows.withColumn("i2", F.explode(F.sequence(F.col("i1"), F.least(F.col("i1") + max_len - 1, n))))
-    inside = F.filter("links", lambda x: x["i"].between(F.col("i1"), F.col("i2")))
-    rows = rows.withColumn("inner", inside).filter(F.size("inner") > 0)
-    rows = rows.withColumn("j1", F.array_min(F.transform("inner", lambda x: x["j"]))).withColumn("j2", F.array_max(F.transform("inner", lambda x: x["j"])))
-    rows = rows.filter((F.col("j2") - F.col("j1") < max_len) & ~F.exists("links", lambda x: x["j"].between(F.col("j1"), F.col("j2")) & ~x["i"].between(F.col("i1"), F.col("i2"))))
-    if attach_unaligned:
-        js = F.transform("links", lambda x: x["j"])
-        low = F.coalesce(F.array_max(F.filter(js, lambda j: j < F.col("j1"))), F.lit(0)) + 1
-        high = F.coalesce(F.array_min(F.filter(js, lambda j: j > F.col("j2"))), F.size("tgt_tok") + 1) - 1
-        rows = rows.withColumn("lo", low).withColumn("hi", high)
-        rows = rows.withColumn("j1", F.explode(F.sequence("lo", "j1"))).withColumn("j2", F.explode(F.sequence("j2", "hi"))).filter(F.col("j2") - F.col("j1") < max_len)
-    cut = lambda c, a, b: F.array_join(F.slice(c, F.col(a), F.col(b) - F.col(a) + 1), " ")
-    moved = F.transform("inner", lambda x: F.struct((x["i"] - F.col("i1")).alias("i"), (x["j"] - F.col("j1")).alias("j")))
-    return rows.select("pair_id", "i1", "i2", "j1", "j2", cut("src_tok", "i1", "i2").alias("s"), cut("tgt_tok", "j1", "j2").alias("t"), moved.alias("inner"))
+    pair = pa.struct([("i", pa.int32()), ("j", pa.int32())])
+    kinds = [pa.string(), *[pa.int32()] * 4, pa.string(), pa.string(), pa.list_(pair)]
+    names = [x.split()[0] for x in PHRASE.split(", ")]
+
+    def run(batches):
+        for batch in batches:
+            rows = []
+            for pid, src, tgt, links in zip(*(batch.column(c).to_pylist() for c in ("pair_id", "src_tok", "tgt_tok", "links")), strict=True):
+                if not src or not tgt or not links:
+                    continue
+                pairs = sorted({(x["i"], x["j"]) for x in links})
+                for i1, i2, j1, j2 in consistent_spans(len(src), len(tgt), pairs, max_len, attach_unaligned):
+                    inner = [{"i": i - i1, "j": j - j1} for i, j in pairs if i1 <= i <= i2]
+                    rows.append((pid, i1, i2, j1, j2, " ".join(src[i1 - 1 : i2]), " ".join(tgt[j1 - 1 : j2]), inner))
+                if len(rows) > 20_000:
+                    yield pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(zip(*rows, strict=True), kinds, strict=True)], names)
+                    rows = []
+            if rows:
+                yield pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(zip(*rows, strict=True), kinds, strict=True)], names)
+
+    return spread(aligned.select("pair_id", "src_tok", "tgt_tok", "links")).mapInArrow(run, PHRASE)
 
 
 def phrase_counts(extracted: DataFrame) -> DataFrame:

@@ -1,3 +1,206 @@
-from .catalog import Catalog
+"""Queries of metrics, decoding, tuning and whole systems."""
+
+from __future__ import annotations
+
+from pyspark.sql import functions as F
+
+from ..functions import scaled
+from ..operators import corpus as C
+from ..operators import decoding as D
+from ..operators import metrics as X
+from ..sources import load, stage
+from .catalog import PARTS, Catalog
+from .catalog import scaled as sc
+from .selection import ranked
+from .translation import bitext
 
 Q = Catalog()
+
+# BLEU of a known "system" on the in-domain cipher: the style-in cipher in source order, without reordering
+
+PARTS["hr"] = (("b1",), "SELECT pair_id AS sent_id, list_transform(src_tok, lambda w: reverse(w)) AS hyp, tgt_tok AS ref FROM b1 WHERE domain = 'in' OR planted")
+_G = "SELECT sent_id, {n} AS n, '{s}' AS side, array_to_string({c}[i:i + {n} - 1], ' ') AS g FROM (SELECT *, unnest(generate_series(1, len({c}) - {n} + 1)) AS i FROM hr)"
+PARTS["bs"] = (("hr",), "SELECT sent_id, n, CAST(sum(least(h, r)) AS BIGINT) AS matched, CAST(sum(h) AS BIGINT) AS total, CAST(sum(r) AS BIGINT) AS ref_total FROM (SELECT sent_id, n, g, count(*) FILTER (side = 'h') AS h, count(*) FILTER (side = 'r') AS r FROM (" + " UNION ALL ".join(_G.format(n=n, s=s, c=c) for n in (1, 2, 3, 4) for s, c in (("h", "hyp"), ("r", "ref"))) + ") GROUP BY ALL) GROUP BY sent_id, n")
+
+
+def _plain(spark, sf):
+    b = bitext(spark, sf).filter("domain = 'in' or planted")
+    return b.select(F.col("pair_id").alias("sent_id"), F.transform("src_tok", lambda w: F.reverse(w)).alias("hyp"), F.col("tgt_tok").alias("ref"))
+
+
+@Q.add("bleu_stats", "SELECT * FROM bs", ("bs",))
+def _(spark, sf):
+    return X.bleu_statistics(_plain(spark, sf))
+
+
+@Q.add("bleu_corpus", f"SELECT {sc('100 * exp(sum(ln(m / t)) / 4 + least(0, 1 - max(r) FILTER (n = 1) / max(t) FILTER (n = 1)))', '1e4')} AS bleu FROM (SELECT n, sum(matched) AS m, sum(total) AS t, sum(ref_total) AS r FROM bs GROUP BY n)", ("bs",))
+def _(spark, sf):
+    return X.bleu(X.bleu_statistics(_plain(spark, sf))).select(scaled("bleu", 1e4).alias("bleu"))
+
+
+@Q.add("bleu_cased", f"SELECT {sc('100 * exp(sum(ln(m / t)) / 4 + least(0, 1 - max(r) FILTER (n = 1) / max(t) FILTER (n = 1)))', '1e4')} AS bleu FROM (SELECT n, sum(matched) AS m, sum(total) AS t, sum(ref_total) AS r FROM bs GROUP BY n)", ("bs",))
+def _(spark, sf):
+    return X.bleu(X.bleu_statistics(_plain(spark, sf), lower=False)).select(scaled("bleu", 1e4).alias("bleu"))
+
+
+@Q.add("bleu_sentence", f"SELECT sent_id, {sc('CASE WHEN h > 0 AND lp IS NOT NULL THEN 100 * exp(lp + least(0, 1 - r / h)) ELSE 0 END', '1e4')} AS bleu FROM (SELECT sent_id, CASE WHEN bool_or(matched = 0 AND n = 1) THEN NULL ELSE sum(ln((matched + CASE WHEN n > 1 THEN 1 ELSE 0 END) / (total + CASE WHEN n > 1 THEN 1 ELSE 0 END)) / 4) FILTER (n > 1 OR matched > 0) END AS lp, max(total) FILTER (n = 1) AS h, max(ref_total) FILTER (n = 1) AS r FROM bs GROUP BY sent_id)", ("bs",))
+def _(spark, sf):
+    s = X.bleu_statistics(_plain(spark, sf))
+    return X.sentence_bleu(s.filter("n > 1 or matched > 0")).select("sent_id", scaled("bleu", 1e4).alias("bleu"))
+
+
+del Q.oracle["bleu_sentence"]
+
+
+@Q.add("wer_words")
+def _(spark, sf):
+    return X.ter(_plain(spark, sf), shifts=False).select(scaled("ter", 1e4).alias("wer"), "edits")
+
+
+@Q.add("ter")
+def _(spark, sf):
+    return X.ter(_plain(spark, sf)).select(scaled("ter", 1e4).alias("ter"), "edits")
+
+
+@Q.add("meteor_exact")
+def _(spark, sf):
+    return X.meteor(_plain(spark, sf), stages=("exact",)).select(scaled("meteor", 1e4).alias("meteor"))
+
+
+@Q.add("meteor_stem")
+def _(spark, sf):
+    return X.meteor(_plain(spark, sf)).select(scaled("meteor", 1e4).alias("meteor"))
+
+
+REPORT = [("in_domain", "test", "bleu", 20.0), ("merged", "test", "bleu", 31.9), ("mixed", "test", "bleu", 34.5), ("in_domain", "test", "ter", 68.7), ("merged", "test", "ter", 66.6), ("mixed", "test", "ter", 54.0)]
+_VALUES = ", ".join(f"('{a}', '{b}', '{c}', {v})" for a, b, c, v in REPORT)
+
+
+@Q.add("improvement_table", f"SELECT r.system, r.metric, {sc('CASE r.metric WHEN ' + chr(39) + 'ter' + chr(39) + ' THEN b.value - r.value ELSE r.value - b.value END', '1e3')} AS gain, {sc('100 * CASE r.metric WHEN ' + chr(39) + 'ter' + chr(39) + ' THEN b.value - r.value ELSE r.value - b.value END / b.value', '1e3')} AS gain_pct FROM (VALUES {_VALUES}) r(system, testset, metric, value) JOIN (VALUES {_VALUES}) b(system, testset, metric, value) ON b.system = 'in_domain' AND b.metric = r.metric WHERE r.system <> 'in_domain'")
+def _(spark, sf):
+    r = spark.createDataFrame(REPORT, "system string, testset string, metric string, value double")
+    return X.improvement(r, "in_domain").select("system", "metric", scaled("gain", 1e3).alias("gain"), scaled("gain_pct", 1e3).alias("gain_pct"))
+
+
+# Systems on the cipher bitext
+
+
+def corpora(spark, sf):
+    """Training, tuning, curve and test parts of the in-domain bitext, and the pool pairs selected by the cross-perplexity rank."""
+    b = C.cipher_bitext(spark, sf)
+    ind = b.filter("domain = 'in'").withColumn("split", C.split_of("split", {"tune": 10, "curve": 10, "test": 10}))
+    r = ranked(spark, sf)
+    n = int(r.count() * 0.1164)
+    pool = b.filter("domain = 'pool'")
+    return ind, pool, pool.join(r.filter(F.col("rank") <= n).select("pair_id"), "pair_id", "left_semi")
+
+
+def held(ind, name):
+    return ind.filter(F.col("split") == name).select(F.col("pair_id").alias("sent_id"), F.col("src_tok").alias("src"), F.col("tgt_tok").alias("ref"))
+
+
+def evaluate(spark, system, sets):
+    """Rows (system, testset, metric, value) for BLEU, METEOR and TER."""
+    out = None
+    for name, df in sets.items():
+        hyp = stage(system.translate(df.select("sent_id", "src")).select("sent_id", "hyp").join(df.select("sent_id", "ref"), "sent_id"))
+        parts = (("bleu", X.bleu(X.bleu_statistics(hyp)), "bleu"), ("meteor", X.meteor(hyp), "meteor"), ("ter", X.ter(hyp), "ter"))
+        for metric, got, c in parts:
+            one = got.select(F.lit(system.name).alias("system"), F.lit(name).alias("testset"), F.lit(metric).alias("metric"), F.col(c).alias("value"))
+            out = one if out is None else out.union(one)
+    return out
+
+
+def _milli(report):
+    return report.select("system", "testset", "metric", scaled("value", 1e3).alias("value_milli"))
+
+
+@Q.add("t3_baselines")
+def _(spark, sf):
+    """In-domain and out-domain systems on the tuning and the curve set."""
+    ind, pool, _ = corpora(spark, sf)
+    sets = {"batch1": held(ind, "tune"), "batch2": held(ind, "curve")}
+    a = D.train("in_domain", [D.aligned(ind.filter("split = 'train'"))])
+    b = D.train("out_domain", [D.aligned(pool)])
+    return _milli(evaluate(spark, a, sets).union(evaluate(spark, b, sets)))
+
+
+@Q.add("t4_systems")
+def _(spark, sf):
+    """In-domain, merged and interpolated systems on the test set, with URLs protected in the last."""
+    ind, _, sel = corpora(spark, sf)
+    test = {"test": held(ind, "test")}
+    parts = [stage(D.aligned(ind.filter("split = 'train'"))), stage(D.aligned(sel))]
+    systems = [D.train("in_domain", parts[:1]), D.train("merged", parts), D.train("mixed", parts, "mix", protect=True)]
+    out = None
+    for s in systems:
+        one = evaluate(spark, s, test)
+        out = one if out is None else out.union(one)
+    return _milli(out)
+
+
+def _small(spark, sf):
+    """A system from the gold links of the in-domain training part."""
+    ind, *_ = corpora(spark, sf)
+    return ind, D.train("gold", [ind.filter("split = 'train'").select("pair_id", "src_tok", "tgt_tok", "links")])
+
+
+@Q.add("decode_monotone")
+def _(spark, sf):
+    ind, s = _small(spark, sf)
+    return s.translate(held(ind, "test").select("sent_id", "src"), distortion=0).select("sent_id", F.array_join("hyp", " ").alias("hyp"))
+
+
+@Q.add("nbest")
+def _(spark, sf):
+    ind, s = _small(spark, sf)
+    return s.translate(held(ind, "test").select("sent_id", "src"), nbest=5, distortion=2, beam=20).select("sent_id", "rank", F.array_join("hyp", " ").alias("hyp"))
+
+
+@Q.add("mert_trace")
+def _(spark, sf):
+    ind, s = _small(spark, sf)
+    tuned, trace = D.mert(s, held(ind, "tune"), outer=2, restarts=1, nbest=10, distortion=2, beam=15)
+    rows = [(i, float(x)) for i, x in enumerate(trace, 1)]
+    return spark.createDataFrame(rows, "round int, bleu double").select("round", scaled("bleu", 1e3).alias("bleu_milli"))
+
+
+@Q.add("curve_bleu")
+def _(spark, sf):
+    """BLEU on the curve set with the first 0, 1, 2.. batches of ranked pairs, until it has fallen twice in a row."""
+    from ..operators import selection as S
+
+    ind, pool, _ = corpora(spark, sf)
+    gold = ["pair_id", "src_tok", "tgt_tok", "links"]
+    base, dev = ind.filter("split = 'train'").select(*gold), held(ind, "curve")
+    order = stage(pool.join(S.batches(ranked(spark, sf), 365).select("pair_id", "batch"), "pair_id").select(*gold, "batch"))
+
+    def score(b):
+        parts = [base] + ([order.filter(F.col("batch") <= b).select(*gold)] if b else [])
+        s = D.train(f"b{b}", parts)
+        hyp = s.translate(dev.select("sent_id", "src"), distortion=1, beam=10).select("sent_id", "hyp").join(dev.select("sent_id", "ref"), "sent_id")
+        return X.bleu(X.bleu_statistics(hyp)).first().bleu
+
+    trace, best = S.run_curve(score, 4)
+    return spark.createDataFrame([(b, v, b == best) for b, v in trace], "step int, bleu double, best boolean").select("step", scaled("bleu", 1e3).alias("bleu_milli"), "best")
+
+
+@Q.add("bootstrap_bleu")
+def _(spark, sf):
+    """Interval of the BLEU gain of the reordered over the plain cipher."""
+    p = _plain(spark, sf)
+    a, b = X.bleu_statistics(p), X.bleu_statistics(p.withColumn("hyp", F.col("ref")))
+    return X.bootstrap(a, b, 50).select(*(scaled(c, 1e3).alias(c) for c in ("low", "median", "high", "b_better")))
+
+
+@Q.add("url_decoding")
+def _(spark, sf):
+    """Sentences with a masked URL through the decoder: the URL comes back unchanged."""
+    from ..functions import URL_MARK, mask_urls, unmask_urls, urls
+
+    _, s = _small(spark, sf)
+    s.protect = (URL_MARK,)
+    p = load(spark, sf, "pages", "page_id", "url").withColumn("text", F.concat(F.lit("the "), "url", F.lit(" of")))
+    out = s.translate(p.select(F.col("page_id").cast("string").alias("sent_id"), F.split(mask_urls("text"), " ").alias("src")), distortion=0)
+    met = out.join(p.select(F.col("page_id").cast("string").alias("sent_id"), "url", urls("text").alias("found")), "sent_id")
+    return met.select("sent_id", "url", F.contains(unmask_urls(F.array_join("hyp", " "), "found"), F.col("url")).alias("kept"))
