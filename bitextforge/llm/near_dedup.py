@@ -9,9 +9,11 @@ are the larger of the two (mergeable), and equal registers get likelier with sim
 1. Documents with equal sets form a class at once (a keyed aggregation).
 2. Classes' registers are banded. A pair at the threshold shares a band with probability
    1 - (1 - 0.8**rows)**bands, which is 1 - 9e-7 for 6 rows and 46 bands.
-3. In a band's group each member is paired with the least and the greatest member, never
-   with all; groups that then still hold several components are paired again without
-   the members settled before, until no group yields a new pair.
+3. In a band's group each member is paired with the least, the greatest and (in groups of
+   at most 64) four further members chosen by hashes, never with all; groups that then
+   still hold several components are paired again, one member of each component, with
+   other members chosen. A pair at the threshold shares about twelve bands, so it is met
+   with near certainty though no group's pairs are written out.
 4. Pairs are estimated by the joint likelihood of the registers, with the known set sizes;
    those within five standard errors of the threshold are checked on the full sets.
 5. Links become components.
@@ -25,7 +27,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import kernel as K
-from .session import components, cut
+from .session import cut, few, joined
 
 ROWS, BANDS, BASE, TOP = 6, 46, 1.2, 254
 M = ROWS * BANDS
@@ -167,13 +169,20 @@ def sketches(docs: DataFrame, k: int) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(_sketch(k), SKETCH)
 
 
-def _stars(groups: DataFrame) -> DataFrame:
-    """Pairs (a, b) of every member of a band with its least and its greatest member."""
-    ends = groups.groupBy("band").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).filter("low < high")
-    met = groups.join(ends, "band")
-    one = met.filter("doc_id > low").select(F.col("low").alias("a"), F.col("doc_id").alias("b"))
-    two = met.filter("doc_id > low and doc_id < high").select(F.col("doc_id").alias("a"), F.col("high").alias("b"))
-    return one.union(two).distinct()
+SMALL, PIVOTS = 64, 4
+
+
+def _stars(groups: DataFrame, seed: int) -> DataFrame:
+    """Pairs (a, b) of every member of a band with its least and its greatest member.
+
+    In bands of at most SMALL members also with the members of least hash under PIVOTS
+    keys, which meets all pairs of the smallest bands and most of the others.
+    """
+    picks = [F.expr(f"min_by(doc_id, xxhash64(doc_id, {seed + i}))").alias(f"p{i}") for i in range(PIVOTS)]
+    ends = groups.groupBy("band").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high"), F.count("*").alias("members"), *picks).filter("members > 1")
+    pivots = F.when(F.col("members") <= SMALL, F.array("low", "high", *(f"p{i}" for i in range(PIVOTS)))).otherwise(F.array("low", "high"))
+    met = groups.join(ends.select("band", F.array_distinct(pivots).alias("pivots")), "band").select("doc_id", F.explode("pivots").alias("p")).filter("doc_id <> p")
+    return met.select(F.least("doc_id", "p").alias("a"), F.greatest("doc_id", "p").alias("b")).distinct()
 
 
 def _near(pairs: DataFrame, reps: DataFrame, percent: int) -> DataFrame:
@@ -198,7 +207,7 @@ def _apart(pairs: DataFrame, merged: DataFrame | None) -> DataFrame:
     return pairs.filter("coalesce(ca, a) <> coalesce(cb, b)").drop("ca", "cb")
 
 
-def classes(docs: DataFrame, k: int = 5, percent: int = 80, rounds: int = 8) -> DataFrame:
+def classes(docs: DataFrame, k: int = 5, percent: int = 80, rounds: int = 3) -> DataFrame:
     """One row per document: doc_id, n_shingles, component_id, kept.
 
     Documents are linked when 100 * |A and B| >= percent * |A or B|; component_id is the
@@ -213,34 +222,37 @@ def classes(docs: DataFrame, k: int = 5, percent: int = 80, rounds: int = 8) ->
     bands = reps.select("doc_id", "registers").mapInArrow(_bands, "band long, doc_id long")
     crowded = bands.groupBy("band").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high"), F.count("*").alias("members")).filter("members > 1")
     groups = cut(bands.join(crowded.select("band"), "band"))
-    links, merged, tried, active = None, None, None, groups
-    for _ in range(rounds):
-        pairs = _stars(active)
+    merged, tried, active = None, None, groups
+    for turn in range(rounds):
+        pairs = _stars(active, 100 * turn)
         if tried is not None:
             pairs = pairs.join(tried, ["a", "b"], "left_anti")
-        pairs = cut(pairs)
-        if pairs.isEmpty():
+        near = _near(_apart(pairs, merged), reps, percent)
+        if turn + 1 < rounds:
+            pairs = cut(pairs)
+            tried = pairs if tried is None else tried.union(pairs)
+            near = _near(_apart(pairs, merged), reps, percent)
+        near = cut(near)
+        n = near.count()
+        if not n:
             break
-        tried = pairs if tried is None else tried.union(pairs)
-        near = cut(_near(_apart(pairs, merged), reps, percent))
-        ids = near.select(F.col("a").alias("doc_id")).union(near.select("b")).distinct()
+        ids = few(near.select(F.col("a").alias("doc_id")).union(near.select("b")).distinct(), 2 * n)
         texts = cut(docs.join(ids, "doc_id", "left_semi"))
         # first each document's likeliest pair, then those that would join two components
         best = near.groupBy("b").agg(F.max(F.struct("estimate", "a")).alias("m")).select(F.col("m.a").alias("a"), "b")
+        news = False
         for chosen in (best, None):
-            chosen = cut(chosen if chosen is not None else _apart(near, merged).select("a", "b"))
-            if chosen.isEmpty():
-                break
+            chosen = cut(few(chosen, n) if chosen is not None else few(_apart(near, merged).select("a", "b"), n))
             found = cut(_links(chosen, texts, k, percent))
-            links = found if links is None else links.union(found)
-            merged = cut(components(links))
-        if merged is None:
-            merged = cut(components(near.select("a", "b").limit(0)))
-        # within a band only one member of each component goes on, without the least
+            if not found.isEmpty():
+                merged, news = joined(merged, found), True
+        if not news:
+            break
+        # within a band only one member of each component goes on
         named = active.join(merged.withColumnRenamed("node", "doc_id"), "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
         single = named.groupBy("band", "component").agg(F.min("doc_id").alias("doc_id"))
-        ends = single.groupBy("band").agg(F.min("component").alias("low"), F.count("*").alias("members")).filter("members > 2")
-        active = cut(single.join(ends, "band").filter("component > low").select("band", "doc_id"))
+        ends = single.groupBy("band").agg(F.count("*").alias("members")).filter("members > 1").select("band")
+        active = cut(single.join(ends, "band").select("band", "doc_id"))
     out = drawn.select("doc_id", "n_shingles", "s1", "s2").join(equal.select("s1", "s2", "rep"), ["s1", "s2"], "left")
     rep = F.when(F.col("n_shingles") > 0, F.coalesce("rep", "doc_id")).otherwise(F.col("doc_id"))
     out = out.select("doc_id", "n_shingles", rep.alias("rep"))

@@ -46,6 +46,11 @@ def _delete(spark: SparkSession, path: str) -> None:
         pass
 
 
+def few(df: DataFrame, rows: int, each: int = 200_000) -> DataFrame:
+    """df in no more tasks than so many rows need; an exchange above a small result then costs little."""
+    return df.coalesce(max(1, rows // each + 1))
+
+
 def components(edges: DataFrame, rounds: int = 60) -> DataFrame:
     """Connected components of undirected edges (a, b): every node with its smallest reachable node.
 
@@ -54,18 +59,35 @@ def components(edges: DataFrame, rounds: int = 60) -> DataFrame:
     aggregations with partial sums, and lineage is cut after every round. Returns
     (node, component); nodes without edges are absent.
     """
-    both = edges.filter("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
-    current = cut(both)
+    current = cut(edges.filter("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct())
+    digest = [F.count("*").alias("n"), F.expr("bit_xor(xxhash64(a, b))").alias("x"), F.expr("sum(cast(pmod(xxhash64(b, a), 1000003) as bigint))").alias("s")]
+    now = current.agg(*digest).first()
     for _ in range(rounds):
-        previous = current
+        if not now.n:
+            break
+        n = 2 * now.n
         sides = current.select("a", "b").union(current.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        least = sides.groupBy("a").agg(F.least(F.min("b"), F.first("a")).alias("m"))
-        large = sides.filter("b > a").join(least, "a").select(F.col("b").alias("a"), F.col("m").alias("b"))
-        large = large.filter("a <> b").distinct()
-        least = large.groupBy("a").agg(F.min("b").alias("m"))
-        small = large.join(least, "a").select(F.when(F.col("b") == F.col("m"), F.col("a")).otherwise(F.col("b")).alias("a"), F.col("m").alias("b"))
-        current = cut(small.filter("a <> b").distinct())
-        digest = [F.count("*").alias("n"), F.expr("bit_xor(xxhash64(a, b))").alias("x"), F.expr("sum(cast(pmod(xxhash64(b, a), 1000003) as bigint))").alias("s")]
-        if current.agg(*digest).first() == previous.agg(*digest).first():
-            return current.select(F.col("a").alias("node"), F.col("b").alias("component")).union(current.select(F.col("b"), F.col("b")).distinct())
-    raise RuntimeError(f"components have not settled after {rounds} rounds")
+        least = few(sides.groupBy("a").agg(F.least(F.min("b"), F.first("a")).alias("m")), n)
+        large = few(sides.filter("b > a").join(least, "a"), n).select(F.col("b").alias("a"), F.col("m").alias("b"))
+        large = cut(few(large.filter("a <> b").distinct(), n))
+        least = few(large.groupBy("a").agg(F.min("b").alias("m")), n)
+        small = few(large.join(least, "a"), n).select(F.when(F.col("b") == F.col("m"), F.col("a")).otherwise(F.col("b")).alias("a"), F.col("m").alias("b"))
+        current = cut(few(small.filter("a <> b").distinct(), n))
+        before, now = now, current.agg(*digest).first()
+        if now == before:
+            break
+    else:
+        raise RuntimeError(f"components have not settled after {rounds} rounds")
+    return current.select(F.col("a").alias("node"), F.col("b").alias("component")).union(current.select(F.col("b"), F.col("b")).distinct())
+
+
+def joined(merged: DataFrame | None, links: DataFrame) -> DataFrame:
+    """(node, component) after further links: components of the old components, so that only new links are worked on."""
+    if merged is None:
+        return cut(components(links))
+    for x in "ab":
+        links = links.join(merged.select(F.col("node").alias(x), F.col("component").alias(f"c{x}")), x, "left").withColumn(x, F.coalesce(f"c{x}", x)).drop(f"c{x}")
+    new = cut(components(links))
+    old = merged.join(new.select(F.col("node").alias("component"), F.col("component").alias("into")), "component", "left")
+    fresh = new.join(merged.select("node"), "node", "left_anti")
+    return cut(old.select("node", F.coalesce("into", "component").alias("component")).union(fresh.select("node", "component")))
