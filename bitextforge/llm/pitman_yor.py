@@ -115,7 +115,7 @@ def _blocks(buckets, contexts, hot, in_training):
     return run
 
 
-STORED = "bucket int, word binary, context binary, count binary, type binary, doc binary, times binary, docs binary"
+STORED = "bucket int, word binary, run binary, context binary, count binary, type binary, doc binary, times binary, docs binary"
 
 
 def _store():
@@ -139,8 +139,11 @@ def _store():
         at = np.flatnonzero(new)
         docs, local = np.unique(d, return_inverse=True)
         counts = np.add.reduceat(np.where(learn > 0, n, 0).astype(np.int64), at)
-        row = (bucket, w[at].tobytes(), c[at].tobytes(), counts.tobytes(), new.astype(np.uint8).tobytes(), local.astype(np.uint32).tobytes(), n.tobytes(), docs.tobytes())
-        return pa.RecordBatch.from_arrays([pa.array([x], t) for x, t in zip(row, [pa.int32(), *[pa.binary()] * 7], strict=True)], [x.split()[0] for x in STORED.split(", ")])
+        kinds = w[at]
+        first = np.flatnonzero(np.concatenate([[True], kinds[1:] != kinds[:-1]]))
+        runs = np.diff(np.append(first, len(kinds))).astype(np.uint32)
+        row = (bucket, kinds[first].tobytes(), runs.tobytes(), c[at].tobytes(), counts.tobytes(), new.astype(np.uint8).tobytes(), local.astype(np.uint32).tobytes(), n.tobytes(), docs.tobytes())
+        return pa.RecordBatch.from_arrays([pa.array([x], t) for x, t in zip(row, [pa.int32(), *[pa.binary()] * 8], strict=True)], [x.split()[0] for x in STORED.split(", ")])
 
     def run(batches):
         now, held = None, []
@@ -246,7 +249,7 @@ def _rows(batches):
 
 
 def _types(row):
-    w = np.frombuffer(row["word"], np.uint64)
+    w = np.repeat(np.frombuffer(row["word"], np.uint64), np.frombuffer(row["run"], np.uint32))
     return w, np.frombuffer(row["context"], np.uint32).astype(np.int64), np.frombuffer(row["count"], np.int64)
 
 
@@ -360,7 +363,7 @@ def _dense(found: dict[int, int] | None, n: int) -> np.ndarray:
     return out
 
 
-def score(docs: DataFrame, in_training, contexts: int = 1 << 16, sweeps: int = 3, burn: int = 1, strengths=(1.0, 5.0), bucket_tokens: int = 1 << 18, task_tokens: int = 8 << 20) -> DataFrame:
+def score(docs: DataFrame, in_training, contexts: int = 1 << 16, sweeps: int = 3, burn: int = 1, strengths=(1.0, 5.0), bucket_tokens: int = 1 << 18, task_tokens: int = 1 << 21) -> DataFrame:
     """Scores of all documents by a model of those whose ids `in_training` (array to array) takes.
 
     Returns doc_id, n_tokens, n_known, train_tokens, base_score and score (base-10
@@ -380,7 +383,7 @@ def score(docs: DataFrame, in_training, contexts: int = 1 << 16, sweeps: int = 3
     tasks = max(1, min(buckets, max(8, total // task_tokens + 1)))
     packed = docs.mapInArrow(_blocks(buckets, contexts, hot, in_training), BLOCKS).repartition(tasks, "bucket").sortWithinPartitions("bucket")
     stored = cut(packed.mapInArrow(_store(), STORED))
-    types = stored.select("bucket", "word", "context", "count")
+    types = stored.select("bucket", "word", "run", "context", "count")
     sums = "kind string, key long, value long"
     first = _gathered(types.mapInArrow(_first_totals(contexts, hot), sums))
     n, cold, ones, twos = _dense(first.get("totals"), 4)
@@ -394,6 +397,7 @@ def score(docs: DataFrame, in_training, contexts: int = 1 << 16, sweeps: int = 3
         state.tables.append(_dense(got.get("tables"), contexts))
         state.hot_root.append(_dense(got.get("hot"), len(hot)))
         state.root.append((root[0], root[1] + len(hot)))
-    parts = stored.mapInArrow(_score(state, sweeps, burn), SCORES)
+    # a task's documents are summed before the exchange, so a few files share one
+    parts = stored.coalesce(max(1, tasks // 4)).mapInArrow(_score(state, sweeps, burn), SCORES)
     out = parts.groupBy("doc_id").agg(*(F.sum(c).alias(c) for c in ("n_tokens", "n_known", "base_score", "score")))
     return out.select("doc_id", "n_tokens", "n_known", F.lit(int(n)).cast("long").alias("train_tokens"), "base_score", "score")
