@@ -170,11 +170,14 @@ def pseudonymise(docs: DataFrame, key: str = KEY, column: str = "text") -> DataF
     """
     text = f"`{column}`"
     found = f"regexp_extract_all({text}, {_text(ANY)}, 0)"
+    held = "_made"
+    while held in {c.lower() for c in docs.columns}:
+        held = f"_{held}"
     made = f"CASE WHEN {text} RLIKE '[0-9@:=]' THEN transform({found}, m -> {pseudonym('m', key)}) ELSE cast(array() as array<struct<kind:string,value:string>>) END"
-    joined = f"CASE WHEN size(made) > 0 THEN array_join(zip_with(split({text}, {_text(ANY)}, -1), made, (a, b) -> concat(a, coalesce(b.value, ''))), '') ELSE {text} END"
-    kinds = ", ".join(f"'{k}', size(filter(made, x -> x.kind = '{k}'))" for k in PATTERNS)
+    joined = f"CASE WHEN size({held}) > 0 THEN array_join(zip_with(split({text}, {_text(ANY)}, -1), {held}, (a, b) -> concat(a, coalesce(b.value, ''))), '') ELSE {text} END"
+    kinds = ", ".join(f"'{k}', size(filter({held}, x -> x.kind = '{k}'))" for k in PATTERNS)
     others = [F.col(f"`{c}`") for c in docs.columns if c not in (column, "pii")]
-    out = docs.select(*others, F.col(text), F.expr(made).alias("made"))
+    out = docs.select(*others, F.col(text), F.expr(made).alias(held))
     counts: Column = F.expr(f"map_filter(map({kinds}), (k, n) -> n > 0)")
     order = [c for c in docs.columns if c != "pii"]
     return out.select(*others, F.expr(joined).alias(column), counts.alias("pii")).select(*(f"`{c}`" for c in order), "pii")

@@ -245,15 +245,15 @@ class Isotonic:
 
     def __init__(self, margin, y):
         order = np.argsort(margin, kind="stable")
-        blocks: list[list[float]] = []
+        blocks: list[list[float]] = []  # sum, rows, first and last margin
         for m, v in zip(margin[order].tolist(), y[order].tolist(), strict=True):
-            blocks.append([v, 1, m])
-            while len(blocks) > 1 and blocks[-2][0] * blocks[-1][1] >= blocks[-1][0] * blocks[-2][1]:
-                v2, n2, m2 = blocks.pop()
-                blocks[-1] = [blocks[-1][0] + v2, blocks[-1][1] + n2, m2]
-        ends = np.array([b[2] for b in blocks])
+            blocks.append([v, 1, m, m])
+            while len(blocks) > 1 and (blocks[-2][0] * blocks[-1][1] >= blocks[-1][0] * blocks[-2][1] or blocks[-2][3] == blocks[-1][2]):
+                v2, n2, _, m2 = blocks.pop()
+                blocks[-1] = [blocks[-1][0] + v2, blocks[-1][1] + n2, blocks[-1][2], m2]
         means = np.array([(b[0] + 0.5 * 0.01) / (b[1] + 0.01) for b in blocks])
-        self.at, self.value = ends, np.maximum.accumulate(means)
+        self.at = np.array([x for b in blocks for x in b[2:]])
+        self.value = np.repeat(np.maximum.accumulate(means), 2)
 
     def __call__(self, margin):
         return np.interp(margin, self.at, self.value)
