@@ -10,7 +10,7 @@ are the larger of the two (mergeable), and equal registers get likelier with sim
 2. Classes' registers are banded. A pair at the threshold shares a band with probability
    1 - (1 - 0.8**rows)**bands, which is 1 - 9e-7 for 6 rows and 46 bands.
 3. In a band's group each member is paired with the least, the greatest and (in groups of
-   at most 64) four further members chosen by hashes, never with all; groups that then
+   at most 16) four further members chosen by hashes, never with all; groups that then
    still hold several components are paired again, one member of each component, with
    other members chosen. A pair at the threshold shares about twelve bands, so it is met
    with near certainty though no group's pairs are written out.
@@ -169,7 +169,8 @@ def sketches(docs: DataFrame, k: int) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(_sketch(k), SKETCH)
 
 
-SMALL, PIVOTS = 64, 4
+SMALL, PIVOTS = 16, 4
+MARKS = 1 << 24
 
 
 def _stars(groups: DataFrame, seed: int) -> DataFrame:
@@ -198,6 +199,19 @@ def _links(pairs: DataFrame, texts: DataFrame, k: int, percent: int) -> DataFram
     return pairs.select("a", "b").join(of[0], "a").join(of[1], "b").select("a", "b", "ta", "tb").mapInArrow(_confirm(k, percent), "a long, b long")
 
 
+def _texts(docs: DataFrame, ids: DataFrame) -> DataFrame:
+    """The rows of docs with these ids.
+
+    Before the join, a bit set of MARKS bits over hashed ids, which never has more than
+    MARKS / 64 rows and is broadcast, drops most other rows, so their texts do not move.
+    """
+    mark = lambda: F.pmod(F.xxhash64("doc_id"), F.lit(MARKS))
+    word, bit = lambda: F.floor(mark() / 64).cast("int"), lambda: F.pmod(mark(), F.lit(64)).cast("int")
+    bits = ids.select(word().alias("word"), F.expr(f"shiftleft(1L, cast(pmod(pmod(xxhash64(doc_id), {MARKS}), 64) as int))").alias("bits")).groupBy("word").agg(F.bit_or("bits").alias("bits"))
+    may = docs.withColumn("word", word()).withColumn("bit", bit()).join(F.broadcast(bits), "word").filter("shiftrightunsigned(bits, bit) & 1 = 1")
+    return may.select("doc_id", "text").join(ids, "doc_id", "left_semi")
+
+
 def _apart(pairs: DataFrame, merged: DataFrame | None) -> DataFrame:
     """The pairs whose documents are not in one component yet."""
     if merged is None:
@@ -237,7 +251,7 @@ def classes(docs: DataFrame, k: int = 5, percent: int = 80, rounds: int = 3) ->
         if not n:
             break
         ids = few(near.select(F.col("a").alias("doc_id")).union(near.select("b")).distinct(), 2 * n)
-        texts = cut(docs.join(ids, "doc_id", "left_semi"))
+        texts = cut(_texts(docs, ids))
         # first each document's likeliest pair, then those that would join two components
         best = near.groupBy("b").agg(F.max(F.struct("estimate", "a")).alias("m")).select(F.col("m.a").alias("a"), "b")
         news = False
