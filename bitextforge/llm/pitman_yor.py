@@ -28,7 +28,7 @@ from pyspark.sql import functions as F
 from . import kernel as K
 from .session import cut
 
-FLUSH = 1 << 20
+FLUSH = 1 << 19
 EXACT = 24
 END, BEGIN = np.uint64(0x9D39247E33776D41), np.uint64(0x2AF7398005AAA5C7)
 SHARE = 512
