@@ -9,11 +9,10 @@ are the larger of the two (mergeable), and equal registers get likelier with sim
 1. Documents with equal sets form a class at once (a keyed aggregation).
 2. Classes' registers are banded. A pair at the threshold shares a band with probability
    1 - (1 - 0.8**rows)**bands, which is 1 - 9e-7 for 6 rows and 46 bands.
-3. In a band's group each member is paired with the least, the greatest and (in groups of
-   at most 16) four further members chosen by hashes, never with all; groups that then
-   still hold several components are paired again, one member of each component, with
-   other members chosen. A pair at the threshold shares about twelve bands, so it is met
-   with near certainty though no group's pairs are written out.
+3. In bands of at most 16 members every pair is met. In larger ones each member first meets
+   the least and the greatest, which joins most of a large group; then the members of a
+   band that still holds several components are all met, block by block, save pairs that
+   one component holds already. Only pairs near enough are written out.
 4. Pairs are estimated by the joint likelihood of the registers, with the known set sizes;
    those within five standard errors of the threshold are checked on the full sets.
 5. Links become components.
@@ -169,21 +168,96 @@ def sketches(docs: DataFrame, k: int) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(_sketch(k), SKETCH)
 
 
-SMALL, PIVOTS = 16, 4
+SMALL, BLOCK = 16, 1024
 MARKS = 1 << 24
 
 
-def _stars(groups: DataFrame, seed: int) -> DataFrame:
-    """Pairs (a, b) of every member of a band with its least and its greatest member.
+def _met(groups: DataFrame) -> DataFrame:
+    """Pairs (a, b): all of the bands of at most SMALL members; of larger ones, each member with the least and the greatest."""
+    ids = groups.filter(f"members <= {SMALL}").groupBy("band").agg(F.array_sort(F.collect_list("doc_id")).alias("ids"))
+    every = ids.select(F.explode(F.expr("flatten(transform(ids, (x, i) -> transform(slice(ids, i + 2, size(ids)), y -> struct(x as a, y as b))))")).alias("p")).select("p.a", "p.b")
+    large = groups.filter(f"members > {SMALL}")
+    ends = large.groupBy("band").agg(F.array(F.min("doc_id"), F.max("doc_id")).alias("ends"))
+    stars = large.join(ends, "band").select("doc_id", F.explode("ends").alias("p")).filter("doc_id <> p")
+    return every.union(stars.select(F.least("doc_id", "p").alias("a"), F.greatest("doc_id", "p").alias("b"))).distinct()
 
-    In bands of at most SMALL members also with the members of least hash under PIVOTS
-    keys, which meets all pairs of the smallest bands and most of the others.
+
+def _cells(groups: DataFrame, merged: DataFrame | None, block: int) -> DataFrame:
+    """(band, i, j, right, doc_id, component): the members of bands of several components, in cells of two blocks.
+
+    A band's largest component needs no comparing with itself: its blocks only meet those
+    of the other members, which also meet one another. A cell's left rows meet its right
+    rows; on the diagonal all rows are left ones and meet each other.
     """
-    picks = [F.expr(f"min_by(doc_id, xxhash64(doc_id, {seed + i}))").alias(f"p{i}") for i in range(PIVOTS)]
-    ends = groups.groupBy("band").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high"), F.count("*").alias("members"), *picks).filter("members > 1")
-    pivots = F.when(F.col("members") <= SMALL, F.array("low", "high", *(f"p{i}" for i in range(PIVOTS)))).otherwise(F.array("low", "high"))
-    met = groups.join(ends.select("band", F.array_distinct(pivots).alias("pivots")), "band").select("doc_id", F.explode("pivots").alias("p")).filter("doc_id <> p")
-    return met.select(F.least("doc_id", "p").alias("a"), F.greatest("doc_id", "p").alias("b")).distinct()
+    if merged is None:
+        named = groups.select("band", "doc_id", F.col("doc_id").alias("component"))
+    else:
+        named = groups.join(merged.withColumnRenamed("node", "doc_id"), "doc_id", "left").select("band", "doc_id", F.coalesce("component", "doc_id").alias("component"))
+    named = cut(named)
+    sizes = named.groupBy("band", "component").agg(F.count("*").alias("n"))
+    per = sizes.groupBy("band").agg(F.max(F.struct("n", "component")).alias("main"), F.sum("n").alias("members"), F.count("*").alias("parts")).filter("parts > 1")
+    blocks = lambda n: F.ceil(n / block).cast("int")
+    per = per.select("band", F.col("main.component").alias("main"), blocks(F.col("members") - F.col("main.n")).alias("others"), blocks(F.col("main.n")).alias("mains"))
+    own = "if(component = main, others + cast(pmod(xxhash64(doc_id), mains) as int), cast(pmod(xxhash64(doc_id), others) as int))"
+    rows = named.join(per, "band").withColumn("own", F.expr(own))
+    left = "if(component = main, array(), transform(sequence(own, others + mains - 1), x -> struct(own as i, x as j, false as right)))"
+    right = "if(own = 0, array(), transform(sequence(0, least(own, others) - 1), x -> struct(x as i, own as j, true as right)))"
+    return rows.select("band", "doc_id", "component", F.explode(F.expr(f"concat({left}, {right})")).alias("c")).select("band", "c.i", "c.j", "c.right", "doc_id", "component")
+
+
+def _across(threshold, percent):
+    """Compares the rows of each cell; they come sorted by cell. Yields the pairs of two components that are near enough."""
+    cut_at = threshold - 5 * np.sqrt(threshold * (1 - threshold) / M)
+    # a pair at the threshold has four fifths of its registers equal: this is nine standard errors below
+    least = int(0.6 * M)
+
+    def compared(ids, part, n, regs, right):
+        x, y = np.flatnonzero(~right), np.flatnonzero(right)
+        within = not len(y)
+        y = x if within else y
+        for lo in range(0, len(x), 64):
+            u = x[lo : lo + 64, None]
+            may = (part[u] != part[y]) & (100 * np.minimum(n[u], n[y]) >= percent * np.maximum(n[u], n[y]))
+            if within:
+                may &= ids[u] < ids[y]
+            i, j = np.nonzero(may)
+            i, j = u[i, 0], y[j]
+            for at in range(0, len(i), 1 << 14):
+                a, b = i[at : at + (1 << 14)], j[at : at + (1 << 14)]
+                like = np.count_nonzero(regs[a] == regs[b], axis=1) >= least
+                a, b = a[like], b[like]
+                if len(a):
+                    s = joint_similarity(regs[a], regs[b], n[a].astype(float), n[b].astype(float))
+                    a, b, s = a[s >= cut_at], b[s >= cut_at], s[s >= cut_at]
+                    yield pa.RecordBatch.from_arrays([pa.array(np.minimum(ids[a], ids[b])), pa.array(np.maximum(ids[a], ids[b])), pa.array(s)], ["a", "b", "estimate"])
+
+    def run(batches):
+        held = None
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            cols = [np.asarray(batch.column(c)) for c in ("doc_id", "component", "n_shingles")]
+            regs = np.frombuffer(b"".join(batch.column("registers").to_pylist()), np.uint8).reshape(-1, M)
+            right = batch.column("right").to_numpy(zero_copy_only=False)
+            key = np.column_stack([np.asarray(batch.column(c)).astype(np.int64) for c in ("band", "i", "j")])
+            now = [*cols, regs, right, key]
+            if held is not None:
+                now = [np.concatenate(z) for z in zip(held, now, strict=True)]
+            key = now[-1]
+            starts = np.concatenate([[0], np.flatnonzero((key[1:] != key[:-1]).any(axis=1)) + 1])
+            for lo, hi in zip(starts[:-1].tolist(), starts[1:].tolist(), strict=True):
+                yield from compared(*(z[lo:hi] for z in now[:-1]))
+            held = [z[starts[-1] :] for z in now]
+        if held is not None:
+            yield from compared(*held[:-1])
+
+    return run
+
+
+def _rest(groups: DataFrame, merged: DataFrame | None, reps: DataFrame, percent: int, block: int) -> DataFrame:
+    """(a, b, estimate) of all near pairs of two components in these bands."""
+    rows = _cells(groups, merged, block).join(reps, "doc_id").repartition("band", "i", "j").sortWithinPartitions("band", "i", "j")
+    return rows.mapInArrow(_across(percent / 100, percent), "a long, b long, estimate double").groupBy("a", "b").agg(F.max("estimate").alias("estimate"))
 
 
 def _near(pairs: DataFrame, reps: DataFrame, percent: int) -> DataFrame:
@@ -221,7 +295,24 @@ def _apart(pairs: DataFrame, merged: DataFrame | None) -> DataFrame:
     return pairs.filter("coalesce(ca, a) <> coalesce(cb, b)").drop("ca", "cb")
 
 
-def classes(docs: DataFrame, k: int = 5, percent: int = 80, rounds: int = 3) -> DataFrame:
+def _resolved(near: DataFrame, merged: DataFrame | None, docs: DataFrame, k: int, percent: int) -> DataFrame | None:
+    """The components after every near pair of two components is checked on the full sets."""
+    n = near.count()
+    if not n:
+        return merged
+    ids = few(near.select(F.col("a").alias("doc_id")).union(near.select("b")).distinct(), 2 * n)
+    texts = cut(_texts(docs, ids))
+    # first each document's likeliest pair, then those that would join two components
+    best = near.groupBy("b").agg(F.max(F.struct("estimate", "a")).alias("m")).select(F.col("m.a").alias("a"), "b")
+    for chosen in (best, None):
+        chosen = cut(few(chosen, n) if chosen is not None else few(_apart(near, merged).select("a", "b"), n))
+        found = cut(_links(chosen, texts, k, percent))
+        if not found.isEmpty():
+            merged = joined(merged, found)
+    return merged
+
+
+def classes(docs: DataFrame, k: int = 5, percent: int = 80, block: int = BLOCK) -> DataFrame:
     """One row per document: doc_id, n_shingles, component_id, kept.
 
     Documents are linked when 100 * |A and B| >= percent * |A or B|; component_id is the
@@ -234,39 +325,12 @@ def classes(docs: DataFrame, k: int = 5, percent: int = 80, rounds: int = 3) ->
     equal = drawn.filter("n_shingles > 0 and doc_id is not null").groupBy("s1", "s2").agg(F.min("doc_id").alias("rep"), F.count("*").alias("copies"))
     reps = cut(drawn.join(equal.select(F.col("rep").alias("doc_id")), "doc_id", "left_semi").select("doc_id", "n_shingles", "registers"))
     bands = reps.select("doc_id", "registers").mapInArrow(_bands, "band long, doc_id long")
-    crowded = bands.groupBy("band").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high"), F.count("*").alias("members")).filter("members > 1")
-    groups = cut(bands.join(crowded.select("band"), "band"))
-    merged, tried, active = None, None, groups
-    for turn in range(rounds):
-        pairs = _stars(active, 100 * turn)
-        if tried is not None:
-            pairs = pairs.join(tried, ["a", "b"], "left_anti")
-        near = _near(_apart(pairs, merged), reps, percent)
-        if turn + 1 < rounds:
-            pairs = cut(pairs)
-            tried = pairs if tried is None else tried.union(pairs)
-            near = _near(_apart(pairs, merged), reps, percent)
-        near = cut(near)
-        n = near.count()
-        if not n:
-            break
-        ids = few(near.select(F.col("a").alias("doc_id")).union(near.select("b")).distinct(), 2 * n)
-        texts = cut(_texts(docs, ids))
-        # first each document's likeliest pair, then those that would join two components
-        best = near.groupBy("b").agg(F.max(F.struct("estimate", "a")).alias("m")).select(F.col("m.a").alias("a"), "b")
-        news = False
-        for chosen in (best, None):
-            chosen = cut(few(chosen, n) if chosen is not None else few(_apart(near, merged).select("a", "b"), n))
-            found = cut(_links(chosen, texts, k, percent))
-            if not found.isEmpty():
-                merged, news = joined(merged, found), True
-        if not news:
-            break
-        # within a band only one member of each component goes on
-        named = active.join(merged.withColumnRenamed("node", "doc_id"), "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
-        single = named.groupBy("band", "component").agg(F.min("doc_id").alias("doc_id"))
-        ends = single.groupBy("band").agg(F.count("*").alias("members")).filter("members > 1").select("band")
-        active = cut(single.join(ends, "band").select("band", "doc_id"))
+    crowded = bands.groupBy("band").agg(F.count("*").alias("members")).filter("members > 1")
+    groups = cut(bands.join(crowded, "band"))
+    near = cut(_near(_met(groups), reps, percent))
+    merged = _resolved(near, None, docs, k, percent)
+    more = _rest(groups.filter(f"members > {SMALL}"), merged, reps, percent, block).join(near, ["a", "b"], "left_anti")
+    merged = _resolved(cut(more), merged, docs, k, percent)
     out = drawn.select("doc_id", "n_shingles", "s1", "s2").join(equal.select("s1", "s2", "rep"), ["s1", "s2"], "left")
     rep = F.when(F.col("n_shingles") > 0, F.coalesce("rep", "doc_id")).otherwise(F.col("doc_id"))
     out = out.select("doc_id", "n_shingles", rep.alias("rep"))

@@ -60,6 +60,17 @@ def test_near(awkward, given):
             assert got == brute.near(rows, k)
 
 
+def test_near_links_between_middle_members_of_large_bands(spark):
+    # all share 200 words; six in the middle have few words of their own, so they are near only to one another
+    common = " ".join(f"c{i}" for i in range(200))
+    rows = [(d, f"{common} " + " ".join(f"u{d}x{i}" for i in range(24 if 70 <= d < 76 else 52))) for d in range(160)]
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    want = brute.near(rows, 1)
+    assert sum(kept for _, _, kept in want.values()) == 155
+    for more in ({}, {"block": 8}):
+        assert {r.doc_id: (r.n_shingles, r.component_id, r.kept) for r in near_dedup.classes(df, k=1, **more).collect()} == want
+
+
 def test_contamination(spark, awkward, given, sf_dir):
     items = [(r.item_id, r.text) for r in spark.read.parquet(f"{sf_dir}/benchmark.parquet").collect()] + [(900, None), (901, ""), (902, "One"), (903, PASSAGE)]
     bench = spark.createDataFrame(items, "item_id long, text string")
