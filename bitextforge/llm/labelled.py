@@ -30,6 +30,13 @@ def chosen(docs: DataFrame, labels: DataFrame, label: str, per_class: int = SAMP
     return texts.select("label", F.pmod(F.xxhash64("doc_id"), F.lit(FOLDS)).cast("int").alias("fold"), "text")
 
 
+def class_weights(labels: DataFrame, label: str, per_class: int = SAMPLE) -> np.ndarray:
+    """How many labelled documents each chosen one stands for, of the classes 0 and 1; 1 where a class was taken whole."""
+    of = F.col(label).cast("int")
+    n = labels.filter("doc_id is not null").agg(*(F.count_if(of == v) for v in (0, 1))).first()
+    return np.array([max(1.0, x / per_class) for x in n])
+
+
 def gathered(rows: DataFrame, features, width: int) -> tuple[np.ndarray, np.ndarray]:
     """Features and labels of the chosen rows; features takes the texts and the folds."""
 

@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import kernel as K
-from .labelled import FOLDS, SAMPLE, chosen, gathered, scored
+from .labelled import FOLDS, SAMPLE, chosen, class_weights, gathered, scored
 
 #: Common insults.
 LEXICON = tuple(
@@ -180,15 +180,16 @@ def learn_lexicon(rows: DataFrame, least: int = 3, share: float = 0.004, lift: f
 class Boosted:
     """Gradient-boosted trees with logistic loss over quantile bins."""
 
-    def __init__(self, x, y, trees: int = 60, depth: int = 3, rate: float = 0.2, bins: int = 32, least: int = 10):
+    def __init__(self, x, y, trees: int = 60, depth: int = 3, rate: float = 0.2, bins: int = 32, least: int = 10, weight=None):
+        w = np.ones(len(y)) if weight is None else weight / weight.mean()
         self.edges = [np.unique(np.quantile(c, np.linspace(0, 1, bins + 1)[1:-1])) for c in x.T]
         b = self._binned(x)
-        prior = np.clip(y.mean(), 1e-3, 1 - 1e-3)
+        prior = np.clip((w * y).sum() / w.sum(), 1e-3, 1 - 1e-3)
         self.start, self.rate, self.trees = float(np.log(prior / (1 - prior))), rate, []
         f = np.full(len(y), self.start)
         for _ in range(trees):
             p = 1 / (1 + np.exp(-f))
-            tree, leaf = self._grow(b, y - p, np.maximum(p * (1 - p), 1e-9), depth, bins, least)
+            tree, leaf = self._grow(b, w * (y - p), w * np.maximum(p * (1 - p), 1e-9), depth, bins, least)
             self.trees.append(tree)
             f += rate * leaf
 
@@ -243,11 +244,12 @@ class Boosted:
 class Isotonic:
     """A non-decreasing map from margins to probabilities, by pooling adjacent violators."""
 
-    def __init__(self, margin, y):
+    def __init__(self, margin, y, weight=None):
         order = np.argsort(margin, kind="stable")
-        blocks: list[list[float]] = []  # sum, rows, first and last margin
-        for m, v in zip(margin[order].tolist(), y[order].tolist(), strict=True):
-            blocks.append([v, 1, m, m])
+        w = np.ones(len(y)) if weight is None else weight
+        blocks: list[list[float]] = []  # sum, weight, first and last margin
+        for m, v, n in zip(margin[order].tolist(), (w * y)[order].tolist(), w[order].tolist(), strict=True):
+            blocks.append([v, n, m, m])
             while len(blocks) > 1 and (blocks[-2][0] * blocks[-1][1] >= blocks[-1][0] * blocks[-2][1] or blocks[-2][3] == blocks[-1][2]):
                 v2, n2, _, m2 = blocks.pop()
                 blocks[-1] = [blocks[-1][0] + v2, blocks[-1][1] + n2, blocks[-1][2], m2]
@@ -260,7 +262,8 @@ class Isotonic:
 
 
 class Toxicity:
-    def __init__(self, x, y, learnt):
+    def __init__(self, x, y, learnt, weights=(1.0, 1.0)):
+        """`weights`: how many documents a row of class 0 or 1 stands for; the shares of the classes follow from them."""
         self.learnt = learnt
         self.known = bool((y == 1).sum() >= 2 and (y == 0).sum() >= 2)
         if not self.known:
@@ -268,15 +271,16 @@ class Toxicity:
         back = np.zeros(len(y), bool)
         for value in (0, 1):  # every third row of a class calibrates
             back[np.flatnonzero(y == value)[::3]] = True
-        self.trees = Boosted(x[~back], y[~back])
-        self.calibrate = Isotonic(self.trees.margin(x[back]), y[back])
+        w = np.where(y == 1, weights[1], weights[0])
+        self.trees = Boosted(x[~back], y[~back], weight=w[~back])
+        self.calibrate = Isotonic(self.trees.margin(x[back]), y[back], w[back])
 
     def __call__(self, x):
         return self.calibrate(self.trees.margin(x)) if self.known else np.zeros(len(x))
 
 
 def fit(docs: DataFrame, labels: DataFrame, per_class: int = SAMPLE) -> Toxicity:
-    """Learns from at most `per_class` labelled documents of each class (labels: doc_id, toxic)."""
+    """Learns from at most `per_class` labelled documents of each class (labels: doc_id, toxic), weighted to the true shares."""
     rows = chosen(docs, labels, "toxic", per_class)
     learnt = learn_lexicon(rows)
 
@@ -286,7 +290,7 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = SAMPLE) -> Toxicity
             x[fold == f] = features(col.filter(pa.array(fold == f)), learnt[f])
         return x
 
-    return Toxicity(*gathered(rows, by_fold, WIDTH), learnt[-1])
+    return Toxicity(*gathered(rows, by_fold, WIDTH), learnt[-1], class_weights(labels, "toxic", per_class))
 
 
 def score(docs: DataFrame, model: Toxicity) -> DataFrame:

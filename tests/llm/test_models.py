@@ -109,6 +109,15 @@ def test_held_out_accuracy(spark, module, label):
     assert np.mean([(a > b) + 0.5 * (a == b) for a in pos for b in neg]) > 0.9
 
 
+def test_toxicity_keeps_the_share_of_a_sampled_class(spark):
+    # nothing tells the classes apart: every score is the share of toxic ones, sampled or not
+    docs = spark.range(600).select(F.col("id").alias("doc_id"), F.lit("the same plain words").alias("text"))
+    labels = docs.select("doc_id", (F.col("doc_id") % 10 == 0).cast("int").alias("toxic"))
+    for per_class in (1000, 30):
+        got = {r.score for r in toxicity.score(docs.limit(3), toxicity.fit(docs, labels, per_class)).collect()}
+        assert len(got) == 1 and got.pop() == pytest.approx(0.1, abs=0.02)
+
+
 def test_classifiers_without_labels(spark):
     docs = spark.createDataFrame([(1, "a text"), (2, None)], "doc_id long, text string")
     none = spark.createDataFrame([], "doc_id long, quality int, toxic int")
