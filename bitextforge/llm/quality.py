@@ -3,7 +3,8 @@
 A document's worth is linear in features of its text. Every preference pair (a document
 labelled good over one labelled bad) contributes the logistic loss of the difference of
 their features; so documents get scores that rank, whatever the share of bad ones. The
-threshold is the quantile of the learnt documents' scores at their share of bad ones.
+threshold is the quantile of the learnt documents' scores at the share of bad ones among all
+labelled documents: where a class is sampled, its rows weigh as many as they stand for.
 """
 
 from __future__ import annotations
@@ -13,7 +14,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 
 from . import kernel as K
-from .labelled import SAMPLE, chosen, gathered, scored
+from .labelled import SAMPLE, chosen, class_weights, gathered, scored
 
 NAMES = ("log_words", "capitals", "digits", "signs", "odd_signs", "non_ascii", "word_length", "long_words", "distinct_words", "repeats", "top_word", "line_length", "repeated_lines", "ends", "signed_words", "bars")
 WIDTH = len(NAMES)
@@ -79,9 +80,10 @@ def _sigmoid(z):
 class BradleyTerry:
     """Worths from preference pairs; scores in 0..1 whose value `at` lies on the quantile threshold."""
 
-    def __init__(self, x: np.ndarray, y: np.ndarray, pairs: int = 60000, at: float = 0.3, ridge: float = 1e-3):
+    def __init__(self, x: np.ndarray, y: np.ndarray, pairs: int = 60000, at: float = 0.3, ridge: float = 1e-3, weights=(1.0, 1.0)):
+        w = np.where(y == 1, weights[1], weights[0])
         self.known = bool((y == 1).any() and (y == 0).any())
-        self.share = float(y.mean()) if len(y) else 1.0
+        self.share = float((w * y).sum() / w.sum()) if len(y) else 1.0
         if not self.known:
             return
         self.knots = np.unique(np.quantile(x, [0.02, 0.1, 0.5, 0.9, 0.98], axis=0), axis=0)
@@ -102,10 +104,13 @@ class BradleyTerry:
                 break
         self.beta = beta
         worth = z @ beta
-        # the labels' shares among the learnt documents set the quantile
-        self.cut = float(np.quantile(worth, 1 - self.share))
-        margin = np.sort(worth)
-        low, high = margin[: max(1, int(len(margin) * (1 - self.share)))].mean(), margin[int(len(margin) * (1 - self.share)) :].mean()
+        # the labels' shares set the quantile; with equal weights it is the plain one
+        order = np.argsort(worth, kind="stable")
+        margin, w = worth[order], w[order]
+        upto = np.cumsum(w)
+        self.cut = float(np.interp(1 - self.share, (upto - (w + w[0]) / 2) / (upto[-1] - (w[0] + w[-1]) / 2), margin))
+        k = min(max(1, int(np.searchsorted(upto, upto[-1] * (1 - self.share), "right"))), len(w) - 1)
+        low, high = np.average(margin[:k], weights=w[:k]), np.average(margin[k:], weights=w[k:])
         self.slope = 6 / max(high - low, 1e-6)
         self.shift = float(np.log(at / (1 - at)))
 
@@ -122,8 +127,8 @@ class BradleyTerry:
 
 
 def fit(docs: DataFrame, labels: DataFrame, per_class: int = SAMPLE) -> BradleyTerry:
-    """Learns from at most `per_class` labelled documents of each class (labels: doc_id, quality)."""
-    return BradleyTerry(*gathered(chosen(docs, labels, "quality", per_class), lambda col, _: features(col), WIDTH))
+    """Learns from at most `per_class` labelled documents of each class (labels: doc_id, quality), weighted to the true shares."""
+    return BradleyTerry(*gathered(chosen(docs, labels, "quality", per_class), lambda col, _: features(col), WIDTH), weights=class_weights(labels, "quality", per_class))
 
 
 def score(docs: DataFrame, model: BradleyTerry) -> DataFrame:

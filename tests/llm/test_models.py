@@ -118,6 +118,15 @@ def test_toxicity_keeps_the_share_of_a_sampled_class(spark):
         assert len(got) == 1 and got.pop() == pytest.approx(0.1, abs=0.02)
 
 
+def test_quality_threshold_keeps_the_share_of_a_sampled_class(spark):
+    # six of seven are good; good and bad ones overlap in length
+    docs = spark.range(2100).select(F.col("id").alias("doc_id"), F.expr("repeat('plain words ', cast(10 + if(id % 7 = 0, 0, 20) + (id * 37) % 60 as int))").alias("text"))
+    labels = docs.select("doc_id", (F.col("doc_id") % 7 != 0).cast("int").alias("quality"))
+    for per_class in (5000, 200):
+        got = quality.score(docs, quality.fit(docs, labels, per_class)).filter("score >= 0.3").count()
+        assert got == pytest.approx(1800, abs=90)
+
+
 def test_classifiers_without_labels(spark):
     docs = spark.createDataFrame([(1, "a text"), (2, None)], "doc_id long, text string")
     none = spark.createDataFrame([], "doc_id long, quality int, toxic int")
