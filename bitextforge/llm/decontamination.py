@@ -5,12 +5,13 @@ characters, joined by single blanks; the folding keeps byte positions, so hits m
 the original. The automaton holds every window of `width` words of every item (a shorter
 item is one window) and scans each text once. Items are taken in blocks of bounded size:
 one block is one automaton that tasks build from a small closure; more blocks mean more
-scans, never a larger automaton.
+scans, never a larger automaton or a larger driver.
 """
 
 from __future__ import annotations
 
 import hashlib
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -18,6 +19,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import kernel as K
+from .session import cut
 
 BLOCK = 4 << 20
 
@@ -54,97 +56,99 @@ def _automaton(items, width):
     return a
 
 
-HITS = "doc_id long, n_words long, cover array<struct<first:long,last:long>>, items array<string>, spans array<struct<from:long,to:long>>"
+PAIR = "array<struct<{}:long,{}:long>>"
+HITS = f"struct<n_words:long,cover:{PAIR.format('first', 'last')},items:array<string>,spans:{PAIR.format('from', 'to')}>"
 
 
-def _scan(items, width):
+def _extend(items, width, name):
+    """Adds the hits of a block of items to the column `name`, which is null before the first block."""
     key = hashlib.sha256(repr((items, width)).encode()).hexdigest()
+    pair = lambda x, y: pa.list_(pa.struct([(x, pa.int64()), (y, pa.int64())]))
+    kind = pa.struct([("n_words", pa.int64()), ("cover", pair("first", "last")), ("items", pa.list_(pa.string())), ("spans", pair("from", "to"))])
+
+    def hits(automaton, fold, text, before):
+        raw = text.as_buffer().to_pybytes().translate(fold) if text.is_valid else b""
+        w = raw.split()
+        line = b" " + b" ".join(w) + b" "
+        found = list(automaton.iter(line.decode("latin-1"))) if w and len(automaton) else []
+        if not found:
+            return before or {"n_words": len(w), "cover": [], "items": [], "spans": []}
+        ends = np.searchsorted(np.flatnonzero(np.frombuffer(line, np.uint8) == 32), [e for e, _ in found])
+        edge = np.zeros(len(w) + 1, np.int64)
+        np.add.at(edge, ends - np.array([n for _, (_, n, _) in found]), 1)
+        np.subtract.at(edge, ends, 1)
+        for c in before["cover"] if before else ():
+            edge[c["first"]] += 1
+            edge[c["last"] + 1] -= 1
+        a, b = K.runs(np.cumsum(edge[:-1]) > 0, np.zeros(1, np.int64))
+        bytes_ = np.frombuffer(raw, np.uint8)
+        starts, stops = K.runs(bytes_ != 32, np.zeros(1, np.int64))
+        chars = np.concatenate([[0], np.cumsum((bytes_ & 0xC0) != 0x80)])
+        named = set(before["items"] if before else ()).union(*(i for _, (_, _, i) in found))
+        return {
+            "n_words": len(w), "cover": [{"first": x, "last": y - 1} for x, y in zip(a.tolist(), b.tolist(), strict=True)], "items": sorted(named),
+            "spans": [{"from": x, "to": y} for x, y in zip(chars[starts[a]].tolist(), chars[stops[b - 1]].tolist(), strict=True)],
+        }
 
     def run(batches):
         automaton = K.worker_cache(("automaton", key), lambda: _automaton(items, width))
         fold = fold_table()
         for batch in batches:
-            rows = []
-            for text in batch.column("text"):
-                raw = text.as_buffer().to_pybytes().translate(fold) if text.is_valid else b""
-                w = raw.split()
-                found = list(automaton.iter((b" " + b" ".join(w) + b" ").decode("latin-1"))) if w and len(automaton) else []
-                if not found:
-                    rows.append((len(w), [], [], []))
-                    continue
-                line = np.frombuffer(b" " + b" ".join(w) + b" ", np.uint8)
-                ends = np.searchsorted(np.flatnonzero(line == 32), [e for e, _ in found])
-                edge = np.zeros(len(w) + 1, np.int64)
-                np.add.at(edge, ends - np.array([n for _, (_, n, _) in found]), 1)
-                np.subtract.at(edge, ends, 1)
-                a, b = K.runs(np.cumsum(edge[:-1]) > 0, np.zeros(1, np.int64))
-                bytes_ = np.frombuffer(raw, np.uint8)
-                starts, stops = K.runs(bytes_ != 32, np.zeros(1, np.int64))
-                chars = np.concatenate([[0], np.cumsum((bytes_ & 0xC0) != 0x80)])
-                rows.append((len(w), [{"first": x, "last": y - 1} for x, y in zip(a.tolist(), b.tolist(), strict=True)], sorted(set().union(*(i for _, (_, _, i) in found))), [{"from": x, "to": y} for x, y in zip(chars[starts[a]].tolist(), chars[stops[b - 1]].tolist(), strict=True)]))
-            pair = lambda x, y: pa.list_(pa.struct([(x, pa.int64()), (y, pa.int64())]))
-            kinds = [pa.int64(), pair("first", "last"), pa.list_(pa.string()), pair("from", "to")]
-            cols = [pa.array(list(x), t) for x, t in zip(zip(*rows, strict=True), kinds, strict=True)] if rows else [pa.array([], t) for t in kinds]
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), *cols], ["doc_id", "n_words", "cover", "items", "spans"])
+            at = batch.schema.get_field_index(name)
+            rows = [hits(automaton, fold, t, b) for t, b in zip(batch.column("text"), batch.column(at).to_pylist(), strict=True)]
+            yield batch.set_column(at, name, pa.array(rows, kind))
 
     return run
 
 
-def item_blocks(benchmark: DataFrame, limit: int = BLOCK) -> list[list[tuple]]:
-    """The items in blocks of at most `limit` characters (or one longer item)."""
-    blocks, size = [[]], 0
-    for r in benchmark.select("item_id", "text").filter("text is not null").toLocalIterator():
+def item_blocks(benchmark: DataFrame, limit: int = BLOCK) -> Iterator[list[tuple]]:
+    """The items in blocks of at most `limit` characters (or one longer item); one block is held at a time, and an empty one comes where there are no items."""
+    block, size, made = [], 0, 0
+    for r in benchmark.select("item_id", "text").filter("item_id is not null and text is not null").toLocalIterator():
         if size and size + len(r.text) > limit:
-            blocks.append([])
-            size = 0
-        blocks[-1].append((r.item_id, r.text))
+            yield block
+            block, size, made = [], 0, made + 1
+        block.append((r.item_id, r.text))
         size += len(r.text)
-    return blocks
+    if block or not made:
+        yield block
+
+
+def marked(docs: DataFrame, benchmark: DataFrame, width: int = 13, share: int = 20, limit: int = BLOCK) -> tuple[DataFrame, str]:
+    """The rows of docs with a column of hits, and its name.
+
+    Every row is scanned once for each block of items, and passes from one block to the
+    next as it is, whatever its ids: one block or many, the rows are the same.
+    """
+    name = "_hits"
+    while name in {c.lower() for c in docs.columns}:
+        name = f"_{name}"
+    out, staged = docs.withColumn(name, F.lit(None).cast(HITS)), None
+    schema = out.schema
+    for block in item_blocks(benchmark, limit):
+        if staged is not None:
+            out = staged = cut(out)
+        else:
+            staged = out
+        out = out.mapInArrow(_extend(block, width, name), schema)
+    n = lambda: F.aggregate(F.col(f"{name}.cover"), F.lit(0).cast("long"), lambda s, c: s + c["last"] - c["first"] + 1)
+    dirty = (n() > 0) & (n() * share >= F.col(f"{name}.n_words"))
+    return out.withColumn(name, F.col(name).withField("n_hit", n()).withField("contaminated", dirty)), name
 
 
 def scan(docs: DataFrame, benchmark: DataFrame, width: int = 13, share: int = 20, limit: int = BLOCK) -> DataFrame:
-    """One row per document: doc_id, n_words, n_hit, n_items, items, contaminated, spans.
+    """One row per row of docs: doc_id, n_words, n_hit, n_items, items, contaminated, spans.
 
     A word inside any occurrence of a window is hit; spans are the hit runs as character
     offsets of the original text. contaminated: n_hit > 0 and share * n_hit >= n_words.
-    Null texts have no words; null items and items without words match nothing; an item
-    given twice counts once. Ids must be unique.
+    Null texts have no words; items without an id, a text or words match nothing; an item
+    given twice counts once. Null and repeated ids do no harm: each row is judged alone.
     """
-    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    parts = [docs.mapInArrow(_scan(block, width), HITS) for block in item_blocks(benchmark, limit)]
-    out = parts[0]
-    if len(parts) > 1:
-        for p in parts[1:]:
-            out = out.unionByName(p)
-        out = out.groupBy("doc_id").agg(F.max("n_words").alias("n_words"), *(F.flatten(F.collect_list(c)).alias(c) for c in ("cover", "items", "spans")))
-        out = out.withColumn("items", F.array_sort(F.array_distinct("items"))).withColumn("cover", _union("cover", "first", "last")).withColumn("spans", _union("spans", "from", "to"))
-    hit = F.aggregate("cover", F.lit(0).cast("long"), lambda s, c: s + c["last"] - c["first"] + 1)
-    return out.withColumn("n_hit", hit).select("doc_id", "n_words", "n_hit", F.size("items").cast("long").alias("n_items"), "items", ((F.col("n_hit") > 0) & (F.col("n_hit") * share >= F.col("n_words"))).alias("contaminated"), "spans")
-
-
-def _union(col: str, a: str, b: str):
-    """Overlapping ranges of an array merged."""
-    step = f"""(acc, x) -> CASE WHEN size(acc) > 0 AND x.`{a}` <= element_at(acc, -1).`{b}`
-        THEN concat(slice(acc, 1, size(acc) - 1), array(named_struct('{a}', element_at(acc, -1).`{a}`, '{b}', greatest(element_at(acc, -1).`{b}`, x.`{b}`))))
-        ELSE concat(acc, array(x)) END"""
-    return F.expr(f"aggregate(array_sort({col}), cast(array() as array<struct<`{a}`:bigint,`{b}`:bigint>>), {step})")
-
-
-def keep_clean(docs: DataFrame, benchmark: DataFrame, width: int = 13, share: int = 20) -> DataFrame:
-    """The rows of docs that are not contaminated, as they are. One block of items needs no shuffle."""
-    blocks = item_blocks(benchmark)
-
-    def clean(items):
-        def run(batches):
-            scan_ = _scan(items, width)
-            for batch in batches:
-                found = next(iter(scan_([batch.select(["doc_id", "text"])])))
-                hit = np.array([sum(x["last"] - x["first"] + 1 for x in c) for c in found.column("cover").to_pylist()], np.int64)
-                yield batch.filter(pa.array((hit == 0) | (hit * share < np.asarray(found.column("n_words")))))
-
-        return run
-
-    if len(blocks) == 1:
-        return docs.mapInArrow(clean(blocks[0]), docs.schema)
-    gone = scan(docs, benchmark, width, share).filter("contaminated").select("doc_id")
-    return docs.join(gone, "doc_id", "left_anti").select(*docs.columns)
+    out, hits = marked(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), benchmark, width, share, limit)
+    return out.select("doc_id", f"{hits}.n_words", f"{hits}.n_hit", F.size(f"{hits}.items").cast("long").alias("n_items"), f"{hits}.items", f"{hits}.contaminated", f"{hits}.spans")
+
+
+def keep_clean(docs: DataFrame, benchmark: DataFrame, width: int = 13, share: int = 20, limit: int = BLOCK) -> DataFrame:
+    """The rows of docs that are not contaminated, as they are, those with a null id too; nothing is shuffled."""
+    out, hits = marked(docs, benchmark, width, share, limit)
+    return out.filter(~F.col(f"{hits}.contaminated")).select(*(f"`{c}`" for c in docs.columns))

@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import kernel as K
-from .session import cut, few, joined
+from .session import cut, dispose, few, joined
 
 ROWS, BANDS, BASE, TOP = 6, 46, 1.2, 254
 M = ROWS * BANDS
@@ -193,7 +193,6 @@ def _cells(groups: DataFrame, merged: DataFrame | None, block: int) -> DataFrame
         named = groups.select("band", "doc_id", F.col("doc_id").alias("component"))
     else:
         named = groups.join(merged.withColumnRenamed("node", "doc_id"), "doc_id", "left").select("band", "doc_id", F.coalesce("component", "doc_id").alias("component"))
-    named = cut(named)
     sizes = named.groupBy("band", "component").agg(F.count("*").alias("n"))
     per = sizes.groupBy("band").agg(F.max(F.struct("n", "component")).alias("main"), F.sum("n").alias("members"), F.count("*").alias("parts")).filter("parts > 1")
     blocks = lambda n: F.ceil(n / block).cast("int")
@@ -205,31 +204,50 @@ def _cells(groups: DataFrame, merged: DataFrame | None, block: int) -> DataFrame
     return rows.select("band", "doc_id", "component", F.explode(F.expr(f"concat({left}, {right})")).alias("c")).select("band", "c.i", "c.j", "c.right", "doc_id", "component")
 
 
+def _signs() -> np.ndarray:
+    """One sign for each value of each register."""
+    bits = K.mix(K.stream(M * 256, 43)) >> np.uint64(63)
+    return np.where(bits.reshape(M, 256) > 0, 1, -1).astype(np.float32)
+
+
 def _across(threshold, percent):
-    """Compares the rows of each cell; they come sorted by cell. Yields the pairs of two components that are near enough."""
+    """Compares the rows of each cell; they come sorted by cell. Yields the pairs of two components that are near enough.
+
+    All pairs of a cell meet in one matrix product of register signs, whose expectation is
+    the number of equal registers; what may reach the threshold is then compared register
+    by register and estimated by the joint likelihood.
+    """
     cut_at = threshold - 5 * np.sqrt(threshold * (1 - threshold) / M)
-    # a pair at the threshold has four fifths of its registers equal: this is nine standard errors below
+    # a pair at the threshold has four fifths of its registers equal: both lie over six standard errors below
     least = int(0.6 * M)
+    product = threshold * M - 6.5 * np.sqrt(M * (1 - threshold**2))
+    signs, column = _signs(), np.arange(M)
 
     def compared(ids, part, n, regs, right):
         x, y = np.flatnonzero(~right), np.flatnonzero(right)
         within = not len(y)
         y = x if within else y
-        for lo in range(0, len(x), 64):
-            u = x[lo : lo + 64, None]
-            may = (part[u] != part[y]) & (100 * np.minimum(n[u], n[y]) >= percent * np.maximum(n[u], n[y]))
-            if within:
-                may &= ids[u] < ids[y]
-            i, j = np.nonzero(may)
-            i, j = u[i, 0], y[j]
-            for at in range(0, len(i), 1 << 14):
-                a, b = i[at : at + (1 << 14)], j[at : at + (1 << 14)]
-                like = np.count_nonzero(regs[a] == regs[b], axis=1) >= least
-                a, b = a[like], b[like]
-                if len(a):
-                    s = joint_similarity(regs[a], regs[b], n[a].astype(float), n[b].astype(float))
-                    a, b, s = a[s >= cut_at], b[s >= cut_at], s[s >= cut_at]
-                    yield pa.RecordBatch.from_arrays([pa.array(np.minimum(ids[a], ids[b])), pa.array(np.maximum(ids[a], ids[b])), pa.array(s)], ["a", "b", "estimate"])
+        for hi in range(0, len(y), 1024):
+            v = y[hi : hi + 1024]
+            other = signs[column, regs[v]].T
+            for lo in range(0, len(x), 1024):
+                u = x[lo : lo + 1024]
+                may = signs[column, regs[u]] @ other >= product
+                may &= part[u][:, None] != part[v]
+                i, j = np.nonzero(may)
+                i, j = u[i], v[j]
+                keep = 100 * np.minimum(n[i], n[j]) >= percent * np.maximum(n[i], n[j])
+                if within:
+                    keep &= ids[i] < ids[j]
+                i, j = i[keep], j[keep]
+                for at in range(0, len(i), 1 << 14):
+                    a, b = i[at : at + (1 << 14)], j[at : at + (1 << 14)]
+                    like = np.count_nonzero(regs[a] == regs[b], axis=1) >= least
+                    a, b = a[like], b[like]
+                    if len(a):
+                        s = joint_similarity(regs[a], regs[b], n[a].astype(float), n[b].astype(float))
+                        a, b, s = a[s >= cut_at], b[s >= cut_at], s[s >= cut_at]
+                        yield pa.RecordBatch.from_arrays([pa.array(np.minimum(ids[a], ids[b])), pa.array(np.maximum(ids[a], ids[b])), pa.array(s)], ["a", "b", "estimate"])
 
     def run(batches):
         held = None
@@ -274,16 +292,17 @@ def _links(pairs: DataFrame, texts: DataFrame, k: int, percent: int) -> DataFram
 
 
 def _texts(docs: DataFrame, ids: DataFrame) -> DataFrame:
-    """The rows of docs with these ids.
+    """A table of the rows of docs with these ids, and of a few others.
 
-    Before the join, a bit set of MARKS bits over hashed ids, which never has more than
-    MARKS / 64 rows and is broadcast, drops most other rows, so their texts do not move.
+    A bit set of MARKS bits over hashed ids, which never has more than MARKS / 64 rows and
+    is broadcast, passes the rows; they are written before any exchange, so that no other
+    text moves. The joins that follow take rows by id, so those passed by chance do no harm.
     """
     mark = lambda: F.pmod(F.xxhash64("doc_id"), F.lit(MARKS))
     word, bit = lambda: F.floor(mark() / 64).cast("int"), lambda: F.pmod(mark(), F.lit(64)).cast("int")
     bits = ids.select(word().alias("word"), F.expr(f"shiftleft(1L, cast(pmod(pmod(xxhash64(doc_id), {MARKS}), 64) as int))").alias("bits")).groupBy("word").agg(F.bit_or("bits").alias("bits"))
     may = docs.withColumn("word", word()).withColumn("bit", bit()).join(F.broadcast(bits), "word").filter("shiftrightunsigned(bits, bit) & 1 = 1")
-    return may.select("doc_id", "text").join(ids, "doc_id", "left_semi")
+    return cut(may.select("doc_id", "text"))
 
 
 def _apart(pairs: DataFrame, merged: DataFrame | None) -> DataFrame:
@@ -301,7 +320,7 @@ def _resolved(near: DataFrame, merged: DataFrame | None, docs: DataFrame, k: int
     if not n:
         return merged
     ids = few(near.select(F.col("a").alias("doc_id")).union(near.select("b")).distinct(), 2 * n)
-    texts = cut(_texts(docs, ids))
+    texts = _texts(docs, ids)
     # first each document's likeliest pair, then those that would join two components
     best = near.groupBy("b").agg(F.max(F.struct("estimate", "a")).alias("m")).select(F.col("m.a").alias("a"), "b")
     for chosen in (best, None):
@@ -309,6 +328,8 @@ def _resolved(near: DataFrame, merged: DataFrame | None, docs: DataFrame, k: int
         found = cut(_links(chosen, texts, k, percent))
         if not found.isEmpty():
             merged = joined(merged, found)
+        dispose(chosen, found)
+    dispose(texts)
     return merged
 
 
@@ -329,8 +350,10 @@ def classes(docs: DataFrame, k: int = 5, percent: int = 80, block: int = BLOCK)
     groups = cut(bands.join(crowded, "band"))
     near = cut(_near(_met(groups), reps, percent))
     merged = _resolved(near, None, docs, k, percent)
-    more = _rest(groups.filter(f"members > {SMALL}"), merged, reps, percent, block).join(near, ["a", "b"], "left_anti")
-    merged = _resolved(cut(more), merged, docs, k, percent)
+    more = cut(_rest(groups.filter(f"members > {SMALL}"), merged, reps, percent, block).join(near, ["a", "b"], "left_anti"))
+    dispose(near, groups, reps)
+    merged = _resolved(more, merged, docs, k, percent)
+    dispose(more)
     out = drawn.select("doc_id", "n_shingles", "s1", "s2").join(equal.select("s1", "s2", "rep"), ["s1", "s2"], "left")
     rep = F.when(F.col("n_shingles") > 0, F.coalesce("rep", "doc_id")).otherwise(F.col("doc_id"))
     out = out.select("doc_id", "n_shingles", rep.alias("rep"))

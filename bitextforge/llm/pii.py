@@ -19,16 +19,20 @@ digit, at-sign, colon or equals sign are passed on after one scan.
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-KEY = "example key: set your own"
+#: The setting that holds the secret key.
+KEY_SETTING = "spark.bitextforge.pii.key"
+#: A public key for tests and the registered queries, whose tables are invented; it protects nobody.
+PUBLIC_KEY = "public key of the test tables"
 ROUNDS = 8
+CHUNK = 64
 
 OCTET = "(?:25[0-5]|2[0-4][0-9]|1?[0-9]?[0-9])"
 #: Formats of the candidates, in order of precedence.
 PATTERNS = {
-    "email": r"[A-Za-z0-9._%+\-]+@[A-Za-z0-9\-]+(?:\.[A-Za-z0-9\-]+)*\.[A-Za-z]{2,}",
+    "email": r"(?<![A-Za-z0-9._%+\-])[A-Za-z0-9._%+\-]{1,64}+@(?:[A-Za-z0-9\-]{1,63}+\.){1,126}[A-Za-z]{2,63}",
     "secret": r"\bAKIA[0-9A-Z]{16}\b|\bgh[pousr]_[A-Za-z0-9]{36}\b|\bsk-[A-Za-z0-9]{20,}\b|(?i:\b(?:password|passwd|pwd|secret|token|api[_\-]?key)[\"']?\s{0,3}[:=]\s{0,3}[\"']?)[^\s\"',;]{6,}|\b(?=[a-f]*[0-9])(?=[0-9]*[a-f])[0-9a-f]{32,64}\b",
     "iban": r"\b[A-Z]{2}[0-9]{2}(?: ?[A-Z0-9]{4}){2,7}(?: ?[A-Z0-9]{1,3})?\b",
     "ip": rf"(?<![0-9.]){OCTET}(?:\.{OCTET}){{3}}(?!\.?[0-9])",
@@ -149,7 +153,10 @@ def _email(m: str, key: str) -> str:
 
 def _secret(m: str, key: str) -> str:
     prefix = f"regexp_extract({m}, '^(AKIA|gh._|sk-|(?i:(?:password|passwd|pwd|secret|token|api[_\\\\-]?key)[\"\\']?\\\\s*[:=]\\\\s*[\"\\']?))', 1)"
-    return _bound(prefix, "q", f"concat(q, {permuted(f'substr({m}, length(q) + 1)', key, 'secret')})")
+    # a long secret is permuted piece by piece, so that its cost stays in proportion to its length
+    piece = permuted("x", key, "secret")
+    pieces = f"array_join(transform(regexp_extract_all(substr({m}, length(q) + 1), '(?s).{{1,{CHUNK}}}', 0), x -> {piece}), '')"
+    return _bound(prefix, "q", f"concat(q, {pieces})")
 
 
 MAKERS = {"email": _email, "secret": _secret, "iban": _iban, "ip": _ip, "date": _date, "ssn": lambda m, key: _bound(permuted(_digits(m), key, "ssn"), "n", _refilled(m, "n")), "phone": _phone, "card": _card}
@@ -162,12 +169,24 @@ def pseudonym(m: str, key: str) -> str:
     return _bound(kind, "k", _bound(value, "w", f"named_struct('kind', CASE WHEN w IS NULL THEN NULL ELSE k END, 'value', coalesce(w, {m}))"))
 
 
-def pseudonymise(docs: DataFrame, key: str = KEY, column: str = "text") -> DataFrame:
+def query_key(spark: SparkSession) -> str:
+    """The session's key, or the public one where none is set: for queries over invented tables only."""
+    return spark.conf.get(KEY_SETTING, PUBLIC_KEY)
+
+
+def pseudonymise(docs: DataFrame, key: str | None = None, column: str = "text") -> DataFrame:
     """docs with the personal data of one column replaced, and `pii` added: a map from kinds to counts.
 
+    The key is secret; without one given it is read from the session's KEY_SETTING, and
+    without that there is no pseudonym to make: this raises. Every pattern takes time in
+    proportion to the text, and no pattern nests repetitions deeper than a domain's labels.
+
     Null texts stay null and empty ones empty, with an empty map; all other columns and
     rows are passed on as they are, except that a column named `pii` is replaced.
     """
+    key = key or docs.sparkSession.conf.get(KEY_SETTING, None)
+    if not key:
+        raise ValueError(f"pseudonyms need a secret key: give one, or set {KEY_SETTING}")
     text = f"`{column}`"
     found = f"regexp_extract_all({text}, {_text(ANY)}, 0)"
     held = "_made"

@@ -81,9 +81,9 @@ def op9_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op1_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
-    from .pii import PATTERNS, pseudonymise
+    from .pii import PATTERNS, pseudonymise, query_key
 
-    out = pseudonymise(table(spark, sf_dir, "documents", "doc_id", "text"))
+    out = pseudonymise(table(spark, sf_dir, "documents", "doc_id", "text"), query_key(spark))
     return out.select("doc_id", "text", *(F.coalesce(F.col("pii")[k], F.lit(0)).cast("long").alias(f"n_{k}") for k in PATTERNS))
 
 

@@ -18,27 +18,47 @@ def table(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFra
 def shared_dir(spark: SparkSession) -> str:
     """The folder that driver and executors share: the session's `spark.checkpoint.dir`.
 
-    Only where none is set (as in local tests) a temporary one is used.
+    Only a session whose executors run in the driver's own process (master `local`, as in
+    tests) gets a temporary folder where none is set; elsewhere this raises.
     """
     sc = spark.sparkContext
     if sc._jsc.sc().getCheckpointDir().isEmpty():
-        sc.setCheckpointDir(sc.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="checkpoints-"))
+        where = sc.getConf().get("spark.checkpoint.dir")
+        if not where and not sc.master.split("[")[0] == "local":
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+        sc.setCheckpointDir(where or tempfile.mkdtemp(prefix="checkpoints-"))
     return sc._jsc.sc().getCheckpointDir().get()
 
 
+_STAGED: dict[str, SparkSession] = {}
+
+
 def cut(df: DataFrame) -> DataFrame:
     """The rows of df, written as a table that every executor can read again; lineage ends there.
 
-    The table lies in the shared folder and is deleted when the driver's program ends.
+    The table lies in the shared folder. It goes when it is handed to `dispose`, and at the
+    latest when the driver's program ends.
     """
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{uuid.uuid4().hex}"
     df.write.option("compression", "zstd").parquet(path)
-    atexit.register(_delete, spark, path)
-    return spark.read.schema(df.schema).parquet(path)
+    if not _STAGED:
+        atexit.register(lambda: [_delete(p) for p in list(_STAGED)])
+    _STAGED[path] = spark
+    out = spark.read.schema(df.schema).parquet(path)
+    out.staged_at = path
+    return out
+
+
+def dispose(*tables: DataFrame | None) -> None:
+    """Deletes tables that `cut` has written, once their last reader is done; anything else is left alone."""
+    for t in tables:
+        if getattr(t, "staged_at", None) in _STAGED:
+            _delete(t.staged_at)
 
 
-def _delete(spark: SparkSession, path: str) -> None:
+def _delete(path: str) -> None:
+    spark = _STAGED.pop(path)
     try:
         where = spark._jvm.org.apache.hadoop.fs.Path(path)
         where.getFileSystem(spark._jsc.hadoopConfiguration()).delete(where, True)
@@ -70,9 +90,11 @@ def components(edges: DataFrame, rounds: int = 60) -> DataFrame:
         least = few(sides.groupBy("a").agg(F.least(F.min("b"), F.first("a")).alias("m")), n)
         large = few(sides.filter("b > a").join(least, "a"), n).select(F.col("b").alias("a"), F.col("m").alias("b"))
         large = cut(few(large.filter("a <> b").distinct(), n))
+        dispose(current)
         least = few(large.groupBy("a").agg(F.min("b").alias("m")), n)
         small = few(large.join(least, "a"), n).select(F.when(F.col("b") == F.col("m"), F.col("a")).otherwise(F.col("b")).alias("a"), F.col("m").alias("b"))
         current = cut(few(small.filter("a <> b").distinct(), n))
+        dispose(large)
         before, now = now, current.agg(*digest).first()
         if now == before:
             break
@@ -87,7 +109,10 @@ def joined(merged: DataFrame | None, links: DataFrame) -> DataFrame:
         return cut(components(links))
     for x in "ab":
         links = links.join(merged.select(F.col("node").alias(x), F.col("component").alias(f"c{x}")), x, "left").withColumn(x, F.coalesce(f"c{x}", x)).drop(f"c{x}")
-    new = cut(components(links))
+    found = components(links)
+    new = cut(found)
     old = merged.join(new.select(F.col("node").alias("component"), F.col("component").alias("into")), "component", "left")
     fresh = new.join(merged.select("node"), "node", "left_anti")
-    return cut(old.select("node", F.coalesce("into", "component").alias("component")).union(fresh.select("node", "component")))
+    out = cut(old.select("node", F.coalesce("into", "component").alias("component")).union(fresh.select("node", "component")))
+    dispose(new, merged)
+    return out

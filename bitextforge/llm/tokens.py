@@ -3,7 +3,9 @@
 The file's pre-tokenizer splits text into runs of letters, single digits and runs of other
 signs, after lower-casing, and never crosses white space. For rows whose letters are ASCII
 or in U+00C0-U+00FF these runs are found on bytes, hashed and looked up; a run is given to
-the tokenizer once per worker. Any other row goes to the tokenizer as it is.
+the tokenizer once per worker, and a hit counts only if its bytes are those of the run. Any
+other row goes to the tokenizer as it is, and so does one that holds the text of an added
+(special) token, which the tokenizer takes as that token.
 """
 
 from __future__ import annotations
@@ -26,7 +28,8 @@ class RunTable:
         self.entry = np.zeros(self.mask + 1, np.int32)
         self.starts, self.lens = np.zeros(1 << 16, np.int64), np.zeros(1 << 16, np.int32)
         self.flat = np.zeros(1 << 18, np.uint32)
-        self.n = self.filled = 0
+        self.raw, self.raw_starts, self.raw_lens = np.zeros(1 << 18, np.uint8), np.zeros(1 << 16, np.int64), np.zeros(1 << 16, np.int32)
+        self.n = self.filled = self.raw_filled = 0
 
     def find(self, h: np.ndarray) -> np.ndarray:
         """Entry numbers; -1 where a hash is not known."""
@@ -40,11 +43,30 @@ class RunTable:
             todo, slot = todo[go], (slot[go] + 1) & self.mask
         return out
 
-    def add(self, h: np.ndarray, ids: np.ndarray, lens: np.ndarray) -> None:
-        """New distinct hashes with the ids of each, end to end."""
+    def same(self, entry: np.ndarray, buf: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+        """Whether each run [start, end) of buf is the one that its entry was made from."""
+        lens = ends - starts
+        equal = self.raw_lens[entry] == lens
+        first = np.cumsum(lens) - lens
+        place = np.arange(int(lens.sum())) - np.repeat(first, lens)
+        theirs = np.minimum(np.repeat(self.raw_starts[entry], lens) + place, len(self.raw) - 1)
+        other = buf[np.repeat(starts, lens) + place] != self.raw[theirs]
+        if other.any():
+            equal &= np.add.reduceat(other, first) == 0
+        return equal
+
+    def add(self, h: np.ndarray, runs: list[bytes], ids: np.ndarray, lens: np.ndarray) -> None:
+        """New distinct hashes with the run and the ids of each, end to end."""
         more = len(h)
         while self.n + more > len(self.starts):
-            self.starts, self.lens = (np.concatenate([x, np.zeros_like(x)]) for x in (self.starts, self.lens))
+            self.starts, self.lens, self.raw_starts, self.raw_lens = (np.concatenate([x, np.zeros_like(x)]) for x in (self.starts, self.lens, self.raw_starts, self.raw_lens))
+        raw, sizes = np.frombuffer(b"".join(runs), np.uint8), np.array([len(r) for r in runs], np.int64)
+        while self.raw_filled + len(raw) > len(self.raw):
+            self.raw = np.concatenate([self.raw, np.zeros_like(self.raw)])
+        self.raw[self.raw_filled : self.raw_filled + len(raw)] = raw
+        self.raw_starts[self.n : self.n + more] = self.raw_filled + np.cumsum(sizes) - sizes
+        self.raw_lens[self.n : self.n + more] = sizes
+        self.raw_filled += len(raw)
         while self.filled + len(ids) > len(self.flat):
             self.flat = np.concatenate([self.flat, np.zeros_like(self.flat)])
         self.flat[self.filled : self.filled + len(ids)] = ids
@@ -69,7 +91,7 @@ class Encoder:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.tokenizer.encode_special_tokens = True
+        self.added = sorted({t.content.lower().encode() for t in self.tokenizer.get_added_tokens_decoder().values() if t.content})
         self.table, self.hasher = RunTable(), K.Hasher()
         kinds = np.full(256, 3, np.uint8)
         kinds[list(K.BLANKS)] = 0
@@ -95,6 +117,12 @@ class Encoder:
     def _encode(self, buf, offs):
         plain = self._plain(buf, offs)
         low = self.low[buf]
+        raw = low.tobytes() if self.added else b""
+        for token in self.added:
+            at = raw.find(token)
+            while at >= 0:
+                plain[np.searchsorted(offs, at, "right") - 1] = False
+                at = raw.find(token, at + 1)
         upper = np.zeros(len(buf), bool)
         upper[1:] = (buf[:-1] == 0xC3) & (buf[1:] >= 0x80) & (buf[1:] <= 0x9E)
         low[upper] += 0x20
@@ -121,6 +149,9 @@ class Encoder:
             hashes, first = np.unique(h[lost], return_index=True)
             self._learn(low, starts[lost[first]], ends[lost[first]], hashes)
             found[lost] = self.table.find(h[lost])
+        same = self.table.same(found, low, starts, ends)
+        if not same.all():  # another run of the same hash is known: the row goes to the tokenizer
+            plain[np.searchsorted(offs, starts[~same], "right") - 1] = False
         lens = self.table.lens[found].astype(np.int64)
         before = np.concatenate([[0], np.cumsum(lens)])
         ids = self.table.flat[np.repeat(self.table.starts[found] - before[:-1], lens) + np.arange(before[-1])]
@@ -134,7 +165,8 @@ class Encoder:
 
     def _learn(self, low, starts, ends, hashes, block: int = 2000):
         """Runs are joined by blanks, which the tokenizer drops, so that one call takes many."""
-        runs = [low[a:b].tobytes().decode() for a, b in zip(starts.tolist(), ends.tolist(), strict=True)]
+        raw = [low[a:b].tobytes() for a, b in zip(starts.tolist(), ends.tolist(), strict=True)]
+        runs = [r.decode() for r in raw]
         for lo in range(0, len(runs), block):
             part = runs[lo : lo + block]
             got = self.tokenizer.encode(" ".join(part), add_special_tokens=False)
@@ -142,6 +174,6 @@ class Encoder:
             lens = np.bincount(of, minlength=len(part))
             if len(lens) != len(part) or not lens.all():  # a run was split or lost: one call for each
                 each = [x.ids for x in self.tokenizer.encode_batch(part, add_special_tokens=False)]
-                self.table.add(hashes[lo : lo + block], np.array([y for x in each for y in x], np.uint32), np.array([len(x) for x in each], np.int32))
+                self.table.add(hashes[lo : lo + block], raw[lo : lo + block], np.array([y for x in each for y in x], np.uint32), np.array([len(x) for x in each], np.int32))
             else:
-                self.table.add(hashes[lo : lo + block], np.array(got.ids, np.uint32), lens.astype(np.int32))
+                self.table.add(hashes[lo : lo + block], raw[lo : lo + block], np.array(got.ids, np.uint32), lens.astype(np.int32))

@@ -3,14 +3,17 @@
 The features are densities of a lexicon of insults, of its obfuscated forms (signs for
 letters, stretched letters, masked letters), its nearness to the second person, capitals
 and punctuation. The lexicon has a fixed part in four languages and a part learnt from the
-sample: words that are many times as frequent in documents labelled toxic. For the rows
-that trees are grown on it is learnt without their own fold. Trees are grown on binned features of a bounded sample;
+sample: words, and stems (first letters) of words, that are many times as frequent in
+documents labelled toxic; stems meet inflected and compound forms that the sample lacks. A fixed word that
+the sample's other documents hold about as often (a common word of another language, say)
+is dropped from it. For the rows that trees are grown on both are learnt without their own fold. Trees are grown on binned features of a bounded sample;
 a part held back from them calibrates the margin by pooling adjacent violators.
 """
 
 from __future__ import annotations
 
 import re
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -39,19 +42,30 @@ LEXICON = tuple(
 SECOND = tuple("you your yours yourself u ur youre du dich dir dein deine ihr euch tu te toi ton ta tes vous votre vos tú ti usted ustedes vosotros tus".split())
 NAMES = ("hits_per_word", "log_hits", "distinct_hits", "near_you", "obfuscated", "masked", "second_person", "capitals", "capital_words", "exclamations", "signs", "any_hit", "log_words", "hits_per_line", "learnt_per_word", "learnt_distinct")
 WIDTH = len(NAMES)
+#: Bytes of the stems.
+STEMS = (5, 7)
 LEET = str.maketrans("013457@$!|", "oieastasil")
 ODD = re.compile(rb"[A-Za-z]+(?:[0134570@$!|*][A-Za-z]+)+|(?:[A-Za-z][.\-_]){2,}[A-Za-z]|[A-Za-z]*([A-Za-z])\1\1[A-Za-z]*|[@$][A-Za-z]{2,}")
 
 
+def lowered(buf: np.ndarray) -> np.ndarray:
+    """UTF-8 bytes with A-Z and the capitals of U+00C0-U+00DE in lower case; lengths stay."""
+    out = K.lower_table()[buf]
+    capital = np.zeros(len(buf), bool)
+    capital[1:] = (buf[:-1] == 0xC3) & (buf[1:] >= 0x80) & (buf[1:] <= 0x9E) & (buf[1:] != 0x97)
+    out[capital] += 0x20
+    return out
+
+
 def _squeezed(w: str) -> set[str]:
     return {re.sub(r"(.)\1+", r"\1", w), re.sub(r"(.)\1+", r"\1\1", w)}
 
 
 class Extractor:
     def __init__(self, lexicon=LEXICON):
-        self.hasher = K.Hasher(lower=True)
+        self.hasher = K.Hasher()
         self.lexicon = frozenset(lexicon)
-        self.learnt = np.zeros(0, np.uint64)
+        self.learnt = self.dropped = np.zeros(0, np.uint64)
         self.bad, self.you = (self._hashes(x) for x in (lexicon, SECOND))
         self.by_size: dict[int, list[str]] = {}
         for w in lexicon:
@@ -64,6 +78,12 @@ class Extractor:
     def _hashes(self, items) -> np.ndarray:
         return np.sort(np.array([int(self.hasher(b, np.array([0]), np.array([len(b)]))[0]) for b in (np.frombuffer(w.encode(), np.uint8) for w in items)], np.uint64))
 
+    def stems(self, buf: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+        """For each length of STEMS the words that are longer, and hashes of their stems, apart from those of words."""
+        for size in STEMS:
+            at = np.flatnonzero(ends - starts > size)
+            yield at, K.mix(self.hasher(buf, starts[at], starts[at] + size) ^ np.uint64(0x51ED270B7A1F3C55))
+
     def disguised(self, raw: bytes) -> tuple[int, int]:
         """Lexicon words written with signs for letters, spaced or stretched; and with letters masked."""
         forms = masks = 0
@@ -84,13 +104,17 @@ class Extractor:
         out = []
         for _, _, buf, offs in K.slices(col):
             starts, ends = K.runs(self.letter[buf], offs)
-            w = self.hasher(buf, starts, ends)
+            low = lowered(buf)
+            w = self.hasher(low, starts, ends)
             at = np.searchsorted(starts, offs)
             n = np.diff(at)
             some = np.maximum(n, 1)
             total = lambda v: np.concatenate([[0.0], np.cumsum(v)])[at[1:]] - np.concatenate([[0.0], np.cumsum(v)])[at[:-1]]  # noqa: B023, E731
             learnt, you = np.isin(w, self.learnt), np.isin(w, self.you)
-            bad = np.isin(w, self.bad) | learnt
+            if len(self.learnt):
+                for part, stem in self.stems(low, starts, ends):
+                    learnt[part] |= np.isin(stem, self.learnt)
+            bad = np.isin(w, self.bad) & ~np.isin(w, self.dropped) | learnt
             near = np.zeros(len(w), bool)
             for s in range(1, 5):
                 near[s:] |= you[:-s]
@@ -129,18 +153,20 @@ class Extractor:
         return np.concatenate(out) if out else np.zeros((0, WIDTH))
 
 
-def features(col: pa.Array, learnt: np.ndarray) -> np.ndarray:
+def features(col: pa.Array, learnt: tuple[np.ndarray, np.ndarray]) -> np.ndarray:
     extractor = K.worker_cache(("insults", LEXICON), Extractor)
-    extractor.learnt = learnt
+    extractor.learnt, extractor.dropped = learnt
     return extractor(col)
 
 
-def learn_lexicon(rows: DataFrame, least: int = 3, share: float = 0.004, lift: float = 8.0) -> list[np.ndarray]:
-    """Hashes of words that mark toxic documents: for each fold those learnt without it, then those of all folds.
+def learn_lexicon(rows: DataFrame, least: int = 3, share: float = 0.004, lift: float = 8.0, sure: float = 4.5, plain: float = 2.0) -> list[tuple[np.ndarray, np.ndarray]]:
+    """Hashes of words that mark toxic documents, and of fixed words that do not: for each fold those learnt without it, then those of all folds.
 
-    A word is taken if at least `least` toxic documents and a `share` of them hold it, and
-    its document frequency there is `lift` times that elsewhere. Counting is a keyed
-    aggregation over the sample's distinct words.
+    A word or stem is taken if at least `least` toxic documents and a `share` of them hold
+    it, its document frequency there is `lift` times that elsewhere, and their number lies
+    `sure` standard deviations above the expected one. A word of the fixed
+    lexicon is dropped if two other documents hold it and its frequency in toxic ones is
+    not even `plain` times that. Counting is a keyed aggregation over the sample's distinct words.
     """
 
     def run(batches):
@@ -150,8 +176,11 @@ def learn_lexicon(rows: DataFrame, least: int = 3, share: float = 0.004, lift: f
             words, of = [], []
             for i, _, buf, offs in K.slices(batch.column("text")):
                 starts, ends = K.runs(extractor.letter[buf], offs)
-                w = extractor.hasher(buf, starts, ends)
-                at = np.searchsorted(starts, offs)
+                low = lowered(buf)
+                parts = [(np.arange(len(starts)), extractor.hasher(low, starts, ends)), *extractor.stems(low, starts, ends)]
+                order = np.argsort(np.concatenate([p for p, _ in parts]), kind="stable")
+                place, w = (np.concatenate(x)[order] for x in zip(*parts, strict=True))
+                at = np.searchsorted(place, np.searchsorted(starts, offs))
                 for r in range(len(offs) - 1):
                     words.append(np.unique(w[at[r] : at[r + 1]]))
                     of.append(np.full(len(words[-1]), i + r))
@@ -161,9 +190,11 @@ def learn_lexicon(rows: DataFrame, least: int = 3, share: float = 0.004, lift: f
     each = [F.count_if((F.col("label") == v) & (F.col("fold") == f)).alias(f"n{v}{f}") for v in (0, 1) for f in range(FOLDS)]
     sizes = rows.agg(*each).first()
     words = rows.mapInArrow(run, "w long, label int, fold int").groupBy("w").agg(*each)
-    words = words.filter(" + ".join(f"n1{f}" for f in range(FOLDS)) + f" >= {least}").filter(
-        F.expr(" + ".join(f"n1{f}" for f in range(FOLDS))) * F.lit(0.5 * sum(sizes[f"n0{f}"] for f in range(FOLDS))) > F.lit(lift * 0.5 * sum(sizes[f"n1{f}"] for f in range(FOLDS))) * F.expr(" + ".join(f"n0{f}" for f in range(FOLDS)))
-    )
+    toxic, other = (F.expr(" + ".join(f"n{v}{f}" for f in range(FOLDS))) for v in (1, 0))
+    n_toxic, n_other = (sum(sizes[f"n{v}{f}"] for f in range(FOLDS)) for v in (1, 0))
+    fixed = Extractor().bad
+    # without a fold a word's lift at most doubles, or so; what may be taken in no fold is left on the cluster
+    words = words.filter(((toxic >= least) & (toxic * (0.5 * n_other) > other * (lift * 0.5 * n_toxic))) | F.col("w").isin([int(x) for x in K.signed(fixed)]))
     got = words.toArrow()
     w = np.asarray(got.column("w")).view(np.uint64)
     n0, n1 = (np.array([np.asarray(got.column(f"n{v}{f}")) for f in range(FOLDS)], float).reshape(FOLDS, -1) for v in (0, 1))
@@ -172,8 +203,10 @@ def learn_lexicon(rows: DataFrame, least: int = 3, share: float = 0.004, lift: f
     for f in [*range(FOLDS), None]:
         keep = np.arange(FOLDS) != f
         a, b, x, y = n1[keep].sum(axis=0), n0[keep].sum(axis=0), s1[keep].sum(), s0[keep].sum()
-        good = (a >= max(least, share * x)) & ((a + 0.5) / (x + 1) >= lift * (b + 0.5) / (y + 1))
-        out.append(np.sort(w[good]))
+        odds = (a + 0.5) / (x + 1) / ((b + 0.5) / (y + 1))
+        expected = (a + b) * x / max(x + y, 1)
+        good = (a >= max(least, share * x)) & (odds >= lift) & (a - expected >= sure * np.sqrt(np.maximum(expected, 1e-9)))
+        out.append((np.sort(w[good]), np.sort(w[np.isin(w, fixed) & (b >= 2) & (odds < plain)])))
     return out
 
 
@@ -276,7 +309,11 @@ class Toxicity:
         self.calibrate = Isotonic(self.trees.margin(x[back]), y[back], w[back])
 
     def __call__(self, x):
-        return self.calibrate(self.trees.margin(x)) if self.known else np.zeros(len(x))
+        """Calibrated probabilities; inside a pooled block the margin still orders the scores, by a thousandth."""
+        if not self.known:
+            return np.zeros(len(x))
+        margin = self.trees.margin(x)
+        return 0.999 * self.calibrate(margin) + 0.001 / (1 + np.exp(-np.clip(margin, -30, 30)))
 
 
 def fit(docs: DataFrame, labels: DataFrame, per_class: int = SAMPLE) -> Toxicity:

@@ -5,6 +5,7 @@ from collections import defaultdict
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from bitextforge.llm import decontamination, fingerprints, near_dedup, packing, substring_dedup
 
@@ -31,8 +32,6 @@ AWKWARD = [
 
 @pytest.fixture(scope="module")
 def awkward(spark):
-    from pyspark.sql import functions as F
-
     # clashing and extra columns must do no harm
     return spark.createDataFrame(AWKWARD, "doc_id long, text string").withColumn("band", F.lit("x")).withColumn("rep", F.lit(None).cast("string")).repartition(3)
 
@@ -71,6 +70,30 @@ def test_near_links_between_middle_members_of_large_bands(spark):
         assert {r.doc_id: (r.n_shingles, r.component_id, r.kept) for r in near_dedup.classes(df, k=1, **more).collect()} == want
 
 
+def test_near_finds_every_link_among_pages_of_one_template(spark):
+    # all pairs share the template (0.79 alike); thirty pairs share three words more and just pass 0.8
+    rng = np.random.default_rng(4)
+    own = {d: [f"u{d}x{i}" for i in range(27)] for d in range(400)}
+    planted = rng.permutation(400)[:60].reshape(30, 2).tolist()
+    for a, b in planted:
+        own[b][:3] = own[a][:3]
+    rows = [(d, " ".join([f"c{i}" for i in range(200)] + w)) for d, w in own.items()]
+    want = {frozenset(p) for p in planted}
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    for block in (64, 1024):
+        groups = defaultdict(set)
+        for r in near_dedup.classes(df, k=1, block=block).collect():
+            groups[r.component_id].add(r.doc_id)
+        assert {frozenset(g) for g in groups.values() if len(g) > 1} == want
+
+
+def test_near_moves_no_text_that_is_not_asked_for(spark):
+    docs = spark.range(1000).select(F.col("id").alias("doc_id"), F.concat_ws(" ", F.lit("text of"), "id").alias("text"))
+    got = near_dedup._texts(docs, docs.filter("doc_id < 10").select("doc_id"))
+    assert 10 <= got.count() < 30 and got.filter("doc_id < 10").count() == 10
+    assert "Exchange" not in got._jdf.queryExecution().executedPlan().toString()
+
+
 def test_contamination(spark, awkward, given, sf_dir):
     items = [(r.item_id, r.text) for r in spark.read.parquet(f"{sf_dir}/benchmark.parquet").collect()] + [(900, None), (901, ""), (902, "One"), (903, PASSAGE)]
     bench = spark.createDataFrame(items, "item_id long, text string")
@@ -80,19 +103,31 @@ def test_contamination(spark, awkward, given, sf_dir):
             assert got == brute.contamination(rows, items)
 
 
+def test_contamination_of_rows_without_or_with_equal_ids(spark):
+    rows = [(None, PASSAGE), (None, "clean words"), (3, PASSAGE), (3, "clean words"), (4, None), (5, "")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").withColumn("_hits", F.lit(1))
+    bench = spark.createDataFrame([(1, PASSAGE), (2, "other words " * 20), (None, "clean words")], "item_id long, text string")
+    for limit in (1 << 22, 10):
+        got = decontamination.scan(docs, bench, limit=limit).collect()
+        assert sorted((r.doc_id or 0, r.n_words, r.n_hit, tuple(r["items"])) for r in got) == [(0, 2, 0, ()), (0, 60, 60, ("1",)), (3, 2, 0, ()), (3, 60, 60, ("1",)), (4, 0, 0, ()), (5, 0, 0, ())]
+        kept = decontamination.keep_clean(docs, bench, limit=limit)
+        assert kept.columns == docs.columns and kept.count() == 4
+
+
 def test_contamination_spans(spark, awkward):
     bench = spark.createDataFrame([(1, PASSAGE)], "item_id long, text string")
     row = decontamination.scan(awkward, bench).filter("doc_id = 6").first()
     assert [AWKWARD[5][1][s["from"] : s["to"]] for s in row.spans] == [PASSAGE]
 
 
-def test_packing_round_trip(awkward, given):
+def test_packing_round_trip(spark, awkward, given):
     from bitextforge import _tokenizer_assets
     from tokenizers import Tokenizer
 
     t = Tokenizer.from_file(_tokenizer_assets.path("word_bpe_49k.json"))
-    t.encode_special_tokens = True
-    for df, rows in both(awkward, given):
+    added = [(1, "hello <|startoftext|> world"), (2, "a<|ENDOFTEXT|>b"), (3, "<|endoftext|>"), (4, "x < | > y")]
+    special = spark.createDataFrame(added, "doc_id long, text string"), added
+    for df, rows in (*both(awkward, given), special):
         pieces = packing.pack(df, with_ids=True).collect()
         docs, sequences = defaultdict(list), defaultdict(list)
         for p in pieces:

@@ -1,6 +1,7 @@
 """Pseudonyms, the language model, both classifiers, licence scans and the pipeline."""
 
 import re
+import time
 import zlib
 
 import numpy as np
@@ -31,7 +32,7 @@ def luhn(d):
 @pytest.fixture(scope="module")
 def hidden(spark):
     df = spark.createDataFrame(TEXTS, "doc_id long, text string").withColumn("made", F.lit(1)).withColumn("pii", F.lit("x"))
-    rows = pii.pseudonymise(df).collect()
+    rows = pii.pseudonymise(df, "a key").collect()
     assert set(rows[0].asDict()) == {"doc_id", "text", "made", "pii"}
     return {r.doc_id: (r.text, r.pii) for r in rows}
 
@@ -58,7 +59,30 @@ def test_pseudonyms_are_a_permutation(spark):
     got = df.select(F.expr(pii.permuted("v", "k", "t")).alias("p")).collect()
     assert sorted(r.p for r in got) == [f"{i:03d}" for i in range(1000)]
     days = spark.range(-3000, 3000).select(F.expr("date_add(date'1990-01-01', cast(id as int))").cast("string").alias("text")).withColumn("doc_id", F.lit(1))
-    assert pii.pseudonymise(days).select("text").distinct().count() == 6000
+    assert pii.pseudonymise(days, "a key").select("text").distinct().count() == 6000
+
+
+def test_pseudonyms_need_a_key(spark):
+    with pytest.raises(ValueError):
+        pii.pseudonymise(spark.createDataFrame([(1, "x")], "doc_id long, text string"))
+
+
+def test_pseudonyms_of_long_runs_and_many_labels(spark):
+    rows = [(1, "x@" + "a." * 100_000 + "1"), (2, "Ab3" * 350_000), (3, "a." * 400_000), (4, "token=" + "Zk9" * 40_000 + " end"), (5, "1-" * 300_000), (6, None), (7, ""), (7, "")]
+    df = spark.createDataFrame(rows, "doc_id int, text string").repartition(4)
+    start = time.time()
+    got = {r.doc_id: (r.text, r.pii) for r in pii.pseudonymise(df, "a key").collect()}
+    assert time.time() - start < 60
+    assert all(got[i] == (rows[i - 1][1], {}) for i in (1, 2, 3, 5, 6, 7))
+    assert got[4][1] == {"secret": 1} and len(got[4][0]) == len(rows[3][1]) and "Zk9Zk9" not in got[4][0] and got[4][0].endswith(" end")
+    none = spark.createDataFrame([], "doc_id int, text string")
+    assert pii.pseudonymise(none, "a key").count() == 0
+
+
+def test_pseudonyms_of_mail_addresses(spark):
+    rows = [("a.b@x.example.com", 1), ("a.b@x.example.com1", 1), ("see x@y", 0), ("<me@site.org>", 1), ("l" * 65 + "@site.org", 0), ("é@site.org", 0), ("one@a.io,two@b.io", 2)]
+    got = pii.pseudonymise(spark.createDataFrame(rows, "text string, n int"), "a key").collect()
+    assert all(r.pii.get("email", 0) == r.n for r in got)
 
 
 def test_base_score_and_counts(spark, sf_dir):
