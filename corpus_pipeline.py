@@ -34,7 +34,7 @@ def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 def hide_personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Personal data become pseudonyms; n_chars is that of the new text."""
-    out = pii.pseudonymise(docs.select(*COLUMNS)).drop("pii")
+    out = pii.pseudonymise(docs.select(*COLUMNS), pii.query_key(spark)).drop("pii")
     return out.withColumn("n_chars", F.length("text").cast("long")).select(*COLUMNS)
 
 
