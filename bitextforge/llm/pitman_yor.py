@@ -1,37 +1,116 @@
-"""A hierarchical Pitman-Yor language model over a corpus, with restaurants keyed by hashed contexts.
-
-The previous word's hash picks one of `contexts` restaurants; all of them share the root
-restaurant as parent, whose base is uniform over the vocabulary and one unknown word. A
-frequent word has a restaurant nearly to itself, rare ones share. The number of
-restaurants is a parameter, so what every task must know of the whole corpus (tables and
-customers of each restaurant) has a fixed size, while everything about a word, in all
-restaurants and in the root, lies in one bucket of the corpus's tokens.
-
-1. A pass over the texts measures the corpus and finds words so frequent that their tokens
-   are dealt out by context as well (at most a few hundred, by the share asked for).
-2. The tokens move once: packed blocks of (word, context, document, count) go to the
-   word's bucket and are stored there with the counts of training documents.
-3. Gibbs sweeps: given the others' tables, each bucket draws anew how the customers of a
-   (context, word) sit; the tables are the root's customers and are seated likewise.
-   After each sweep the restaurants' totals are summed by Spark and go to all tasks.
+"""A hierarchical Pitman-Yor language model over a corpus: word, pair and triple restaurants.
+
+The restaurant of a word's two predecessors has that of the nearer one as parent, and all of
+these share the root, whose base is uniform over the vocabulary and one unknown word. Every
+context that occurs has a restaurant of its own; nothing is hashed together, and what is
+gathered grows with the corpus.
+
+1. A pass over the texts measures the corpus and finds contexts so frequent that one task
+   could not hold them.
+2. The tokens move once, in packed blocks, to the bucket of the word before them (v), so
+   that the restaurants (u, v) and v with all their customers lie in one bucket. Tokens
+   after a frequent v are dealt out by (u, v); such a v is kept by the parts of step 3.
+   The blocks of a bucket are merged and stored as one row of a bucketed table.
+3. A Gibbs sweep draws anew how the customers of every (restaurant, dish) sit, given the
+   others' tables. Tables are the parent's customers: the buckets seat triples and pairs,
+   and send the tables of each word to the part which keeps the word, which seats the root
+   and sends back the seating of each word to the buckets that asked. Buckets store no
+   seats: draws are seeded, and a later sweep draws the earlier ones again.
 4. A document's probability is the product of its tokens' predictive probabilities, each
-   averaged over the sampled seatings.
+   averaged over the sweeps kept. The sums of a bucket go back in packed rows, one for
+   each block of documents, and are added there.
+
+Tasks hold one bucket of about `task_tokens` tokens; the driver holds a few numbers for each
+frequent word, and there are at most two of these for each bucket.
 """
 
 from __future__ import annotations
 
+import pickle
+import uuid
+
 import numpy as np
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import kernel as K
-from .session import cut
+from .session import collect_garbage, cut, dispose, drop_table, shared_dir
 
-FLUSH = 1 << 19
+FLUSH = 3 << 19
 EXACT = 24
-END, BEGIN = np.uint64(0x9D39247E33776D41), np.uint64(0x2AF7398005AAA5C7)
-SHARE = 512
+#: Words travel as hashes of 64 - SHORTER bits: of n words, about n * n / 2**49 pairs share one.
+SHORTER = np.uint64(16)
+END, BEGIN = np.uint64(0x9D39247E3377), np.uint64(0x2AF7398005AA)
+#: The first word of a text has no pair before it; its restaurants below BEGIN are dealt out by text length.
+STARTS = 256
+SEED = 977
+
+
+def packed(*arrays: np.ndarray) -> bytes:
+    """Arrays in few bytes: whole numbers in their least width, bytes of equal rank together, then compressed."""
+    import zstandard
+
+    out = []
+    for x in arrays:
+        if len(x) and x.dtype.kind in "iu" and x.min() >= 0:
+            x = x.astype(np.min_scalar_type(int(x.max())))
+        x = np.ascontiguousarray(x)
+        out.append((x.dtype.str, np.ascontiguousarray(x.view(np.uint8).reshape(-1, x.itemsize).T).tobytes()))
+    return zstandard.ZstdCompressor(level=3).compress(pickle.dumps(out, 5))
+
+
+def unpacked(body: bytes) -> list[np.ndarray]:
+    import zstandard
+
+    out = []
+    for kind, raw in pickle.loads(zstandard.ZstdDecompressor().decompress(body)):
+        size = np.dtype(kind).itemsize
+        planes = np.frombuffer(raw, np.uint8)
+        out.append(planes.view(kind) if size == 1 else np.ascontiguousarray(planes.reshape(size, -1).T).view(kind).reshape(-1))
+    return out
+
+
+def _steps(x: np.ndarray, within: np.ndarray | None = None) -> np.ndarray:
+    """Differences to the value before; where `within` starts a run, the value itself."""
+    out = x.copy()
+    out[1:] -= x[:-1] if within is None else np.where(within[1:], x.dtype.type(0), x[:-1])
+    return out
+
+
+def _whole(steps: np.ndarray, within: np.ndarray) -> np.ndarray:
+    """The values of _steps with runs, again."""
+    total = np.cumsum(steps, dtype=np.int64)
+    start = np.flatnonzero(within)
+    before = total[start] - steps[start]
+    return total - np.repeat(before, np.diff(np.append(start, len(steps))))
+
+
+def _rows(batches, *names):
+    for batch in batches:
+        cols = [batch.column(n) for n in names]
+        for i in range(batch.num_rows):
+            yield tuple(c[i].as_buffer() if pa.types.is_binary(c.type) else c[i].as_py() for c in cols)
+
+
+def _grouped(rows):
+    """(key, rows) of runs of equal first members."""
+    now, held = None, []
+    for row in rows:
+        if held and row[0] != now:
+            yield now, held
+            held = []
+        now = row[0]
+        held.append(row[1:])
+    if held:
+        yield now, held
+
+
+def _batch(schema: str, *cols):
+    kinds = {"int": pa.int32(), "long": pa.int64(), "double": pa.float64(), "binary": pa.binary()}
+    fields = [x.split() for x in schema.split(", ")]
+    return pa.RecordBatch.from_arrays([pa.array(c, kinds[t]) for c, (_, t) in zip(cols, fields, strict=True)], [n for n, _ in fields])
 
 
 def _tokens(batches, bytes_=1 << 20):
@@ -46,115 +125,158 @@ def _tokens(batches, bytes_=1 << 20):
             ends = bounds[1:] + np.arange(n)
             is_end = np.zeros(len(out), bool)
             is_end[ends] = True
-            out[is_end], out[~is_end] = END, w
+            out[is_end], out[~is_end] = END, w >> SHORTER
             yield ids[i:j], out, np.concatenate([[0], ends + 1])
 
 
-def _measure(share):
-    """The number of tokens, and words that hold more than a share of a slice's tokens."""
+def _flushes(batches):
+    """(ids, tokens, sizes) of about FLUSH tokens each."""
+    held, size = [], 0
+    for part in _tokens(batches):
+        held.append(part)
+        size += len(part[1])
+        if size >= FLUSH:
+            yield tuple(np.concatenate(x) for x in ([p[0] for p in held], [p[1] for p in held], [np.diff(p[2]) for p in held]))
+            held, size = [], 0
+    if held:
+        yield tuple(np.concatenate(x) for x in ([p[0] for p in held], [p[1] for p in held], [np.diff(p[2]) for p in held]))
+
+
+def _measure(rare):
+    """The number of tokens, and the counts of words met at least `rare` times in a flush."""
 
     def run(batches):
         total = 0
-        for _, w, _ in _tokens(batches):
+        for _, w, _ in _flushes(batches):
             total += len(w)
             h, n = np.unique(w, return_counts=True)
-            often = n * share > len(w)
-            if len(w) >= 100 * share and often.any():
-                yield pa.RecordBatch.from_arrays([pa.array(K.signed(h[often])), pa.array(n[often])], ["word", "n"])
-        yield pa.RecordBatch.from_arrays([pa.array([None], pa.int64()), pa.array([total], pa.int64())], ["word", "n"])
+            often = n >= rare
+            yield _batch("word long, n long", K.signed(h[often]), n[often])
+        yield _batch("word long, n long", [None], [total])
 
     return run
 
 
-BLOCKS = "bucket int, words binary, step binary, context binary, doc binary, count binary, docs binary, learn binary"
+def _place(x: np.ndarray, n: int) -> np.ndarray:
+    """One of n places for each hash."""
+    return ((K.mix(x) >> np.uint64(32)) * np.uint64(n) >> np.uint64(32)).astype(np.int64)
+
 
+BLOCKS = "bucket int, flush long, body binary"
 
-def _blocks(buckets, contexts, hot, in_training):
-    shift = np.uint64(64 - buckets.bit_length() + 1)
-    hot = np.sort(hot)
 
-    def flush(parts):
-        ids = np.concatenate([p[0] for p in parts])
-        w = np.concatenate([p[1] for p in parts])
-        sizes = np.concatenate([np.diff(p[2]) for p in parts])
+def _blocks(labels, hot, in_training):
+    n_buckets, sorted_hot = len(labels), np.sort(hot)
+
+    def dealt(flush, ids, w, sizes):
+        first = np.cumsum(sizes) - sizes
+        starts = K.stream(STARTS, 51)[K.mix(sizes.astype(np.uint64)) % np.uint64(STARTS)] >> SHORTER
+        words, inverse = np.unique(np.concatenate([w, [BEGIN], starts]), return_inverse=True)
+        n = len(w)
+        iw, begin = inverse[:n], inverse[n]
+        iv = np.empty(n, np.int64)
+        iv[1:] = iw[:-1]
+        iv[first] = begin
+        iu = np.empty(n, np.int64)
+        iu[1:] = iv[:-1]
+        iu[first] = inverse[n + 1 :]
+        second = first[sizes > 1] + 1
+        iu[second] = begin
+        bucket = _place(words, n_buckets)[iv]
+        if len(hot):
+            at = np.flatnonzero(np.isin(words, sorted_hot)[iv])
+            bucket[at] = _place(words[iv[at]] + words[iu[at]] * np.uint64(0x9E3779B97F4A7C15), n_buckets)
         doc = np.repeat(np.arange(len(ids)), sizes)
-        learn = in_training(ids).astype(np.uint8)
-        before = np.empty_like(w)
-        before[1:] = w[:-1]
-        before[np.cumsum(sizes) - sizes] = BEGIN
-        ctx = (K.mix(before ^ np.uint64(0x1F83D9ABFB41BD6B)) % np.uint64(contexts)).astype(np.int64)
-        place = np.where(np.isin(w, hot), K.mix(w + ctx.astype(np.uint64)), w) if len(hot) else w
-        bucket = (place >> shift).astype(np.int64) if buckets > 1 else np.zeros(len(w), np.int64)
-        order = np.lexsort((ctx << 32 | doc, w, bucket)) if len(hot) else np.lexsort((ctx << 32 | doc, w))
-        w, ctx, doc, bucket = w[order], ctx[order], doc[order], bucket[order]
-        new = np.ones(len(w), bool)
-        new[1:] = (w[1:] != w[:-1]) | (ctx[1:] != ctx[:-1]) | (doc[1:] != doc[:-1])
+        bits, low = int(len(words)).bit_length(), int(len(ids)).bit_length()
+        right = iw << low | doc
+        order = np.lexsort((right, iv << bits | iu, bucket)) if n_buckets.bit_length() + 2 * bits > 62 else np.lexsort((right, bucket << 2 * bits | iv << bits | iu))
+        bucket, iv, iu, right = bucket[order], iv[order], iu[order], right[order]
+        new = np.ones(n, bool)
+        new[1:] = (right[1:] != right[:-1]) | (iu[1:] != iu[:-1]) | (iv[1:] != iv[:-1])
         at = np.flatnonzero(new)
-        n = np.diff(np.append(at, len(w)))
-        w, ctx, doc, bucket = w[at], ctx[at], doc[at], bucket[at]
-        cuts = np.append(np.flatnonzero(np.concatenate([[True], bucket[1:] != bucket[:-1]])), len(w))
-        rows = []
+        count = np.diff(np.append(at, n))
+        bucket, iv, iu, iw, doc = bucket[at], iv[at], iu[at], right[at] >> low, right[at] & (1 << low) - 1
+        cuts = np.append(np.flatnonzero(np.concatenate([[True], bucket[1:] != bucket[:-1]])), len(bucket))
+        learn = in_training(ids).astype(np.uint8)
+        keys, bodies = [], []
+        table = np.zeros(len(words), np.int64)
         for a, b in zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True):
-            step = np.concatenate([[0], w[a + 1 : b] != w[a : b - 1]]).astype(np.uint8)
-            own, local = np.unique(doc[a:b], return_inverse=True)
-            first = np.concatenate([[True], step[1:] > 0])
-            rows.append((int(bucket[a]), w[a:b][first].tobytes(), step.tobytes(), ctx[a:b].astype(np.uint32).tobytes(), local.astype(np.uint32).tobytes(), n[a:b].astype(np.uint32).tobytes(), ids[own].astype(np.int64).tobytes(), learn[own].tobytes()))
-        return pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(zip(*rows, strict=True), [pa.int32(), *[pa.binary()] * 7], strict=True)], [x.split()[0] for x in BLOCKS.split(", ")])
+            used = np.zeros(len(words), bool)
+            used[iv[a:b]] = used[iu[a:b]] = used[iw[a:b]] = True
+            own = np.flatnonzero(used)
+            table[own] = np.arange(len(own))
+            docs = np.unique(doc[a:b])
+            v, u = table[iv[a:b]], table[iu[a:b]]
+            new_v = _changes(v)
+            keys.append(labels[bucket[a]])
+            bodies.append(packed(_steps(words[own]), _steps(v), _steps(u, new_v), table[iw[a:b]], np.searchsorted(docs, doc[a:b]), count[a:b] - 1, _steps(ids[docs].astype(np.int64)), learn[docs], new_v.astype(np.uint8)))
+        return _batch(BLOCKS, keys, [flush] * len(keys), bodies)
 
     def run(batches):
-        held, size = [], 0
-        for part in _tokens(batches):
-            held.append(part)
-            size += len(part[1])
-            if size >= FLUSH:
-                yield flush(held)
-                held, size = [], 0
-        if held:
-            yield flush(held)
+        base = TaskContext.get().partitionId() << 32
+        for i, part in enumerate(_flushes(batches)):
+            yield dealt(base + i, *part)
 
     return run
 
 
-STORED = "bucket int, word binary, run binary, context binary, count binary, type binary, doc binary, times binary, docs binary"
+STORED = "bucket int, model binary, tokens binary"
+
+
+def _changes(*keys: np.ndarray) -> np.ndarray:
+    new = np.ones(len(keys[0]), bool)
+    new[1:] = False
+    for k in keys:
+        new[1:] |= k[1:] != k[:-1]
+    return new
 
 
-def _store():
-    """Merges the blocks of a bucket: its (word, context) types with training counts, and its entries."""
+def _store(n_parts, hot):
+    """Merges the blocks of a bucket into its types, dishes, words and documents' tokens."""
+    sorted_hot = np.sort(hot)
 
     def merged(bucket, blocks):
-        ws, cs, ds, ns, ls = [], [], [], [], []
-        for b in blocks:
-            step = np.frombuffer(b["step"], np.uint8)
-            ws.append(np.frombuffer(b["words"], np.uint64)[np.cumsum(step, dtype=np.int64)])
-            cs.append(np.frombuffer(b["context"], np.uint32))
-            local = np.frombuffer(b["doc"], np.uint32)
-            ds.append(np.frombuffer(b["docs"], np.int64)[local])
-            ls.append(np.frombuffer(b["learn"], np.uint8)[local])
-            ns.append(np.frombuffer(b["count"], np.uint32))
-        w, c, d, n, learn = (np.concatenate(x) for x in (ws, cs, ds, ns, ls))
-        order = np.lexsort((c, w))
-        w, c, d, n, learn = w[order], c[order], d[order], n[order], learn[order]
-        new = np.ones(len(w), bool)
-        new[1:] = (w[1:] != w[:-1]) | (c[1:] != c[:-1])
+        blocks = sorted(blocks)
+        parts = [unpacked(body) for _, body in blocks]
+        for p in parts:
+            p[0], p[6] = np.cumsum(p[0], dtype=np.uint64), np.cumsum(p[6], dtype=np.int64)
+        words = np.unique(np.concatenate([p[0] for p in parts]))
+        columns = [[], [], [], [], []]
+        n_docs = np.cumsum([0, *(len(p[6]) for p in parts)])
+        for i, p in enumerate(parts):
+            at = np.searchsorted(words, p[0])
+            v, u = np.cumsum(p[1], dtype=np.int64), _whole(p[2], p[8] > 0)
+            for c, x in zip(columns, (at[v], at[u], at[p[3]], p[4].astype(np.int64) + n_docs[i], p[5].astype(np.int64) + 1), strict=True):
+                c.append(x)
+        v, u, w, doc, count = (np.concatenate(c) for c in columns)
+        ids, learn = np.concatenate([p[6] for p in parts]), np.concatenate([p[7] for p in parts])
+        flushes, per_flush = np.array([f for f, _ in blocks], np.int64), np.diff(n_docs)
+        del parts, columns
+        bits = len(words).bit_length()
+        order = np.argsort((v << bits | u) << bits | w, kind="stable") if 3 * bits <= 63 else np.lexsort((w, u, v))
+        v, u, w, doc, count = (x[order] for x in (v, u, w, doc, count))
+        new = _changes(v, u, w)
         at = np.flatnonzero(new)
-        docs, local = np.unique(d, return_inverse=True)
-        counts = np.add.reduceat(np.where(learn > 0, n, 0).astype(np.int64), at)
-        kinds = w[at]
-        first = np.flatnonzero(np.concatenate([[True], kinds[1:] != kinds[:-1]]))
-        runs = np.diff(np.append(first, len(kinds))).astype(np.uint32)
-        row = (bucket, kinds[first].tobytes(), runs.tobytes(), c[at].tobytes(), counts.tobytes(), new.astype(np.uint8).tobytes(), local.astype(np.uint32).tobytes(), n.tobytes(), docs.tobytes())
-        return pa.RecordBatch.from_arrays([pa.array([x], t) for x, t in zip(row, [pa.int32(), *[pa.binary()] * 8], strict=True)], [x.split()[0] for x in STORED.split(", ")])
+        trained = np.add.reduceat(np.where(learn[doc] > 0, count, 0), at)
+        tokens = packed(new.astype(np.uint8), doc, count - 1, flushes, per_flush, _steps(ids))
+        v, u, w = v[at], u[at], w[at]
+        dishes, dish = np.unique(v << bits | w, return_inverse=True)
+        dish_v, dish_w = dishes >> bits, dishes & (1 << bits) - 1
+        where = np.searchsorted(sorted_hot, words[dish_v])
+        is_hot = np.isin(words[dish_v], sorted_hot)
+        node = np.where(is_hot, where + 1, 0)
+        part = _place(words[dish_w] ^ np.uint64(0x3C6EF372FE94F82B), n_parts)
+        asked, entry = np.unique(np.column_stack([part, node, dish_w]), axis=0, return_inverse=True)
+        entry = entry.reshape(-1)
+        new_v, new_part = _changes(v), _changes(asked[:, 0], asked[:, 1])
+        first = np.searchsorted(dish_v, v)  # dishes count from the first one of their context
+        asked_word = words[asked[:, 2]]
+        model = packed(dish - first, trained, _changes(v, u).astype(np.uint8), entry, _changes(dish_v).astype(np.uint8), _steps(asked_word, new_part), asked[:, 1], asked[:, 0], new_v.astype(np.uint8))
+        return _batch(STORED, [bucket], [model], [tokens])
 
     def run(batches):
-        now, held = None, []
-        for row in _rows(batches):
-            if row["bucket"] != now and held:
-                yield merged(now, held)
-                held = []
-            now = row["bucket"]
-            held.append(row)
-        if held:
-            yield merged(now, held)
+        for bucket, blocks in _grouped(_rows(batches, "bucket", "flush", "body")):
+            yield merged(bucket, blocks)
 
     return run
 
@@ -171,233 +293,360 @@ def stirling(d: float, n: int = EXACT) -> np.ndarray:
     return s
 
 
+def _next_table(a: np.ndarray, weight: np.ndarray, far: np.ndarray, rng) -> np.ndarray:
+    """How many customers join old tables before the next one opens, where a seat now weighs `a` in all; `far` or more means none opens in reach.
+
+    The chance that m customers in a row join old tables is a product of (a + k) / (a + k + weight);
+    its logarithm is an integral by the midpoint rule, and m is found by Newton's steps.
+    """
+    e = rng.exponential(size=len(a))
+    low = a + (weight - 1) / 2
+    m = np.minimum(low * np.expm1(np.minimum(e / weight, 60)), 4.0 * far + 4)
+    whole = lambda y: y * np.log(y)
+    y = a - 0.5
+    start = whole(y + weight) - whole(y)
+    for _ in range(3):
+        risk = whole(y + m + weight) - whole(y + m) - start
+        m = np.clip(m - (risk - e) / np.log1p(weight / (y + m)), 0, 4.0 * far + 4)
+    return np.floor(m)
+
+
 def draw_tables(c: np.ndarray, weight: np.ndarray, d: float, table: np.ndarray, rng) -> np.ndarray:
     """How many tables c customers of one dish take, a new table weighing `weight` against a seat's c - d t.
 
-    Exact from the conditional S_d(c, t) weight**t for up to EXACT customers; more come
-    in blocks that grow by an eighth, with the new tables of each drawn at once.
+    The first EXACT customers are drawn at once, from the conditional S_d(c, t) weight**t;
+    any further ones are seated one after another, from each new table to the next.
     """
     t = (c > 0).astype(np.int64)
-    log_w = np.log(np.maximum(weight, 1e-300))
+    weight = np.maximum(weight, 1e-300)
     small = np.minimum(c, EXACT)
     for size in np.unique(small[small > 1]).tolist():
         at = np.flatnonzero(small == size)
         k = np.arange(1, size + 1)
-        lp = table[size, 1 : size + 1][None, :] + log_w[at][:, None] * k[None, :]
+        lp = table[size, 1 : size + 1][None, :] + np.log(weight[at])[:, None] * k[None, :]
         lp = np.exp(lp - lp.max(axis=1, keepdims=True))
         up = np.cumsum(lp, axis=1)
         t[at] = 1 + (up < rng.random(len(at))[:, None] * up[:, -1:]).sum(axis=1)
-    at, seated = np.flatnonzero(c > EXACT), EXACT
+    at = np.flatnonzero(c > EXACT)
+    seated, opened, w = np.full(len(at), float(EXACT)), t[at].astype(float), weight[at]
     while len(at):
-        block = max(1, seated // 8)
-        more = np.minimum(block, c[at] - seated)
-        p = weight[at] / (weight[at] + np.maximum(seated - d * t[at], 1e-9))
-        t[at] += rng.binomial(more, np.clip(p, 0, 1))
-        seated += block
-        at = at[c[at] > seated]
+        a = seated - d * opened
+        often = a < 8 * w
+        joined = np.where(often, rng.random(len(at)) >= w / (w + a), 0).astype(float)  # the next one alone
+        rare = np.flatnonzero(~often)
+        if len(rare):
+            joined[rare] = _next_table(a[rare], w[rare], c[at[rare]] - seated[rare], rng)
+        opens = ~often | (joined == 0)
+        opens &= seated + joined < c[at]
+        seated += np.where(often, 1, joined + 1)
+        opened += opens
+        done = seated >= c[at]
+        if done.any():
+            t[at[done]] = opened[done]
+            at, seated, opened, w = (x[~done] for x in (at, seated, opened, w))
     return t
 
 
 class State:
-    """What all tasks know of the corpus; its size depends on the number of contexts and hot words alone."""
-
-    def __init__(self, contexts, customers, tables, discounts, strengths, hot, vocabulary, n):
-        self.contexts, self.customers = contexts, customers
-        self.tables = [tables]  # of each restaurant, by sweep
-        self.discounts, self.strengths = discounts, strengths
-        self.hot, self.vocabulary, self.n = hot, vocabulary, n
-        self.root: list[tuple[float, float]] = []  # (customers, tables) of the root, by sweep
-        self.hot_root: list[np.ndarray] = []  # customers in the root of each hot word, by sweep
-        self.hot_count = np.zeros(len(hot))
-
-
-def _seat(state: State, w, c, counts, bucket, sweep):
-    """All sweeps up to `sweep` of a bucket: for each, (tables of each type, root probability of each type's word, root tables of cold words)."""
-    d1, d2 = state.discounts
-    s1, s2 = state.strengths
-    one, two = stirling(d1), stirling(d2)
-    start = np.flatnonzero(np.concatenate([[True], w[1:] != w[:-1]]))
-    word = np.repeat(np.arange(len(start)), np.diff(np.append(start, len(w))))
-    hot = np.searchsorted(state.hot, w[start])
-    is_hot = (hot < len(state.hot)) & (state.hot[np.minimum(hot, len(state.hot) - 1)] == w[start]) if len(state.hot) else np.zeros(len(start), bool)
-    base = 1.0 / (state.vocabulary + 1)
-    own = np.add.reduceat(counts, start).astype(float)
-    if is_hot.any():
-        own[is_hot] = state.hot_count[hot[is_hot]]
-    p_root = (own + 0.5) / (state.n + 0.5 * (state.vocabulary + 1))
-    for s in range(1, sweep + 1):
-        rng = np.random.default_rng([977, s, bucket])
-        t = draw_tables(counts, (s2 + d2 * state.tables[s - 1][c]) * p_root[word], d2, two, rng)
-        drawn = np.add.reduceat(t, start)
-        customers = drawn.astype(float)
-        total, root_tables = state.root[s - 2] if s > 1 else (float(state.tables[0].sum()), float(state.vocabulary))
-        if is_hot.any() and s - 1 < len(state.hot_root):
-            customers[is_hot] = state.hot_root[s - 1][hot[is_hot]]
-        seats = draw_tables(customers.astype(np.int64), np.full(len(start), (s1 + d1 * root_tables) * base), d1, one, rng)
-        if s <= len(state.root):
-            total, root_tables = state.root[s - 1]
-        p_root = (np.maximum(customers - d1 * seats, 0) + (s1 + d1 * root_tables) * base) / (s1 + total)
-        yield t, p_root[word], (drawn, seats, is_hot, hot)
-
-
-def _rows(batches):
-    """Rows one by one as views of the batch's buffers, so that no batch is copied."""
-    for batch in batches:
-        names = batch.schema.names
-        for i in range(batch.num_rows):
-            yield {n: batch.column(n)[i].as_py() if n == "bucket" else batch.column(n)[i].as_buffer() for n in names}
-
-
-def _types(row):
-    w = np.repeat(np.frombuffer(row["word"], np.uint64), np.frombuffer(row["run"], np.uint32))
-    return w, np.frombuffer(row["context"], np.uint32).astype(np.int64), np.frombuffer(row["count"], np.int64)
+    """What all tasks know: parameters, and for each sweep the totals of the root and of the frequent contexts."""
+
+    def __init__(self, labels, hot, strengths):
+        self.labels, self.hot, self.strengths = labels, hot, strengths
+        self.discounts = (0.5, 0.5, 0.5)
+        self.n = self.vocabulary = 0
+        self.root: list[tuple[float, float]] = []  # customers and tables by sweep
+        self.nodes: list[tuple[np.ndarray, np.ndarray]] = []  # the same of each frequent context, from 1
+
+    @property
+    def base(self) -> float:
+        return 1.0 / (self.vocabulary + 1)
+
+    def root_probability(self, s, customers, tables):
+        d, strength = self.discounts[0], self.strengths[0]
+        total, opened = self.root[s]
+        return (np.maximum(customers - d * tables, 0) + (strength + d * opened) * self.base) / (strength + total)
+
+    def node_probability(self, customers, tables, total, opened, parent):
+        d, strength = self.discounts[1], self.strengths[1]
+        return (np.maximum(customers - d * tables, 0) + (strength + d * opened) * parent) / (strength + total)
+
+
+class Bucket:
+    """A bucket's types (triples), dishes (pairs) and the words that it asks of the parts."""
+
+    def __init__(self, state: State, label: int, model: bytes, answers: list):
+        self.state, self.label = state, label
+        dish, trained, new_run, entry, new_v, word, node, part, type_v = unpacked(model)
+        self.trained, self.entry, self.node, self.part = (x.astype(np.int64) for x in (trained, entry, node, part))
+        self.run, self.v = np.cumsum(new_run, dtype=np.int64) - 1, np.cumsum(new_v, dtype=np.int64) - 1
+        self.dish = dish + np.flatnonzero(new_v)[np.cumsum(type_v, dtype=np.int64) - 1]
+        start = np.flatnonzero(_changes(self.part, self.node))
+        total = np.cumsum(word, dtype=np.uint64)
+        self.word = total - np.repeat(total[start] - word[start], np.diff(np.append(start, len(word))))
+        self.n_dishes, self.n_entries = len(self.entry), len(self.word)
+        self.hot = self.node[self.entry] > 0
+        self.asks_hot = self.node > 0
+        pieces: dict[int, list] = {}
+        for a in sorted(answers or [], key=lambda a: (a["sweep"], a["part"])):
+            pieces.setdefault(a["sweep"], []).append(unpacked(a["body"]))
+        self.answers = [[np.concatenate(x) for x in zip(*pieces[s], strict=True)] for s in sorted(pieces)]
+
+    def root(self, s):
+        """The root's probability of each dish's word after sweep s."""
+        return self.state.root_probability(s, self.answers[s][0].astype(float), self.answers[s][1].astype(float))[self.entry]
+
+    def pairs(self, s, c, t, root):
+        """The probability of each dish after its context v."""
+        total, opened = (np.bincount(self.v, x, self.v[-1] + 1)[self.v] for x in (c, t))
+        if self.hot.any():
+            c, t = c.astype(float), t.astype(float)
+            of = np.cumsum(self.asks_hot) - 1
+            mine = of[self.entry[self.hot]]
+            c[self.hot], t[self.hot] = self.answers[s][2][mine], self.answers[s][3][mine]
+            which = self.node[self.entry[self.hot]]
+            total[self.hot], opened[self.hot] = (x[which] for x in self.state.nodes[s])
+        return self.state.node_probability(c, t, total, opened, root), opened
+
+    def first(self):
+        """Customers and tables before any sweep: each type has one table, and each dish."""
+        c = np.bincount(self.dish, self.trained > 0, self.n_dishes).astype(np.int64)
+        return c, (c > 0).astype(np.int64)
+
+    def sweeps(self, upto):
+        """For each sweep: tables of the types, open tables of their restaurants, dishes' customers and tables, and the weights of a new table of each dish."""
+        (_, d2, d3), (_, s2, s3) = self.state.discounts, self.state.strengths
+        two, three = stirling(d2), stirling(d3)
+        opened = np.bincount(self.run, self.trained > 0, self.run[-1] + 1)
+        c, t = self.first()
+        for s in range(1, upto + 1):
+            rng = np.random.default_rng([SEED, s, self.label])
+            root = self.root(s - 1)
+            p, below = self.pairs(s - 1, c, t, root)
+            tables = draw_tables(self.trained, (s3 + d3 * opened[self.run]) * p[self.dish], d3, three, rng)
+            opened = np.bincount(self.run, tables, self.run[-1] + 1)
+            c = np.bincount(self.dish, tables, self.n_dishes).astype(np.int64)
+            weight = (s2 + d2 * below) * root
+            t = draw_tables(np.where(self.hot, 0, c), weight, d2, two, rng)
+            yield tables, opened, c, t, weight
+
+    def predictive(self, upto, burn):
+        """The probability of each type, averaged over the sweeps after `burn`."""
+        d, strength = self.state.discounts[2], self.state.strengths[2]
+        total = np.bincount(self.run, self.trained, self.run[-1] + 1)[self.run]
+        out = np.zeros(len(self.dish))
+        for s, (tables, opened, c, t, _) in enumerate(self.sweeps(upto), 1):
+            if s > burn:
+                p, _ = self.pairs(s, c, t, self.root(s))
+                out += (np.maximum(self.trained - d * tables, 0) + (strength + d * opened[self.run]) * p[self.dish]) / (strength + total)
+        return out / (upto - burn)
+
+
+QUESTIONS = "part int, bucket int, body binary"
+ANSWERS = "bucket int, sweep int, part int, body binary"
+
+
+def _asked(state: State, s: int):
+    """What a bucket sends to each part: words, contexts and tables; before any sweep, counts."""
 
+    def run(batches):
+        for label, model, answers in _rows_with_answers(batches):
+            b = Bucket(state, label, model, answers)
+            if s:
+                for _, _, c, t, weight in b.sweeps(s):  # noqa: B007
+                    pass
+                sent = np.bincount(b.entry, np.where(b.hot, c, t), b.n_entries).astype(np.int64)
+                more = np.zeros(b.n_entries)
+                more[b.entry] = weight
+                more = more[b.asks_hot]
+            else:
+                c, t = b.first()
+                sent = np.bincount(b.entry, np.where(b.hot, c, t), b.n_entries).astype(np.int64)
+                count = np.bincount(b.dish, b.trained, b.n_dishes)
+                more = np.bincount(b.entry, count, b.n_entries).astype(np.int64)
+                own = c[~b.hot]
+                stats = np.array([(b.trained == 1).sum(), (b.trained == 2).sum(), (own == 1).sum(), (own == 2).sum()], np.int64)
+                yield _batch(QUESTIONS, [state.labels[0]], [-1 - label], [packed(stats)])
+            cuts = np.append(np.flatnonzero(_changes(b.part)), len(b.part))
+            keys, bodies = [], []
+            hot_before = np.concatenate([[0], np.cumsum(b.asks_hot)])
+            for x, y in zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True):
+                keys.append(state.labels[b.part[x]])
+                bodies.append(packed(_steps(b.word[x:y], _changes(b.node[x:y])), b.node[x:y], sent[x:y], more[hot_before[x] : hot_before[y]] if s else more[x:y]))
+            yield _batch(QUESTIONS, keys, [label] * len(keys), bodies)
 
-def _sums(kind, keys, values):
-    keep = values != 0
-    return pa.RecordBatch.from_arrays([pa.array([kind] * int(keep.sum())), pa.array(keys[keep].astype(np.int64)), pa.array(values[keep].astype(np.int64))], ["kind", "key", "value"])
+    return run
 
 
-def _first_totals(contexts, hot):
-    """Sums before any sweep: customers and types of each restaurant, counts of hot words, and totals."""
-    hot = np.sort(hot)
+def _rows_with_answers(batches):
+    for batch in batches:
+        for i in range(batch.num_rows):
+            yield batch.column("bucket")[i].as_py(), batch.column("model")[i].as_buffer(), batch.column("answers")[i].as_py()
 
-    def run(batches):
-        customers, types = np.zeros(contexts, np.int64), np.zeros(contexts, np.int64)
-        of_hot, totals = np.zeros(len(hot), np.int64), np.zeros(4, np.int64)
-        for row in _rows(batches):
-            w, c, n = _types(row)
-            customers += np.bincount(c, n, contexts).astype(np.int64)
-            types += np.bincount(c[n > 0], minlength=contexts)
-            start = np.flatnonzero(np.concatenate([[True], w[1:] != w[:-1]]))
-            per_word = np.add.reduceat(n, start)
-            cold = ~np.isin(w[start], hot)
-            totals += [int(n.sum()), int((per_word[cold] > 0).sum()), int((n == 1).sum()), int((n == 2).sum())]
-            np.add.at(of_hot, np.searchsorted(hot, w[start][~cold]), per_word[~cold])
-        yield _sums("customers", np.arange(contexts), customers)
-        yield _sums("types", np.arange(contexts), types)
-        yield _sums("hot", np.arange(len(hot)), of_hot)
-        yield _sums("totals", np.arange(4), totals)
 
-    return run
+def _answered(state: State, s: int):
+    """A part sums what the buckets sent of each word, seats the frequent contexts' dishes and the root, and answers.
 
+    A row with sweep -1 holds the part's share of the totals.
+    """
+    d1, d2, _ = state.discounts
+    n_nodes = len(state.hot) + 1
+
+    def merged(part, rows):
+        stats = sum((unpacked(body)[0].astype(np.int64) for b, body in rows if b < 0), np.zeros(4, np.int64))
+        rows = sorted((b, bytes(body)) for b, body in rows if b >= 0)
+        sent = [unpacked(body) for _, body in rows]
+        for x in sent:  # words come as differences within a context
+            start = np.flatnonzero(_changes(x[1]))
+            total = np.cumsum(x[0], dtype=np.uint64)
+            x[0] = total - np.repeat(total[start] - x[0][start], np.diff(np.append(start, len(total))))
+        sizes = np.array([len(x[0]) for x in sent], np.int64)
+        word, node, n = (np.concatenate([x[i] for x in sent]).astype(t) if sent else np.zeros(0, t) for i, t in ((0, np.uint64), (1, np.int64), (2, np.int64)))
+        order = np.lexsort((node, word))
+        word, node, n = word[order], node[order], n[order]
+        at = np.flatnonzero(_changes(word, node)) if len(word) else np.zeros(0, np.int64)
+        of_pair = np.empty(len(order), np.int64)
+        of_pair[order] = np.cumsum(_changes(word, node)) - 1 if len(word) else 0
+        pair_n, pair_node, pair_word = (np.add.reduceat(n, at) if len(at) else n), node[at], word[at]
+        hot = np.flatnonzero(pair_node > 0)
+        tables = pair_n.copy()  # of ordinary contexts the buckets send tables
+        rng = np.random.default_rng([SEED, s, 1 << 20, part])
+        if s and len(hot):
+            weight = np.zeros(len(pair_n))
+            asks = np.concatenate([x[1] for x in sent]) > 0
+            weight[of_pair[asks]] = np.concatenate([x[3] for x in sent])
+            tables[hot] = draw_tables(pair_n[hot], weight[hot], d2, stirling(d2), rng)
+        elif len(hot):
+            tables[hot] = pair_n[hot] > 0
+        start = np.flatnonzero(_changes(pair_word)) if len(at) else at
+        of_word = np.cumsum(_changes(pair_word)) - 1 if len(at) else at
+        customers = np.add.reduceat(tables, start) if len(start) else tables
+        count = np.zeros(len(start), np.int64)
+        if s:
+            seats = draw_tables(customers, np.full(len(customers), (state.strengths[0] + d1 * state.root[s - 1][1]) * state.base), d1, stirling(d1), rng)
+        else:
+            seats = (customers > 0).astype(np.int64)
+            np.add.at(count, of_word[of_pair], np.concatenate([x[3] for x in sent]).astype(np.int64) if sent else np.zeros(0, np.int64))
+        of_node = [np.bincount(pair_node[hot], x[hot], n_nodes) for x in (pair_n, tables)]
+        totals = np.concatenate([[customers.sum(), seats.sum(), count.sum(), (count > 0).sum(), (customers == 1).sum(), (customers == 2).sum()], stats, *of_node])
+        buckets, bodies = [-1], [packed(totals.astype(np.int64))]
+        ends = np.cumsum(sizes)
+        for (b, _), lo, hi in zip(rows, (ends - sizes).tolist(), ends.tolist(), strict=True):
+            pair = of_pair[lo:hi]
+            mine = pair[pair_node[pair] > 0]
+            buckets.append(b)
+            bodies.append(packed(customers[of_word[pair]], seats[of_word[pair]], pair_n[mine], tables[mine], *([] if s else [count[of_word[pair]]])))
+        order_of = {label: i for i, label in enumerate(state.labels)}
+        return _batch(ANSWERS, buckets, [s] * len(buckets), [order_of[part]] * len(buckets), bodies)
 
-def _sweep_totals(state: State, sweep: int):
     def run(batches):
-        tables = np.zeros(state.contexts, np.int64)
-        of_hot, root = np.zeros(len(state.hot), np.int64), np.zeros(2, np.int64)
-        for row in _rows(batches):
-            w, c, n = _types(row)
-            for t, _, (customers, seats, is_hot, hot) in _seat(state, w, c, n, row["bucket"], sweep):  # noqa: B007
-                pass
-            tables += np.bincount(c, t, state.contexts).astype(np.int64)
-            root += [int(customers.sum()), int(seats[~is_hot].sum())]
-            np.add.at(of_hot, hot[is_hot], customers[is_hot])
-        yield _sums("tables", np.arange(state.contexts), tables)
-        yield _sums("hot", np.arange(len(state.hot)), of_hot)
-        yield _sums("root", np.arange(2), root)
+        for part, rows in _grouped(_rows(batches, "part", "bucket", "body")):
+            yield merged(part, rows)
 
     return run
 
 
+SUMS = "flush long, body binary"
 SCORES = "doc_id long, n_tokens long, n_known long, base_score double, score double"
 
 
-def _score(state: State, sweeps: int, burn: int):
-    d1, d2 = state.discounts
-    _, s2 = state.strengths
+def _scored(state: State, sweeps: int, burn: int):
+    """The sums of each document's tokens in a bucket, packed by the block of documents that they came in."""
 
     def run(batches):
-        held, size = [], 0
-
-        def reduced(parts):
-            docs = np.concatenate([p[0] for p in parts])
-            own, local = np.unique(docs, return_inverse=True)
-            return (own, *(np.bincount(local, np.concatenate([p[i] for p in parts]), len(own)) for i in range(1, 5)))
-
-        for row in _rows(batches):
-            w, c, n = _types(row)
-            predictive = np.zeros(len(w))
-            for s, (t, p_root, _) in enumerate(_seat(state, w, c, n, row["bucket"], sweeps), 1):
-                if s > burn:
-                    predictive += (np.maximum(n - d2 * t, 0) + (s2 + d2 * state.tables[s][c]) * p_root) / (s2 + state.customers[c])
-            score = np.log10(predictive / (sweeps - burn))
-            start = np.flatnonzero(np.concatenate([[True], w[1:] != w[:-1]]))
-            count = np.add.reduceat(n, start).astype(float)
-            if len(state.hot):
-                at = np.searchsorted(state.hot, w[start])
-                is_hot = state.hot[np.minimum(at, len(state.hot) - 1)] == w[start]
-                count[is_hot] = state.hot_count[at[is_hot]]
-            count = np.repeat(count, np.diff(np.append(start, len(w))))
-            base = np.log10((count + 0.5) / (state.n + 0.5 * (state.vocabulary + 1)))
-            kind = np.cumsum(np.frombuffer(row["type"], np.uint8), dtype=np.int64) - 1
-            local, times = np.frombuffer(row["doc"], np.uint32), np.frombuffer(row["times"], np.uint32).astype(float)
-            docs = np.frombuffer(row["docs"], np.int64)
-            m = len(docs)
-            held.append((docs, np.bincount(local, times, m), np.bincount(local, times * (count[kind] > 0), m), np.bincount(local, times * base[kind], m), np.bincount(local, times * score[kind], m)))
-            size += m
-            if size > 1 << 20:
-                held = [reduced(held)]
-                size = 0
-        if held:
-            docs, *sums = reduced(held)
-            for a in range(0, len(docs), 1 << 16):
-                b = a + (1 << 16)
-                yield pa.RecordBatch.from_arrays([pa.array(docs[a:b]), *(pa.array(np.rint(x[a:b]).astype(np.int64)) for x in sums[:2]), *(pa.array(x[a:b]) for x in sums[2:])], ["doc_id", "n_tokens", "n_known", "base_score", "score"])
+        for batch in batches:
+            for i, (label, model, answers) in enumerate(_rows_with_answers([batch])):
+                b = Bucket(state, label, model, answers)
+                score = np.log10(b.predictive(sweeps, burn))
+                count = b.answers[0][4].astype(np.int64)[b.entry]
+                base = np.log10((count + 0.5) / (state.n + 0.5 * (state.vocabulary + 1)))
+                new, doc, times, flushes, per_flush, ids = unpacked(batch.column("tokens")[i].as_buffer())
+                kind, doc, times = np.cumsum(new, dtype=np.int64) - 1, doc.astype(np.int64), times + 1.0
+                ids, per_flush = np.cumsum(ids, dtype=np.int64), per_flush.astype(np.int64)
+                dish = b.dish[kind]
+                sums = [np.bincount(doc, times * x, len(ids)) for x in (1.0, count[dish] > 0, base[dish], score[kind])]
+                ends = np.cumsum(per_flush)
+                bodies = [packed(_steps(ids[lo:hi]), sums[0][lo:hi].astype(np.int64), sums[1][lo:hi].astype(np.int64), sums[2][lo:hi], sums[3][lo:hi]) for lo, hi in zip((ends - per_flush).tolist(), ends.tolist(), strict=True)]
+                yield _batch(SUMS, flushes.astype(np.int64), bodies)
 
     return run
 
 
-def _gathered(totals: DataFrame) -> dict[str, dict[int, int]]:
-    """Sums by (kind, key); their number is bounded by the contexts and the hot words."""
-    out: dict[str, dict[int, int]] = {}
-    for r in totals.groupBy("kind", "key").agg(F.sum("value").alias("value")).toLocalIterator():
-        out.setdefault(r.kind, {})[r.key] = r.value
-    return out
+def _summed(batches):
+    for _, rows in _grouped(_rows(batches, "flush", "body")):
+        parts = [unpacked(body) for (body,) in rows]
+        ids, local = np.unique(np.concatenate([np.cumsum(p[0], dtype=np.int64) for p in parts]), return_inverse=True)
+        sums = [np.bincount(local, np.concatenate([p[i] for p in parts]), len(ids)) for i in range(1, 5)]
+        yield _batch(SCORES, ids, *(np.rint(x).astype(np.int64) for x in sums[:2]), *sums[2:])
 
 
-def _dense(found: dict[int, int] | None, n: int) -> np.ndarray:
-    out = np.zeros(n)
-    if found:
-        out[list(found)] = list(found.values())
-    return out
+def _labels(spark, n: int) -> list[int]:
+    """n whole numbers that Spark's hash deals out to n partitions, one to each."""
+    if n == 1:
+        return [0]
+    of = F.pmod(F.hash(F.col("id").cast("int")), F.lit(n))
+    found = {r.p: r.id for r in spark.range(0, 40 * n).groupBy(of.alias("p")).agg(F.min("id").alias("id")).collect()}
+    spare = iter(range(40 * n, 41 * n))
+    return [found.get(p) if p in found else next(spare) for p in range(n)]
 
 
-def score(docs: DataFrame, in_training, contexts: int = 1 << 16, sweeps: int = 3, burn: int = 1, strengths=(1.0, 5.0), bucket_tokens: int = 1 << 18, task_tokens: int = 1 << 21) -> DataFrame:
+def score(docs: DataFrame, in_training, sweeps: int = 3, burn: int = 1, strengths=(1.0, 4.0, 2.0), task_tokens: int = 1 << 21, rare: int = 20) -> DataFrame:
     """Scores of all documents by a model of those whose ids `in_training` (array to array) takes.
 
     Returns doc_id, n_tokens, n_known, train_tokens, base_score and score (base-10
     logarithms). Tokens are words lower-cased in A-Z and one end. Null and empty texts
     are an end alone. Ids must be unique; rows with a null id have no name to be scored
-    under and are left out. Without training rows the base is uniform.
+    under and are left out. Without training rows both scores are uniform.
+
+    `strengths` are those of the root, the words and the pairs; discounts follow from the
+    numbers of dishes with one and two customers. Of `sweeps` sweeps the first `burn` are
+    not averaged. A bucket takes about `task_tokens` tokens; a context with more than half
+    of that is dealt out over buckets, if it is met `rare` times in a flush of tokens.
     """
+    spark = docs.sparkSession
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").filter("doc_id is not null")
-    measured = docs.mapInArrow(_measure(SHARE), "word long, n long").groupBy("word").agg(F.sum("n").alias("n"))
+    measured = cut(docs.mapInArrow(_measure(rare), "word long, n long").groupBy("word").agg(F.sum("n").alias("n")))
     total = measured.filter("word is null").first()
     total = total.n if total else 0
-    hot = np.array([r.word for r in measured.filter(f"word is not null and n * {2 * SHARE} > {total}").collect()], np.int64).view(np.uint64)
-    hot = np.sort(hot)
-    buckets = 1
-    while buckets * bucket_tokens < total:
-        buckets *= 2
-    tasks = max(1, min(buckets, max(8, total // task_tokens + 1)))
-    packed = docs.mapInArrow(_blocks(buckets, contexts, hot, in_training), BLOCKS).repartition(tasks, "bucket").sortWithinPartitions("bucket")
-    stored = cut(packed.mapInArrow(_store(), STORED))
-    types = stored.select("bucket", "word", "run", "context", "count")
-    sums = "kind string, key long, value long"
-    first = _gathered(types.mapInArrow(_first_totals(contexts, hot), sums))
-    n, cold, ones, twos = _dense(first.get("totals"), 4)
-    hot_count = _dense(first.get("hot"), len(hot))
-    discount = float(np.clip(ones / max(ones + 2 * twos, 1), 0.3, 0.95))
-    state = State(contexts, _dense(first.get("customers"), contexts), _dense(first.get("types"), contexts), (0.5, discount), strengths, hot, float(cold + (hot_count > 0).sum()), float(n))
-    state.hot_count = hot_count
-    for s in range(1, sweeps + 1):
-        got = _gathered(types.mapInArrow(_sweep_totals(state, s), sums))
-        root = _dense(got.get("root"), 2)
-        state.tables.append(_dense(got.get("tables"), contexts))
-        state.hot_root.append(_dense(got.get("hot"), len(hot)))
-        state.root.append((root[0], root[1] + len(hot)))
-    # a task's documents are summed before the exchange, so a few files share one
-    parts = stored.coalesce(max(1, tasks // 4)).mapInArrow(_score(state, sweeps, burn), SCORES)
-    out = parts.groupBy("doc_id").agg(*(F.sum(c).alias(c) for c in ("n_tokens", "n_known", "base_score", "score")))
-    return out.select("doc_id", "n_tokens", "n_known", F.lit(int(n)).cast("long").alias("train_tokens"), "base_score", "score")
+    hot = np.array([r.word for r in measured.filter(f"word is not null and n * 2 > {task_tokens}").collect()], np.int64).view(np.uint64)
+    dispose(measured)
+    hot = np.sort(np.where(hot == END, BEGIN, hot))  # as many texts begin as end
+    n = max(1, -(-total // task_tokens))
+    state = State(_labels(spark, n), hot, strengths)
+    blocks = docs.mapInArrow(_blocks(state.labels, hot, in_training), BLOCKS).repartition(n, "bucket").sortWithinPartitions("bucket")
+    name, path = f"restaurants_{uuid.uuid4().hex}", f"{shared_dir(spark)}/{uuid.uuid4().hex}"
+    blocks.mapInArrow(_store(n, hot), STORED).write.bucketBy(n, "bucket").option("path", path).option("compression", "uncompressed").format("parquet").saveAsTable(name)
+    drop_table(spark, name, path)
+    del blocks
+    collect_garbage(spark)
+    stored, answers = spark.table(name), []
+
+    def with_answers(columns):
+        told = None
+        for a in answers:
+            a = a.filter("bucket >= 0")
+            told = a if told is None else told.union(a)
+        if told is None:
+            return stored.select(*columns, F.lit(None).cast("array<struct<sweep:int,part:int,body:binary>>").alias("answers"))
+        told = told.repartition(n, "bucket").groupBy("bucket").agg(F.collect_list(F.struct("sweep", "part", "body")).alias("answers"))
+        return stored.select(*columns).join(told.hint("shuffle_hash"), "bucket").select(*columns, "answers")
+
+    for s in range(sweeps + 1):
+        asked = with_answers(["bucket", "model"]).mapInArrow(_asked(state, s), QUESTIONS)
+        told = cut(asked.repartition(n, "part").sortWithinPartitions("part").mapInArrow(_answered(state, s), ANSWERS))
+        del asked
+        collect_garbage(spark)
+        totals = sum((unpacked(bytes(r.body))[0].astype(np.int64) for r in told.filter("bucket < 0").select("body").toLocalIterator()), np.zeros(10 + 2 * (len(hot) + 1), np.int64))
+        answers.append(told)
+        customers, tables, count, kinds, ones, twos, *rest = totals.tolist()
+        if s == 0:
+            state.n, state.vocabulary = count, kinds
+            share = lambda a, b: float(np.clip(a / max(a + 2 * b, 1), 0.1, 0.95))
+            state.discounts = (share(ones, twos), share(rest[2], rest[3]), share(rest[0], rest[1]))
+        state.root.append((customers, tables))
+        nodes = totals[10:].astype(float)
+        state.nodes.append((nodes[: len(hot) + 1], nodes[len(hot) + 1 :]))
+    parts = with_answers(["bucket", "model", "tokens"]).mapInArrow(_scored(state, sweeps, burn), SUMS)
+    out = cut(parts.repartition(n, "flush").sortWithinPartitions("flush").mapInArrow(_summed, SCORES))
+    dispose(*answers)
+    drop_table(spark, name, path, now=True)
+    return out.select("doc_id", "n_tokens", "n_known", F.lit(int(state.n)).cast("long").alias("train_tokens"), "base_score", "score")

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import gc
 import tempfile
 import uuid
 
@@ -66,6 +67,22 @@ def _delete(path: str) -> None:
         pass
 
 
+def drop_table(spark: SparkSession, name: str, path: str, now: bool = False) -> None:
+    """Marks a named table for deletion with its files when the program ends, or deletes it at once."""
+    if not _STAGED:
+        atexit.register(lambda: [_delete(p) for p in list(_STAGED)])
+    _STAGED[path] = spark
+    if now:
+        spark.sql(f"DROP TABLE IF EXISTS {name}")
+        _delete(path)
+
+
+def collect_garbage(spark: SparkSession) -> None:
+    """Lets Spark delete the shuffle files of plans that nobody holds any more, before the next exchange needs their room."""
+    gc.collect()
+    spark._jvm.System.gc()
+
+
 def few(df: DataFrame, rows: int, each: int = 200_000) -> DataFrame:
     """df in no more tasks than so many rows need; an exchange above a small result then costs little."""
     return df.coalesce(max(1, rows // each + 1))

@@ -85,7 +85,8 @@ def test_pseudonyms_of_mail_addresses(spark):
     assert all(r.pii.get("email", 0) == r.n for r in got)
 
 
-def test_base_score_and_counts(spark, sf_dir):
+@pytest.mark.parametrize("task_tokens", [1 << 21, 1 << 13])
+def test_base_score_and_counts(spark, sf_dir, task_tokens):
     docs = [(r.doc_id, r.text) for r in spark.read.parquet(f"{sf_dir}/documents.parquet").collect()] + [(10**6, None), (10**6 + 1, "")]
     learn = lambda d: not brute.held_out(d, 1)
     tokens = {d: [*brute.BLANK.findall(brute.fold(t)), "</s>"] for d, t in docs}
@@ -96,7 +97,7 @@ def test_base_score_and_counts(spark, sf_dir):
                 count[x] = count.get(x, 0) + 1
     n, v = sum(count.values()), len(count)
     df = spark.createDataFrame(docs, "doc_id long, text string").repartition(3)
-    got = pitman_yor.score(df, lambda ids: np.array([learn(int(i)) for i in ids], bool), contexts=1 << 10, sweeps=2).collect()
+    got = pitman_yor.score(df, lambda ids: np.array([learn(int(i)) for i in ids], bool), sweeps=2, task_tokens=task_tokens).collect()
     assert {r.doc_id for r in got} == set(tokens)
     for r in got:
         w = tokens[r.doc_id]
@@ -107,6 +108,96 @@ def test_base_score_and_counts(spark, sf_dir):
     assert sum(r.score for r in out) > sum(r.base_score for r in out)
 
 
+SMALL = [(1, "a b a b c"), (2, "a b c"), (3, None), (4, ""), (5, "a b a b c"), (6, "d"), (6, "d"), (7, "x " * 3000)]
+
+
+def plain_model(docs, learn, d, strengths, tables):
+    """Predictive log10 probability of each text, by dictionaries, for the seating `tables`: of triples, pairs and words."""
+    triples, count = {}, {}
+    for i, t in docs:
+        w = [*brute.BLANK.findall(brute.fold(t)), "</s>"]
+        if learn(i):
+            for k, x in enumerate(w):
+                key = (w[k - 2] if k > 1 else "<s>" if k else f"<{len(w)}>", w[k - 1] if k else "<s>", x)
+                triples[key] = triples.get(key, 0) + 1
+                count[x] = count.get(x, 0) + 1
+    t3 = {k: tables(c) for k, c in triples.items()}
+    pairs = {}
+    for (_, v, x), t in t3.items():
+        pairs[v, x] = pairs.get((v, x), 0) + t
+    t2 = {k: tables(c) for k, c in pairs.items()}
+    words = {}
+    for (_, x), t in t2.items():
+        words[x] = words.get(x, 0) + t
+    t1 = {k: tables(c) for k, c in words.items()}
+    total = lambda m, ctx: sum(c for k, c in m.items() if k[:-1] == ctx)
+
+    def p(ctx, x):
+        if not ctx:
+            return (max(words.get(x, 0) - d[0] * t1.get(x, 0), 0) + (strengths[0] + d[0] * sum(t1.values())) / (len(count) + 1)) / (strengths[0] + sum(words.values()))
+        m, t = (triples, t3) if len(ctx) == 2 else (pairs, t2)
+        k = (*ctx, x)
+        return (max(m.get(k, 0) - d[len(ctx)] * t.get(k, 0), 0) + (strengths[len(ctx)] + d[len(ctx)] * total(t, ctx)) * p(ctx[1:], x)) / (strengths[len(ctx)] + total(m, ctx))
+
+    out = {}
+    for i, t in docs:
+        w = [*brute.BLANK.findall(brute.fold(t)), "</s>"]
+        out[i] = sum(np.log10(p((w[k - 2] if k > 1 else "<s>" if k else f"<{len(w)}>", w[k - 1] if k else "<s>"), x)) for k, x in enumerate(w))
+    return out
+
+
+@pytest.mark.parametrize("task_tokens", [1 << 21, 64])
+def test_model_score_by_a_plain_version(spark, monkeypatch, task_tokens):
+    # with one table for each dish the seating is known; 64 tokens a task make most contexts frequent ones
+    from bitextforge.llm import kernel as K
+
+    docs = [r for r in dict(SMALL[:6]).items()] + [(8, "a b " * 30), (9, "c " * 40 + "b a")]
+    learn = lambda i: i not in (2, 4)
+    monkeypatch.setattr(pitman_yor, "draw_tables", lambda c, *_: (c > 0).astype(np.int64))
+    monkeypatch.setattr(pitman_yor.np, "random", np.random)
+    df = spark.createDataFrame(docs, "doc_id long, text string").repartition(2)
+    seen = {}
+    keep = pitman_yor.State
+
+    class Seen(keep):
+        def __init__(self, *a):
+            super().__init__(*a)
+            seen["state"] = self
+
+    monkeypatch.setattr(pitman_yor, "State", Seen)
+    Seen.__reduce_ex__ = lambda self, _: (_restore, (keep, self.__dict__))
+    got = {r.doc_id: r.score for r in pitman_yor.score(df, lambda ids: np.array([learn(int(i)) for i in ids], bool), sweeps=1, burn=0, task_tokens=task_tokens, rare=1).collect()}
+    state = seen["state"]
+    want = plain_model(docs, learn, state.discounts, state.strengths, lambda c: 1)
+    assert got == {i: pytest.approx(x, rel=1e-9) for i, x in want.items()}
+    assert (len(state.hot) > 0) == (task_tokens == 64) and K.U(1) == 1
+
+
+def _restore(kind, values):
+    out = kind.__new__(kind)
+    out.__dict__.update(values)
+    return out
+
+
+def test_model_of_awkward_and_empty_tables(spark):
+    every = lambda ids: np.ones(len(ids), bool)
+    df = spark.createDataFrame([*SMALL, (None, "no id")], "doc_id long, text string").withColumn("bucket", F.lit("x")).withColumn("flush", F.lit(1))
+    got = pitman_yor.score(df, every).collect()
+    assert {r.doc_id for r in got} == {d for d, _ in SMALL} and all(r.score < 0 for r in got)
+    assert {r.doc_id: r.n_tokens for r in got}[7] == 3001
+    assert pitman_yor.score(df, lambda ids: ~every(ids)).agg(F.max("train_tokens")).first()[0] == 0
+    assert pitman_yor.score(spark.createDataFrame([], "doc_id long, text string"), every).count() == 0
+
+
+def test_further_customers_sit_as_one_by_one():
+    rng, d, w, n = np.random.default_rng(2), 0.7, 1.3, 4000
+    got = pitman_yor.draw_tables(np.full(n, 200), np.full(n, w), d, pitman_yor.stirling(d), rng)
+    slow = pitman_yor.draw_tables(np.full(n, 24), np.full(n, w), d, pitman_yor.stirling(d), rng).astype(float)
+    for k in range(24, 200):
+        slow += rng.random(n) < w / (w + k - d * slow)
+    assert got.mean() == pytest.approx(slow.mean(), rel=0.02) and got.std() == pytest.approx(slow.std(), rel=0.08)
+
+
 def test_seating_follows_the_conditional():
     d, rng, n = 0.6, np.random.default_rng(1), 40000
     table = pitman_yor.stirling(d)
