@@ -589,7 +589,7 @@ def _labels(spark, n: int) -> list[int]:
     return [found.get(p) if p in found else next(spare) for p in range(n)]
 
 
-def score(docs: DataFrame, in_training, sweeps: int = 3, burn: int = 1, strengths=(1.0, 4.0, 2.0), task_tokens: int = 1 << 21, rare: int = 20) -> DataFrame:
+def score(docs: DataFrame, in_training, sweeps: int = 3, burn: int = 1, strengths=(1.0, 4.0, 2.0), task_tokens: int = 3 << 20, rare: int = 20) -> DataFrame:
     """Scores of all documents by a model of those whose ids `in_training` (array to array) takes.
 
     Returns doc_id, n_tokens, n_known, train_tokens, base_score and score (base-10
