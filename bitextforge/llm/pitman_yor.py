@@ -13,15 +13,15 @@ gathered grows with the corpus.
    The blocks of a bucket are merged and stored as one row of a bucketed table.
 3. A Gibbs sweep draws anew how the customers of every (restaurant, dish) sit, given the
    others' tables. Tables are the parent's customers: the buckets seat triples and pairs,
-   and send the tables of each word to the part which keeps the word, which seats the root
-   and sends back the seating of each word to the buckets that asked. Buckets store no
-   seats: draws are seeded, and a later sweep draws the earlier ones again.
+   and send the tables of each word to the part which keeps the word; that seats the root
+   and sends back the seating of each word to the buckets that asked.
 4. A document's probability is the product of its tokens' predictive probabilities, each
    averaged over the sweeps kept. The sums of a bucket go back in packed rows, one for
    each block of documents, and are added there.
 
-Tasks hold one bucket of about `task_tokens` tokens; the driver holds a few numbers for each
-frequent word, and there are at most two of these for each bucket.
+Tasks hold one bucket of about `task_tokens` tokens; all hold the COMMON commonest words,
+whose codes keep the blocks small, and a few numbers for each frequent context, of which
+there are at most two for each bucket.
 """
 
 from __future__ import annotations
@@ -39,6 +39,8 @@ from . import kernel as K
 from .session import collect_garbage, cut, dispose, drop_table, shared_dir
 
 FLUSH = 3 << 19
+#: Words with a code that all tasks know; the rest are spelled as hashes.
+COMMON = 49_152
 EXACT = 24
 #: Words travel as hashes of 64 - SHORTER bits: of n words, about n * n / 2**49 pairs share one.
 SHORTER = np.uint64(16)
@@ -149,6 +151,8 @@ def _measure(rare):
         total = 0
         for _, w, _ in _flushes(batches):
             total += len(w)
+            slot = (w & np.uint64(0xFFFFF)).astype(np.int64)
+            w = w[(np.bincount(slot, minlength=1 << 20) >= rare)[slot]]  # only these can be met so often
             h, n = np.unique(w, return_counts=True)
             often = n >= rare
             yield _batch("word long, n long", K.signed(h[often]), n[often])
@@ -165,46 +169,62 @@ def _place(x: np.ndarray, n: int) -> np.ndarray:
 BLOCKS = "bucket int, flush long, body binary"
 
 
-def _blocks(labels, hot, in_training):
-    n_buckets, sorted_hot = len(labels), np.sort(hot)
+def _changes(*keys: np.ndarray) -> np.ndarray:
+    new = np.ones(len(keys[0]), bool)
+    new[1:] = False
+    for k in keys:
+        new[1:] |= k[1:] != k[:-1]
+    return new
+
+
+def _sorted_by(*keys: np.ndarray, bits: int) -> np.ndarray:
+    """A stable order by keys of so many bits each, the first one counting most."""
+    if len(keys) * bits > 62:
+        return np.lexsort(keys[::-1])
+    key = keys[0].astype(np.int64)
+    for k in keys[1:]:
+        key = key << bits | k
+    return np.argsort(key, kind="stable")
+
+
+def _blocks(labels, hot, common, in_training):
+    """Tokens by bucket. Common words have a code that all tasks know; a block spells its other words."""
+    n_buckets, n_common = len(labels), len(common)
 
     def dealt(flush, ids, w, sizes):
         first = np.cumsum(sizes) - sizes
         starts = K.stream(STARTS, 51)[K.mix(sizes.astype(np.uint64)) % np.uint64(STARTS)] >> SHORTER
         words, inverse = np.unique(np.concatenate([w, [BEGIN], starts]), return_inverse=True)
+        known = np.minimum(np.searchsorted(common, words), n_common - 1)
+        is_common = common[known] == words
+        code = np.where(is_common, known, n_common + np.cumsum(~is_common) - 1).astype(np.int32)[inverse]
+        words = np.concatenate([common, words[~is_common]])
         n = len(w)
-        iw, begin = inverse[:n], inverse[n]
-        iv = np.empty(n, np.int64)
-        iv[1:] = iw[:-1]
-        iv[first] = begin
-        iu = np.empty(n, np.int64)
-        iu[1:] = iv[:-1]
-        iu[first] = inverse[n + 1 :]
-        second = first[sizes > 1] + 1
-        iu[second] = begin
+        iw, iv, iu = code[:n], np.empty(n, np.int32), np.empty(n, np.int32)
+        iv[1:], iv[first] = iw[:-1], code[n]
+        iu[1:], iu[first] = iv[:-1], code[n + 1 :]
+        doc = np.repeat(np.arange(len(ids), dtype=np.int32), sizes)
+        order = _sorted_by(iv, iu, iw, bits=len(words).bit_length())  # documents stay in order
+        iv, iu, iw, doc = iv[order], iu[order], iw[order], doc[order]
+        del code, inverse, order
+        at = np.flatnonzero(_changes(iv, iu, iw, doc))
+        count = np.diff(np.append(at, n))
+        iv, iu, iw, doc = iv[at], iu[at], iw[at], doc[at]
         bucket = _place(words, n_buckets)[iv]
         if len(hot):
-            at = np.flatnonzero(np.isin(words, sorted_hot)[iv])
+            at = np.flatnonzero(np.isin(words, hot)[iv])
             bucket[at] = _place(words[iv[at]] + words[iu[at]] * np.uint64(0x9E3779B97F4A7C15), n_buckets)
-        doc = np.repeat(np.arange(len(ids)), sizes)
-        bits, low = int(len(words)).bit_length(), int(len(ids)).bit_length()
-        right = iw << low | doc
-        order = np.lexsort((right, iv << bits | iu, bucket)) if n_buckets.bit_length() + 2 * bits > 62 else np.lexsort((right, bucket << 2 * bits | iv << bits | iu))
-        bucket, iv, iu, right = bucket[order], iv[order], iu[order], right[order]
-        new = np.ones(n, bool)
-        new[1:] = (right[1:] != right[:-1]) | (iu[1:] != iu[:-1]) | (iv[1:] != iv[:-1])
-        at = np.flatnonzero(new)
-        count = np.diff(np.append(at, n))
-        bucket, iv, iu, iw, doc = bucket[at], iv[at], iu[at], right[at] >> low, right[at] & (1 << low) - 1
-        cuts = np.append(np.flatnonzero(np.concatenate([[True], bucket[1:] != bucket[:-1]])), len(bucket))
+        order = np.argsort(bucket.astype(np.min_scalar_type(n_buckets)), kind="stable")
+        bucket, iv, iu, iw, doc, count = (x[order] for x in (bucket, iv, iu, iw, doc, count))
+        cuts = np.append(np.flatnonzero(_changes(bucket)), len(bucket))
         learn = in_training(ids).astype(np.uint8)
         keys, bodies = [], []
-        table = np.zeros(len(words), np.int64)
+        table = np.arange(len(words), dtype=np.int32)
         for a, b in zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True):
             used = np.zeros(len(words), bool)
             used[iv[a:b]] = used[iu[a:b]] = used[iw[a:b]] = True
-            own = np.flatnonzero(used)
-            table[own] = np.arange(len(own))
+            own = n_common + np.flatnonzero(used[n_common:])
+            table[own] = n_common + np.arange(len(own))
             docs = np.unique(doc[a:b])
             v, u = table[iv[a:b]], table[iu[a:b]]
             new_v = _changes(v)
@@ -223,55 +243,49 @@ def _blocks(labels, hot, in_training):
 STORED = "bucket int, model binary, tokens binary"
 
 
-def _changes(*keys: np.ndarray) -> np.ndarray:
-    new = np.ones(len(keys[0]), bool)
-    new[1:] = False
-    for k in keys:
-        new[1:] |= k[1:] != k[:-1]
-    return new
-
-
-def _store(n_parts, hot):
+def _store(n_parts, hot, common):
     """Merges the blocks of a bucket into its types, dishes, words and documents' tokens."""
-    sorted_hot = np.sort(hot)
+    n_common = len(common)
 
     def merged(bucket, blocks):
         blocks = sorted(blocks)
         parts = [unpacked(body) for _, body in blocks]
         for p in parts:
             p[0], p[6] = np.cumsum(p[0], dtype=np.uint64), np.cumsum(p[6], dtype=np.int64)
-        words = np.unique(np.concatenate([p[0] for p in parts]))
+        rare = np.unique(np.concatenate([p[0] for p in parts]))
+        words = np.concatenate([common, rare])
         columns = [[], [], [], [], []]
         n_docs = np.cumsum([0, *(len(p[6]) for p in parts)])
+        ids, learn = np.concatenate([p[6] for p in parts]), np.concatenate([p[7] for p in parts])
         for i, p in enumerate(parts):
-            at = np.searchsorted(words, p[0])
+            at = np.concatenate([np.arange(n_common), n_common + np.searchsorted(rare, p[0])]).astype(np.int32)
             v, u = np.cumsum(p[1], dtype=np.int64), _whole(p[2], p[8] > 0)
-            for c, x in zip(columns, (at[v], at[u], at[p[3]], p[4].astype(np.int64) + n_docs[i], p[5].astype(np.int64) + 1), strict=True):
+            for c, x in zip(columns, (at[v], at[u], at[p[3]], (p[4] + n_docs[i]).astype(np.int32), p[5].astype(np.int32) + 1), strict=True):
                 c.append(x)
+            parts[i] = None
         v, u, w, doc, count = (np.concatenate(c) for c in columns)
-        ids, learn = np.concatenate([p[6] for p in parts]), np.concatenate([p[7] for p in parts])
         flushes, per_flush = np.array([f for f, _ in blocks], np.int64), np.diff(n_docs)
         del parts, columns
         bits = len(words).bit_length()
-        order = np.argsort((v << bits | u) << bits | w, kind="stable") if 3 * bits <= 63 else np.lexsort((w, u, v))
+        order = _sorted_by(v, u, w, bits=bits)
         v, u, w, doc, count = (x[order] for x in (v, u, w, doc, count))
+        del order
         new = _changes(v, u, w)
         at = np.flatnonzero(new)
         trained = np.add.reduceat(np.where(learn[doc] > 0, count, 0), at)
         tokens = packed(new.astype(np.uint8), doc, count - 1, flushes, per_flush, _steps(ids))
         v, u, w = v[at], u[at], w[at]
-        dishes, dish = np.unique(v << bits | w, return_inverse=True)
+        del doc, count, new, at
+        dishes, dish = np.unique(v.astype(np.int64) << bits | w, return_inverse=True)
         dish_v, dish_w = dishes >> bits, dishes & (1 << bits) - 1
-        where = np.searchsorted(sorted_hot, words[dish_v])
-        is_hot = np.isin(words[dish_v], sorted_hot)
-        node = np.where(is_hot, where + 1, 0)
-        part = _place(words[dish_w] ^ np.uint64(0x3C6EF372FE94F82B), n_parts)
-        asked, entry = np.unique(np.column_stack([part, node, dish_w]), axis=0, return_inverse=True)
-        entry = entry.reshape(-1)
-        new_v, new_part = _changes(v), _changes(asked[:, 0], asked[:, 1])
-        first = np.searchsorted(dish_v, v)  # dishes count from the first one of their context
-        asked_word = words[asked[:, 2]]
-        model = packed(dish - first, trained, _changes(v, u).astype(np.uint8), entry, _changes(dish_v).astype(np.uint8), _steps(asked_word, new_part), asked[:, 1], asked[:, 0], new_v.astype(np.uint8))
+        node = np.where(np.isin(words, hot), np.searchsorted(hot, words) + 1, 0)[dish_v]
+        part = _place(words ^ np.uint64(0x3C6EF372FE94F82B), n_parts)[dish_w]
+        wide = int(len(hot)).bit_length()
+        asked, entry = np.unique((part << wide | node) << bits | dish_w, return_inverse=True)
+        asked_part, asked_node, asked_word = asked >> bits + wide, asked >> bits & (1 << wide) - 1, words[asked & (1 << bits) - 1]
+        new_v = _changes(v)
+        first = np.flatnonzero(_changes(dish_v))[np.cumsum(new_v) - 1]  # dishes count from the first one of their context
+        model = packed(dish - first, trained, _changes(v, u).astype(np.uint8), entry, _changes(dish_v).astype(np.uint8), _steps(asked_word, _changes(asked_part, asked_node)), asked_node, asked_part, new_v.astype(np.uint8))
         return _batch(STORED, [bucket], [model], [tokens])
 
     def run(batches):
@@ -387,9 +401,13 @@ class Bucket:
         self.hot = self.node[self.entry] > 0
         self.asks_hot = self.node > 0
         pieces: dict[int, list] = {}
+        self.seats: dict[int, list] = {}
         for a in sorted(answers or [], key=lambda a: (a["sweep"], a["part"])):
-            pieces.setdefault(a["sweep"], []).append(unpacked(a["body"]))
-        self.answers = [[np.concatenate(x) for x in zip(*pieces[s], strict=True)] for s in sorted(pieces)]
+            if a["part"] < 0:
+                self.seats[a["sweep"]] = unpacked(a["body"])
+            else:
+                pieces.setdefault(a["sweep"], []).append(unpacked(a["body"]))
+        self.answers = {s: [np.concatenate(x) for x in zip(*p, strict=True)] for s, p in pieces.items()}
 
     def root(self, s):
         """The root's probability of each dish's word after sweep s."""
@@ -407,41 +425,47 @@ class Bucket:
             total[self.hot], opened[self.hot] = (x[which] for x in self.state.nodes[s])
         return self.state.node_probability(c, t, total, opened, root), opened
 
-    def first(self):
-        """Customers and tables before any sweep: each type has one table, and each dish."""
-        c = np.bincount(self.dish, self.trained > 0, self.n_dishes).astype(np.int64)
-        return c, (c > 0).astype(np.int64)
+    def seated(self, s):
+        """Tables of the types, customers and tables of the dishes after sweep s; before any, each type and each dish has one table."""
+        tables = (self.trained > 0).astype(np.int64)
+        if s:
+            tables[self.trained > 1] = self.seats[s][0]
+        c = np.bincount(self.dish, tables, self.n_dishes).astype(np.int64)
+        t = (c > 0).astype(np.int64)
+        if s:
+            t[(c > 1) & ~self.hot] = self.seats[s][1]
+        return tables, c, t
 
-    def sweeps(self, upto):
-        """For each sweep: tables of the types, open tables of their restaurants, dishes' customers and tables, and the weights of a new table of each dish."""
+    def of_runs(self, tables):
+        return np.bincount(self.run, tables, self.run[-1] + 1)
+
+    def sweep(self, s):
+        """Customers and tables of the dishes and the weights of a new table of each, and what is to be kept of the seats."""
         (_, d2, d3), (_, s2, s3) = self.state.discounts, self.state.strengths
-        two, three = stirling(d2), stirling(d3)
-        opened = np.bincount(self.run, self.trained > 0, self.run[-1] + 1)
-        c, t = self.first()
-        for s in range(1, upto + 1):
-            rng = np.random.default_rng([SEED, s, self.label])
-            root = self.root(s - 1)
-            p, below = self.pairs(s - 1, c, t, root)
-            tables = draw_tables(self.trained, (s3 + d3 * opened[self.run]) * p[self.dish], d3, three, rng)
-            opened = np.bincount(self.run, tables, self.run[-1] + 1)
-            c = np.bincount(self.dish, tables, self.n_dishes).astype(np.int64)
-            weight = (s2 + d2 * below) * root
-            t = draw_tables(np.where(self.hot, 0, c), weight, d2, two, rng)
-            yield tables, opened, c, t, weight
-
-    def predictive(self, upto, burn):
+        tables, c, t = self.seated(s - 1)
+        rng = np.random.default_rng([SEED, s, self.label])
+        root = self.root(s - 1)
+        p, below = self.pairs(s - 1, c, t, root)
+        tables = draw_tables(self.trained, (s3 + d3 * self.of_runs(tables)[self.run]) * p[self.dish], d3, stirling(d3), rng)
+        c = np.bincount(self.dish, tables, self.n_dishes).astype(np.int64)
+        weight = (s2 + d2 * below) * root
+        t = draw_tables(np.where(self.hot, 0, c), weight, d2, stirling(d2), rng)
+        return c, t, weight, packed(tables[self.trained > 1], t[(c > 1) & ~self.hot])
+
+    def predictive(self, sweeps, burn):
         """The probability of each type, averaged over the sweeps after `burn`."""
         d, strength = self.state.discounts[2], self.state.strengths[2]
-        total = np.bincount(self.run, self.trained, self.run[-1] + 1)[self.run]
+        total = self.of_runs(self.trained)[self.run]
         out = np.zeros(len(self.dish))
-        for s, (tables, opened, c, t, _) in enumerate(self.sweeps(upto), 1):
-            if s > burn:
-                p, _ = self.pairs(s, c, t, self.root(s))
-                out += (np.maximum(self.trained - d * tables, 0) + (strength + d * opened[self.run]) * p[self.dish]) / (strength + total)
-        return out / (upto - burn)
+        for s in range(burn + 1, sweeps + 1):
+            tables, c, t = self.seated(s)
+            p, _ = self.pairs(s, c, t, self.root(s))
+            out += (np.maximum(self.trained - d * tables, 0) + (strength + d * self.of_runs(tables)[self.run]) * p[self.dish]) / (strength + total)
+        return out / (sweeps - burn)
 
 
-QUESTIONS = "part int, bucket int, body binary"
+#: kind 0: questions, 1: counts for the discounts, 2: seats that the bucket wants back.
+QUESTIONS = "part int, bucket int, kind int, body binary"
 ANSWERS = "bucket int, sweep int, part int, body binary"
 
 
@@ -452,27 +476,27 @@ def _asked(state: State, s: int):
         for label, model, answers in _rows_with_answers(batches):
             b = Bucket(state, label, model, answers)
             if s:
-                for _, _, c, t, weight in b.sweeps(s):  # noqa: B007
-                    pass
+                c, t, weight, seats = b.sweep(s)
+                yield _batch(QUESTIONS, [label], [label], [2], [seats])
                 sent = np.bincount(b.entry, np.where(b.hot, c, t), b.n_entries).astype(np.int64)
                 more = np.zeros(b.n_entries)
                 more[b.entry] = weight
                 more = more[b.asks_hot]
             else:
-                c, t = b.first()
+                _, c, t = b.seated(0)
                 sent = np.bincount(b.entry, np.where(b.hot, c, t), b.n_entries).astype(np.int64)
                 count = np.bincount(b.dish, b.trained, b.n_dishes)
                 more = np.bincount(b.entry, count, b.n_entries).astype(np.int64)
                 own = c[~b.hot]
                 stats = np.array([(b.trained == 1).sum(), (b.trained == 2).sum(), (own == 1).sum(), (own == 2).sum()], np.int64)
-                yield _batch(QUESTIONS, [state.labels[0]], [-1 - label], [packed(stats)])
+                yield _batch(QUESTIONS, [state.labels[0]], [label], [1], [packed(stats)])
             cuts = np.append(np.flatnonzero(_changes(b.part)), len(b.part))
             keys, bodies = [], []
             hot_before = np.concatenate([[0], np.cumsum(b.asks_hot)])
             for x, y in zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True):
                 keys.append(state.labels[b.part[x]])
                 bodies.append(packed(_steps(b.word[x:y], _changes(b.node[x:y])), b.node[x:y], sent[x:y], more[hot_before[x] : hot_before[y]] if s else more[x:y]))
-            yield _batch(QUESTIONS, keys, [label] * len(keys), bodies)
+            yield _batch(QUESTIONS, keys, [label] * len(keys), [0] * len(keys), bodies)
 
     return run
 
@@ -492,8 +516,9 @@ def _answered(state: State, s: int):
     n_nodes = len(state.hot) + 1
 
     def merged(part, rows):
-        stats = sum((unpacked(body)[0].astype(np.int64) for b, body in rows if b < 0), np.zeros(4, np.int64))
-        rows = sorted((b, bytes(body)) for b, body in rows if b >= 0)
+        stats = sum((unpacked(body)[0].astype(np.int64) for _, kind, body in rows if kind == 1), np.zeros(4, np.int64))
+        seats_of = [(b, body.to_pybytes()) for b, kind, body in rows if kind == 2]
+        rows = sorted((b, body.to_pybytes()) for b, kind, body in rows if kind == 0)
         sent = [unpacked(body) for _, body in rows]
         for x in sent:  # words come as differences within a context
             start = np.flatnonzero(_changes(x[1]))
@@ -501,7 +526,7 @@ def _answered(state: State, s: int):
             x[0] = total - np.repeat(total[start] - x[0][start], np.diff(np.append(start, len(total))))
         sizes = np.array([len(x[0]) for x in sent], np.int64)
         word, node, n = (np.concatenate([x[i] for x in sent]).astype(t) if sent else np.zeros(0, t) for i, t in ((0, np.uint64), (1, np.int64), (2, np.int64)))
-        order = np.lexsort((node, word))
+        order = np.lexsort((node, word)) if n_nodes > 1 << 14 else np.argsort(word << np.uint64(15) | node.astype(np.uint64), kind="stable")
         word, node, n = word[order], node[order], n[order]
         at = np.flatnonzero(_changes(word, node)) if len(word) else np.zeros(0, np.int64)
         of_pair = np.empty(len(order), np.int64)
@@ -535,11 +560,12 @@ def _answered(state: State, s: int):
             mine = pair[pair_node[pair] > 0]
             buckets.append(b)
             bodies.append(packed(customers[of_word[pair]], seats[of_word[pair]], pair_n[mine], tables[mine], *([] if s else [count[of_word[pair]]])))
-        order_of = {label: i for i, label in enumerate(state.labels)}
-        return _batch(ANSWERS, buckets, [s] * len(buckets), [order_of[part]] * len(buckets), bodies)
+        parts = [state.labels.index(part)] * len(buckets) + [-1] * len(seats_of)
+        buckets, bodies = buckets + [b for b, _ in seats_of], bodies + [body for _, body in seats_of]
+        return _batch(ANSWERS, buckets, [s] * len(buckets), parts, bodies)
 
     def run(batches):
-        for part, rows in _grouped(_rows(batches, "part", "bucket", "body")):
+        for part, rows in _grouped(_rows(batches, "part", "bucket", "kind", "body")):
             yield merged(part, rows)
 
     return run
@@ -589,7 +615,7 @@ def _labels(spark, n: int) -> list[int]:
     return [found.get(p) if p in found else next(spare) for p in range(n)]
 
 
-def score(docs: DataFrame, in_training, sweeps: int = 3, burn: int = 1, strengths=(1.0, 4.0, 2.0), task_tokens: int = 3 << 20, rare: int = 20) -> DataFrame:
+def score(docs: DataFrame, in_training, sweeps: int = 3, burn: int = 1, strengths=(1.0, 4.0, 2.0), task_tokens: int = 1 << 21, rare: int = 64) -> DataFrame:
     """Scores of all documents by a model of those whose ids `in_training` (array to array) takes.
 
     Returns doc_id, n_tokens, n_known, train_tokens, base_score and score (base-10
@@ -608,22 +634,25 @@ def score(docs: DataFrame, in_training, sweeps: int = 3, burn: int = 1, strength
     total = measured.filter("word is null").first()
     total = total.n if total else 0
     hot = np.array([r.word for r in measured.filter(f"word is not null and n * 2 > {task_tokens}").collect()], np.int64).view(np.uint64)
-    dispose(measured)
     hot = np.sort(np.where(hot == END, BEGIN, hot))  # as many texts begin as end
+    often = measured.filter("word is not null").orderBy(F.desc("n"), "word").limit(COMMON).select("word")
+    common = np.unique(np.concatenate([np.array([r.word for r in often.collect()], np.int64).view(np.uint64), [BEGIN, END]]))
+    dispose(measured)
     n = max(1, -(-total // task_tokens))
     state = State(_labels(spark, n), hot, strengths)
-    blocks = docs.mapInArrow(_blocks(state.labels, hot, in_training), BLOCKS).repartition(n, "bucket").sortWithinPartitions("bucket")
+    blocks = docs.mapInArrow(_blocks(state.labels, hot, common, in_training), BLOCKS).repartition(n, "bucket").sortWithinPartitions("bucket")
     name, path = f"restaurants_{uuid.uuid4().hex}", f"{shared_dir(spark)}/{uuid.uuid4().hex}"
-    blocks.mapInArrow(_store(n, hot), STORED).write.bucketBy(n, "bucket").option("path", path).option("compression", "uncompressed").format("parquet").saveAsTable(name)
+    blocks.mapInArrow(_store(n, hot, common), STORED).write.bucketBy(n, "bucket").option("path", path).option("compression", "uncompressed").format("parquet").saveAsTable(name)
     drop_table(spark, name, path)
     del blocks
     collect_garbage(spark)
     stored, answers = spark.table(name), []
 
-    def with_answers(columns):
+    def with_answers(columns, of):
+        """The buckets with the answers and seats of some sweeps."""
         told = None
-        for a in answers:
-            a = a.filter("bucket >= 0")
+        for i in of:
+            a = answers[i].filter("bucket >= 0")
             told = a if told is None else told.union(a)
         if told is None:
             return stored.select(*columns, F.lit(None).cast("array<struct<sweep:int,part:int,body:binary>>").alias("answers"))
@@ -631,7 +660,7 @@ def score(docs: DataFrame, in_training, sweeps: int = 3, burn: int = 1, strength
         return stored.select(*columns).join(told.hint("shuffle_hash"), "bucket").select(*columns, "answers")
 
     for s in range(sweeps + 1):
-        asked = with_answers(["bucket", "model"]).mapInArrow(_asked(state, s), QUESTIONS)
+        asked = with_answers(["bucket", "model"], range(max(s - 1, 0), s)).mapInArrow(_asked(state, s), QUESTIONS)
         told = cut(asked.repartition(n, "part").sortWithinPartitions("part").mapInArrow(_answered(state, s), ANSWERS))
         del asked
         collect_garbage(spark)
@@ -645,7 +674,7 @@ def score(docs: DataFrame, in_training, sweeps: int = 3, burn: int = 1, strength
         state.root.append((customers, tables))
         nodes = totals[10:].astype(float)
         state.nodes.append((nodes[: len(hot) + 1], nodes[len(hot) + 1 :]))
-    parts = with_answers(["bucket", "model", "tokens"]).mapInArrow(_scored(state, sweeps, burn), SUMS)
+    parts = with_answers(["bucket", "model", "tokens"], [0, *range(burn + 1, sweeps + 1)]).mapInArrow(_scored(state, sweeps, burn), SUMS)
     out = cut(parts.repartition(n, "flush").sortWithinPartitions("flush").mapInArrow(_summed, SCORES))
     dispose(*answers)
     drop_table(spark, name, path, now=True)
