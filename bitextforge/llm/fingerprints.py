@@ -18,8 +18,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import kernel as K
+from .session import labels
 
 BINS, BITS, WIDTH = 256, 8, 5
+#: No more blocks than this, so that what the driver knows of them has a fixed size.
+MOST_BLOCKS = 1 << 14
 
 
 def bin_minima(sets: list[np.ndarray], bins: int = BINS) -> np.ndarray:
@@ -126,19 +129,22 @@ def with_edits(docs: DataFrame, width: int = WIDTH, per_block: int = 4000) -> Da
     """Fingerprints of every text, of its edited text, and their likeness.
 
     The edit needs the next document by id (after the last comes the first). Ids are cut
-    into blocks by quantiles; the first document of a block is also sent to the block
-    before it, so texts move once and no task holds more than a block. Rows with a null
-    id have no place in the order and are left out; null texts count as empty.
+    into blocks by quantiles, of about `per_block` documents or, beyond MOST_BLOCKS blocks,
+    more; the first document of a block is also sent to the block before it, so texts move
+    once. Each block is a task of its own, which streams its rows in order. Rows with a
+    null id have no place in the order and are left out; null texts count as empty. Ids
+    must be unique.
     """
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").filter("doc_id is not null")
     n = docs.count()
-    blocks = max(1, -(-n // per_block))
+    blocks = min(MOST_BLOCKS, max(1, -(-n // per_block)))
     splits = docs.agg(F.percentile_approx("doc_id", [i / blocks for i in range(1, blocks)], 20 * blocks)).first()[0] if blocks > 1 else []
     splits = np.array(sorted(set(splits)), np.int64)
+    label = np.array(labels(docs.sparkSession, len(splits) + 1), np.int32)
 
-    @F.pandas_udf("long")
+    @F.pandas_udf("int")
     def block_of(ids: pd.Series) -> pd.Series:
-        return pd.Series(np.searchsorted(splits, ids.to_numpy(), "right"))
+        return pd.Series(label[np.searchsorted(splits, ids.to_numpy(), "right")])
 
     placed = docs.select(block_of("doc_id").alias("block"), "doc_id", "text")
     heads = sorted((r.first, r.block) for r in docs.select(block_of("doc_id").alias("block"), "doc_id").groupBy("block").agg(F.min("doc_id").alias("first")).collect())
@@ -146,9 +152,9 @@ def with_edits(docs: DataFrame, width: int = WIDTH, per_block: int = 4000) -> Da
         return placed.select("doc_id", "text").mapInArrow(lambda it: iter(()), "doc_id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double")
     before = {first: heads[i - 1][1] for i, (first, _) in enumerate(heads)}
     spark = docs.sparkSession
-    also = F.broadcast(spark.createDataFrame(list(before.items()), "doc_id long, before long"))
+    also = F.broadcast(spark.createDataFrame(list(before.items()), "doc_id long, before int"))
     ahead = placed.join(also, "doc_id").select(F.col("before").alias("block"), "doc_id", F.lit(True).alias("ahead"), "text")
     rows = placed.select("block", "doc_id", F.lit(False).alias("ahead"), "text").union(ahead)
     # a block's closing row comes after all of its own, also when it is the first document of all
-    rows = rows.repartition("block").sortWithinPartitions("block", "ahead", "doc_id")
+    rows = rows.repartition(len(label), "block").sortWithinPartitions("block", "ahead", "doc_id")
     return rows.mapInArrow(_neighbours(width), "doc_id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double")

@@ -36,7 +36,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import kernel as K
-from .session import collect_garbage, cut, dispose, drop_table, shared_dir
+from .session import collect_garbage, cut, dispose, drop_table, labels, shared_dir
 
 FLUSH = 3 << 19
 #: Words with a code that all tasks know; the rest are spelled as hashes.
@@ -605,16 +605,6 @@ def _summed(batches):
         yield _batch(SCORES, ids, *(np.rint(x).astype(np.int64) for x in sums[:2]), *sums[2:])
 
 
-def _labels(spark, n: int) -> list[int]:
-    """n whole numbers that Spark's hash deals out to n partitions, one to each."""
-    if n == 1:
-        return [0]
-    of = F.pmod(F.hash(F.col("id").cast("int")), F.lit(n))
-    found = {r.p: r.id for r in spark.range(0, 40 * n).groupBy(of.alias("p")).agg(F.min("id").alias("id")).collect()}
-    spare = iter(range(40 * n, 41 * n))
-    return [found.get(p) if p in found else next(spare) for p in range(n)]
-
-
 def score(docs: DataFrame, in_training, sweeps: int = 3, burn: int = 1, strengths=(1.0, 4.0, 2.0), task_tokens: int = 1 << 21, rare: int = 64) -> DataFrame:
     """Scores of all documents by a model of those whose ids `in_training` (array to array) takes.
 
@@ -639,7 +629,7 @@ def score(docs: DataFrame, in_training, sweeps: int = 3, burn: int = 1, strength
     common = np.unique(np.concatenate([np.array([r.word for r in often.collect()], np.int64).view(np.uint64), [BEGIN, END]]))
     dispose(measured)
     n = max(1, -(-total // task_tokens))
-    state = State(_labels(spark, n), hot, strengths)
+    state = State(labels(spark, n), hot, strengths)
     blocks = docs.mapInArrow(_blocks(state.labels, hot, common, in_training), BLOCKS).repartition(n, "bucket").sortWithinPartitions("bucket")
     name, path = f"restaurants_{uuid.uuid4().hex}", f"{shared_dir(spark)}/{uuid.uuid4().hex}"
     blocks.mapInArrow(_store(n, hot, common), STORED).write.bucketBy(n, "bucket").option("path", path).option("compression", "uncompressed").format("parquet").saveAsTable(name)

@@ -83,6 +83,16 @@ def collect_garbage(spark: SparkSession) -> None:
     spark._jvm.System.gc()
 
 
+def labels(spark: SparkSession, n: int) -> list[int]:
+    """n whole numbers that Spark's hash deals out to n partitions, one to each."""
+    if n == 1:
+        return [0]
+    of = F.pmod(F.hash(F.col("id").cast("int")), F.lit(n))
+    found = {r.p: r.id for r in spark.range(0, 40 * n).groupBy(of.alias("p")).agg(F.min("id").alias("id")).collect()}
+    spare = iter(range(40 * n, 41 * n))
+    return [found.get(p) if p in found else next(spare) for p in range(n)]
+
+
 def few(df: DataFrame, rows: int, each: int = 200_000) -> DataFrame:
     """df in no more tasks than so many rows need; an exchange above a small result then costs little."""
     return df.coalesce(max(1, rows // each + 1))

@@ -13,8 +13,9 @@ Plan, with little data moved however large the corpus is:
    the smallest document id of each hash; a join returns the repeated positions.
 4. Repeated positions merge into maximal removal intervals per document.
 
-Every exchange is a keyed aggregation with partial sums or a join that AQE may split, so
-a passage held by a third of all documents stays spread over many tasks.
+Every exchange is a keyed aggregation with partial sums or a join. The joins take the keys in
+another form than the aggregations before them: both their sides are then exchanges of
+their own, and Spark may split the partition of a passage that a third of all documents hold.
 """
 
 from __future__ import annotations
@@ -107,6 +108,11 @@ def _keyed(docs: DataFrame) -> DataFrame:
     return docs.select("doc_id" if whole else F.col("doc_id").cast("long").alias("doc_id"), "text")
 
 
+def _other(key: str):
+    """The key under another name that the planner cannot tell from a new one: equal where the key is."""
+    return F.col(key).bitwiseXOR(F.lit(1).cast("long"))
+
+
 def repeated_windows(docs: DataFrame, width: int = 50) -> DataFrame:
     """(doc_id, positions): starts of the windows of a document that also start in one with a smaller id.
 
@@ -117,11 +123,11 @@ def repeated_windows(docs: DataFrame, width: int = 50) -> DataFrame:
     docs = _keyed(docs).filter("doc_id is not null")
     reps = docs.mapInArrow(_emit_representatives(width, sub), "rep long, doc_id long")
     shared = reps.groupBy("rep").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).filter("low < high").select("rep", "low")
-    held = reps.join(shared, "rep").groupBy("doc_id").agg(F.array_sort(F.collect_list(F.struct("rep", (F.col("doc_id") > F.col("low")).alias("later")))).alias("reps"))
+    held = reps.withColumn("key", _other("rep")).join(shared.select(_other("rep").alias("key"), "low"), "key").groupBy("doc_id").agg(F.array_sort(F.collect_list(F.struct("rep", (F.col("doc_id") > F.col("low")).alias("later")))).alias("reps"))
     held = held.select("doc_id", F.col("reps.rep").alias("shared"), F.col("reps.later").alias("later"))
     windows = docs.join(held, "doc_id").select("doc_id", "text", "shared", "later").mapInArrow(_emit_windows(width, sub), "h long, g int, doc_id long, pos int, later boolean")
     first = windows.groupBy("h", "g").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).filter("low < high").select("h", "g", "low")
-    hits = windows.filter("later").select("h", "g", "doc_id", "pos").join(first, ["h", "g"]).filter("doc_id > low")
+    hits = windows.filter("later").select(_other("h").alias("key"), "g", "doc_id", "pos").join(first.select(_other("h").alias("key"), "g", "low"), ["key", "g"]).filter("doc_id > low")
     return hits.groupBy("doc_id").agg(F.collect_list("pos").alias("positions"))
 
 

@@ -265,6 +265,64 @@ def test_licences(spark):
     assert all(got[i] == ("unknown", 0, []) for i in (2, 3, 4))
 
 
+WRAPPED = """A tool.
+
+Permission is hereby granted, free of charge, to any person obtaining
+a copy of this software and associated documentation files (the "Software"),
+to deal in the Software without restriction, including without limitation
+the rights to use, copy, modify, merge, publish, distribute, sublicense,
+and/or sell copies of the Software.
+
+Some prose follows here."""
+
+
+def plain_scan(text):
+    """Paragraphs and their classes by a plain version: lines and wrapped runs, softmax of summed weights, share in templates."""
+    weights, bias, foreign = licences.train()
+    cue = re.compile(licences.cues())
+    held = {f: set().union(*(licences.grams(t) for t in ts)) for f, ts in licences.TEMPLATES.items()}
+
+    def family(p):
+        g = licences.grams(p)
+        words = {x for x in g if " " not in x}
+        if not g:
+            return None
+        z = bias + sum((weights[x] for x in g if x in weights), np.zeros(len(bias))) + foreign * sum(x not in weights for x in words) / len(words)
+        q = np.exp(z - z.max()) / np.exp(z - z.max()).sum()
+        f = licences.FAMILIES[int(z.argmax())]
+        ok = f != licences.UNKNOWN and q.max() >= 0.5 and len(g & held[f]) >= 0.4 * len(g)
+        return f if ok else None
+
+    lines = re.split(r"\r?\n", text or "")
+    runs = re.split(r"\r?\n", re.sub(r"([^\s.!?:;])[ \t]*\r?\n(?=[ \t]*\S)", r"\1 ", text or ""))
+    got = [(family(x), x) for x in lines if cue.search(x)]
+    sure = [x.strip() for f, x in got if f]
+    more = [family(x) for x in runs if x not in lines and cue.search(x) and not any(y in x for y in sure)]
+    return sorted({f for f, _ in got if f} | {f for f in more if f}), sum(1 for f, _ in got if f) + sum(1 for f in more if f)
+
+
+def test_licences_by_a_plain_version(spark, sf_dir):
+    docs = [(r.doc_id, r.text) for r in spark.read.parquet(f"{sf_dir}/documents.parquet").collect()]
+    docs += [(10**6, WRAPPED), (10**6 + 1, None), (10**6 + 2, ""), (10**6 + 3, "Distributed under LGPL 2.1\nand more."), (10**6 + 4, "x " * 200_000 + "license"), (10**6 + 5, "\n".join(["Licensed under CC BY 4.0."] * 3))]
+    got = {r.doc_id: (r.families, r.n_licensed) for r in licences.scan(spark.createDataFrame(docs, "doc_id long, text string")).collect()}
+    assert got == {d: plain_scan(t) for d, t in docs}
+    assert got[10**6][0] == ["mit"] and got[10**6 + 5] == (["cc_by"], 3)
+
+
+def test_licences_of_notices_not_trained_on():
+    notices = [(f, t) for f, ts in licences.HELD_BACK.items() for t in ts]
+    found = [plain_scan(t)[0] == [f] for f, t in notices]
+    assert np.mean(found) >= 0.8 and not any(plain_scan(t)[0] for t in licences.HELD_BACK_OTHER)
+    cue = re.compile(licences.cues())
+    assert all(cue.search(t) for ts in licences.TEMPLATES.values() for t in ts) and all(cue.search(t) for _, t in notices)
+
+
+def test_licences_of_an_empty_table(spark):
+    assert licences.scan(spark.createDataFrame([], "doc_id long, text string")).count() == 0
+    same = licences.scan(spark.createDataFrame([(1, "MIT License"), (1, "MIT License"), (None, "MIT License")], "doc_id long, text string")).collect()
+    assert sorted(r.n_licensed for r in same) == [0, 2, 2]
+
+
 def test_pipeline(spark, sf_dir):
     import corpus_pipeline as P
 
