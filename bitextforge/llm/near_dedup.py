@@ -12,9 +12,10 @@ are the larger of the two (mergeable), and equal registers get likelier with sim
 3. In bands of at most 16 members every pair is met. In larger ones each member first meets
    the least and the greatest, which joins most of a large group; then the members of a
    band that still holds several components are all met, block by block, save pairs that
-   one component holds already. Only pairs near enough are written out.
+   one component holds already.
 4. Pairs are estimated by the joint likelihood of the registers, with the known set sizes;
-   those within five standard errors of the threshold are checked on the full sets.
+   those within five standard errors of the threshold are checked on the full sets, pairs
+   of large bands in their block, where only links that join components are written out.
 5. Links become components.
 """
 
@@ -115,16 +116,21 @@ def _sketch(k):
 SKETCH = "doc_id long, n_shingles long, s1 long, s2 long, registers binary"
 
 
+def _keys(regs: np.ndarray) -> np.ndarray:
+    """The key of every band of rows of registers."""
+    regs = regs.reshape(-1, BANDS, ROWS).astype(np.uint64)
+    key = np.broadcast_to(K.stream(BANDS, 41), regs.shape[:2]).copy()
+    for r in range(ROWS):
+        key = K.mix(key + regs[:, :, r] + np.uint64(1))
+    return key
+
+
 def _bands(batches):
-    seeds = K.stream(BANDS, 41)
     for batch in batches:
         n = batch.num_rows
         if not n:
             continue
-        regs = np.frombuffer(b"".join(batch.column("registers").to_pylist()), np.uint8).reshape(n, BANDS, ROWS).astype(np.uint64)
-        key = np.broadcast_to(seeds, (n, BANDS)).copy()
-        for r in range(ROWS):
-            key = K.mix(key + regs[:, :, r] + np.uint64(1))
+        key = _keys(np.frombuffer(b"".join(batch.column("registers").to_pylist()), np.uint8))
         ids = np.repeat(np.asarray(batch.column("doc_id")), BANDS)
         yield pa.RecordBatch.from_arrays([pa.array(K.signed(key.reshape(-1))), pa.array(ids)], ["band", "doc_id"])
 
@@ -168,7 +174,7 @@ def sketches(docs: DataFrame, k: int) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(_sketch(k), SKETCH)
 
 
-SMALL, BLOCK = 16, 1024
+SMALL, BLOCK, LONG = 16, 1024, 1 << 20
 MARKS = 1 << 24
 
 
@@ -182,7 +188,7 @@ def _met(groups: DataFrame) -> DataFrame:
     return every.union(stars.select(F.least("doc_id", "p").alias("a"), F.greatest("doc_id", "p").alias("b"))).distinct()
 
 
-def _cells(groups: DataFrame, merged: DataFrame | None, block: int) -> DataFrame:
+def _cells(groups: DataFrame, merged: DataFrame | None, reps: DataFrame, block: int) -> DataFrame:
     """(band, i, j, right, doc_id, component): the members of bands of several components, in cells of two blocks.
 
     A band's largest component needs no comparing with itself: its blocks only meet those
@@ -193,10 +199,11 @@ def _cells(groups: DataFrame, merged: DataFrame | None, block: int) -> DataFrame
         named = groups.select("band", "doc_id", F.col("doc_id").alias("component"))
     else:
         named = groups.join(merged.withColumnRenamed("node", "doc_id"), "doc_id", "left").select("band", "doc_id", F.coalesce("component", "doc_id").alias("component"))
-    sizes = named.groupBy("band", "component").agg(F.count("*").alias("n"))
-    per = sizes.groupBy("band").agg(F.max(F.struct("n", "component")).alias("main"), F.sum("n").alias("members"), F.count("*").alias("parts")).filter("parts > 1")
-    blocks = lambda n: F.ceil(n / block).cast("int")
-    per = per.select("band", F.col("main.component").alias("main"), blocks(F.col("members") - F.col("main.n")).alias("others"), blocks(F.col("main.n")).alias("mains"))
+    named = named.join(reps.select("doc_id", F.col("n_shingles").alias("long")), "doc_id")
+    sizes = named.groupBy("band", "component").agg(F.count("*").alias("n"), F.sum("long").alias("long"))
+    per = sizes.groupBy("band").agg(F.max(F.struct("n", "component", "long")).alias("main"), F.sum("n").alias("n"), F.sum("long").alias("long"), F.count("*").alias("parts")).filter("parts > 1")
+    blocks = lambda n, long: F.greatest(F.ceil(n / block), F.ceil(long / LONG)).cast("int")
+    per = per.select("band", F.col("main.component").alias("main"), blocks(F.col("n") - F.col("main.n"), F.col("long") - F.col("main.long")).alias("others"), blocks(F.col("main.n"), F.col("main.long")).alias("mains"))
     own = "if(component = main, others + cast(pmod(xxhash64(doc_id), mains) as int), cast(pmod(xxhash64(doc_id), others) as int))"
     rows = named.join(per, "band").withColumn("own", F.expr(own))
     left = "if(component = main, array(), transform(sequence(own, others + mains - 1), x -> struct(own as i, x as j, false as right)))"
@@ -210,72 +217,113 @@ def _signs() -> np.ndarray:
     return np.where(bits.reshape(M, 256) > 0, 1, -1).astype(np.float32)
 
 
-def _across(threshold, percent):
-    """Compares the rows of each cell; they come sorted by cell. Yields the pairs of two components that are near enough.
+def _across(k, percent):
+    """Compares the rows of each cell; they come sorted by cell. Yields links that join components.
 
     All pairs of a cell meet in one matrix product of register signs, whose expectation is
-    the number of equal registers; what may reach the threshold is then compared register
-    by register and estimated by the joint likelihood.
+    the number of equal registers. Of those that may reach the threshold, a pair is taken
+    up in the first band that it shares, and only while its two documents are not joined
+    yet: likelier ones first, by the joint likelihood and then on the full sets. So a cell
+    yields fewer links than it has rows, however many pairs are near.
     """
+    threshold = percent / 100
     cut_at = threshold - 5 * np.sqrt(threshold * (1 - threshold) / M)
     # a pair at the threshold has four fifths of its registers equal: both lie over six standard errors below
     least = int(0.6 * M)
     product = threshold * M - 6.5 * np.sqrt(M * (1 - threshold**2))
     signs, column = _signs(), np.arange(M)
 
-    def compared(ids, part, n, regs, right):
+    def candidates(u, v, other, part, n, ids, regs, slot, within):
+        may = signs[column, regs[u]] @ other >= product
+        may &= part[u][:, None] != part[v]
+        i, j = np.nonzero(may)
+        i, j = u[i], v[j]
+        keep = 100 * np.minimum(n[i], n[j]) >= percent * np.maximum(n[i], n[j])
+        if within:
+            keep &= ids[i] < ids[j]
+        i, j = i[keep], j[keep]
+        equal = np.zeros(len(i), np.int64)
+        for at in range(0, len(i), 1 << 14):
+            same = regs[i[at : at + (1 << 14)]] == regs[j[at : at + (1 << 14)]]
+            first = same.reshape(-1, BANDS, ROWS).all(axis=2).argmax(axis=1) == slot
+            equal[at : at + (1 << 14)] = np.where(first, np.count_nonzero(same, axis=1), 0)
+        order = np.argsort(-equal, kind="stable")[: int((equal >= least).sum())]
+        return i[order], j[order]
+
+    def compared(cell):
+        ids, part, n = (np.asarray(cell.column(c).combine_chunks()) for c in ("doc_id", "component", "n_shingles"))
+        part = np.unique(part, return_inverse=True)[1]
+        right = cell.column("right").to_numpy()
+        regs = np.frombuffer(b"".join(cell.column("registers").to_pylist()), np.uint8).reshape(-1, M)
+        slot = int((_keys(regs[:1])[0] == np.int64(cell.column("band")[0].as_py()).view(np.uint64)).argmax())
+        texts, sets = cell.column("text"), {}
+        hasher, is_word = _hashers()
+
+        def full(r):
+            if r not in sets:
+                (_, _, buf, offs), *_ = K.slices(texts.slice(r, 1))
+                sets[r] = K.shingles(*K.words(buf, offs, hasher, is_word), k)[0]
+            return sets[r]
+
         x, y = np.flatnonzero(~right), np.flatnonzero(right)
         within = not len(y)
         y = x if within else y
+        links = []
         for hi in range(0, len(y), 1024):
             v = y[hi : hi + 1024]
             other = signs[column, regs[v]].T
             for lo in range(0, len(x), 1024):
-                u = x[lo : lo + 1024]
-                may = signs[column, regs[u]] @ other >= product
-                may &= part[u][:, None] != part[v]
-                i, j = np.nonzero(may)
-                i, j = u[i], v[j]
-                keep = 100 * np.minimum(n[i], n[j]) >= percent * np.maximum(n[i], n[j])
-                if within:
-                    keep &= ids[i] < ids[j]
-                i, j = i[keep], j[keep]
-                for at in range(0, len(i), 1 << 14):
-                    a, b = i[at : at + (1 << 14)], j[at : at + (1 << 14)]
-                    like = np.count_nonzero(regs[a] == regs[b], axis=1) >= least
-                    a, b = a[like], b[like]
-                    if len(a):
-                        s = joint_similarity(regs[a], regs[b], n[a].astype(float), n[b].astype(float))
-                        a, b, s = a[s >= cut_at], b[s >= cut_at], s[s >= cut_at]
-                        yield pa.RecordBatch.from_arrays([pa.array(np.minimum(ids[a], ids[b])), pa.array(np.maximum(ids[a], ids[b])), pa.array(s)], ["a", "b", "estimate"])
+                i, j = candidates(x[lo : lo + 1024], v, other, part, n, ids, regs, slot, within)
+                for at in range(0, len(i), 4096):
+                    a, b = i[at : at + 4096], j[at : at + 4096]
+                    apart = part[a] != part[b]
+                    a, b = a[apart], b[apart]
+                    if not len(a):
+                        continue
+                    near = joint_similarity(regs[a], regs[b], n[a].astype(float), n[b].astype(float)) >= cut_at
+                    for p, q in zip(a[near].tolist(), b[near].tolist(), strict=True):
+                        if part[p] == part[q]:
+                            continue
+                        both = len(np.intersect1d(full(p), full(q), assume_unique=True))
+                        if 100 * both >= percent * (n[p] + n[q] - both):
+                            part[part == part[q]] = part[p]
+                            links.append(sorted((int(ids[p]), int(ids[q]))))
+        if links:
+            yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*links, strict=True)], ["a", "b"])
 
     def run(batches):
-        held = None
+        held, now = [], None
         for batch in batches:
             if not batch.num_rows:
                 continue
-            cols = [np.asarray(batch.column(c)) for c in ("doc_id", "component", "n_shingles")]
-            regs = np.frombuffer(b"".join(batch.column("registers").to_pylist()), np.uint8).reshape(-1, M)
-            right = batch.column("right").to_numpy(zero_copy_only=False)
             key = np.column_stack([np.asarray(batch.column(c)).astype(np.int64) for c in ("band", "i", "j")])
-            now = [*cols, regs, right, key]
-            if held is not None:
-                now = [np.concatenate(z) for z in zip(held, now, strict=True)]
-            key = now[-1]
-            starts = np.concatenate([[0], np.flatnonzero((key[1:] != key[:-1]).any(axis=1)) + 1])
-            for lo, hi in zip(starts[:-1].tolist(), starts[1:].tolist(), strict=True):
-                yield from compared(*(z[lo:hi] for z in now[:-1]))
-            held = [z[starts[-1] :] for z in now]
-        if held is not None:
-            yield from compared(*held[:-1])
+            cuts = [0, *(np.flatnonzero((key[1:] != key[:-1]).any(axis=1)) + 1).tolist(), len(key)]
+            for lo, hi in zip(cuts[:-1], cuts[1:], strict=True):
+                if held and tuple(key[lo]) != now:
+                    yield from compared(pa.Table.from_batches(held))
+                    held = []
+                now = tuple(key[lo])
+                held.append(batch.slice(lo, hi - lo))
+        if held:
+            yield from compared(pa.Table.from_batches(held))
 
     return run
 
 
-def _rest(groups: DataFrame, merged: DataFrame | None, reps: DataFrame, percent: int, block: int) -> DataFrame:
-    """(a, b, estimate) of all near pairs of two components in these bands."""
-    rows = _cells(groups, merged, block).join(reps, "doc_id").repartition("band", "i", "j").sortWithinPartitions("band", "i", "j")
-    return rows.mapInArrow(_across(percent / 100, percent), "a long, b long, estimate double").groupBy("a", "b").agg(F.max("estimate").alias("estimate"))
+def _rest(groups: DataFrame, merged: DataFrame | None, reps: DataFrame, docs: DataFrame, k: int, percent: int, block: int) -> DataFrame | None:
+    """The components after every pair of two components that shares one of these bands is compared."""
+    cells = cut(_cells(groups, merged, reps, block))
+    n = cells.count()
+    if not n:
+        dispose(cells)
+        return merged
+    texts = _texts(docs, cells.select("doc_id").distinct())
+    rows = cells.join(reps, "doc_id").join(texts, "doc_id").repartition("band", "i", "j").sortWithinPartitions("band", "i", "j")
+    found = cut(rows.mapInArrow(_across(k, percent), "a long, b long"))
+    if not found.isEmpty():
+        merged = joined(merged, found.distinct())
+    dispose(cells, texts, found)
+    return merged
 
 
 def _near(pairs: DataFrame, reps: DataFrame, percent: int) -> DataFrame:
@@ -350,10 +398,9 @@ def classes(docs: DataFrame, k: int = 5, percent: int = 80, block: int = BLOCK)
     groups = cut(bands.join(crowded, "band"))
     near = cut(_near(_met(groups), reps, percent))
     merged = _resolved(near, None, docs, k, percent)
-    more = cut(_rest(groups.filter(f"members > {SMALL}"), merged, reps, percent, block).join(near, ["a", "b"], "left_anti"))
-    dispose(near, groups, reps)
-    merged = _resolved(more, merged, docs, k, percent)
-    dispose(more)
+    dispose(near)
+    merged = _rest(groups.filter(f"members > {SMALL}"), merged, reps, docs, k, percent, block)
+    dispose(groups, reps)
     out = drawn.select("doc_id", "n_shingles", "s1", "s2").join(equal.select("s1", "s2", "rep"), ["s1", "s2"], "left")
     rep = F.when(F.col("n_shingles") > 0, F.coalesce("rep", "doc_id")).otherwise(F.col("doc_id"))
     out = out.select("doc_id", "n_shingles", rep.alias("rep"))
