@@ -6,7 +6,7 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions import SENTENCE_END, bucket, html_text, length_ratio, normalise_punct, tokenise
-from ..sources import load
+from ..sources import load, stage
 
 
 def lines(docs: DataFrame) -> DataFrame:
@@ -63,15 +63,37 @@ def dialogue_bitext(spark: SparkSession, sf_dir: str) -> DataFrame:
     return user.join(answer, ["conv_id", "turn"]).select(F.concat_ws(":", "conv_id", "turn").alias("pair_id"), "src", "tgt")
 
 
+def numbered(df: DataFrame, keys: list[str], order: list[str], name: str) -> DataFrame:
+    """df with its rows numbered from 1 within each group of keys, in order, however large a group is.
+
+    Rows are dealt out by ranges of keys and order, so a large group spans many partitions.
+    Each partition numbers its own rows of a group, and the group's rows in partitions before
+    it (counts of (partition, group), no more than partitions and groups together) are added.
+    """
+    parts = stage(df.repartitionByRange(*keys, *order).withColumn("_part", F.spark_partition_id()))
+    sizes = parts.groupBy(*keys, "_part").agg(F.count("*").alias("_n"))
+    before = F.sum("_n").over(Window.partitionBy(*keys).orderBy("_part").rowsBetween(Window.unboundedPreceding, -1))
+    sizes = sizes.select(*keys, "_part", F.coalesce(before, F.lit(0)).alias("_before"))
+    rn = F.row_number().over(Window.partitionBy("_part", *keys).orderBy(*order))
+    return parts.withColumn("_rn", rn).join(sizes, [*keys, "_part"]).withColumn(name, (F.col("_rn") + F.col("_before")).cast("long")).drop("_rn", "_before", "_part")
+
+
 def zipped_bitext(spark: SparkSession, sf_dir: str) -> DataFrame:
     """A noisy web corpus: the k-th English with the k-th German sentence of each source."""
     s = sentences(load(spark, sf_dir, "documents", "doc_id", "text", "lang", "source").filter("lang in ('en', 'de')")).withColumn("tok", tokenise("text")).filter("size(tok) > 0")
-    k = F.row_number().over(Window.partitionBy("source", "lang").orderBy("doc_id", "line_no", "sent_no"))
-    s = s.withColumn("k", k.cast("long"))
+    s = numbered(s, ["source", "lang"], ["doc_id", "line_no", "sent_no"], "k")
     side = lambda lang, a, b: s.filter(F.col("lang") == lang).select("source", "k", F.col("text").alias(a), F.col("tok").alias(b))
     return side("en", "src", "src_tok").join(side("de", "tgt", "tgt_tok"), ["source", "k"]).withColumn("pair_id", F.concat_ws(":", "source", "k"))
 
 
+def pair_languages(bt: DataFrame, weights: DataFrame, n: int) -> DataFrame:
+    """bt with src_lang and tgt_lang, the language that each side reads as (null where no gram is known)."""
+    sides = bt.select(F.explode(F.array(*(F.struct(F.struct("pair_id", F.lit(s).alias("side")).alias("k"), F.col(s).alias("text")) for s in ("src", "tgt")))).alias("x")).select("x.k", "x.text")
+    got = predict_language(sides, "k", weights, n).groupBy(F.col("k.pair_id").alias("pair_id"))
+    of = lambda s: F.max(F.when(F.col("k.side") == s, F.col("predicted"))).alias(f"{s}_lang")
+    return bt.join(got.agg(of("src"), of("tgt")), "pair_id", "left")
+
+
 def web_text(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Pages as text, with the language their markup states."""
     p = load(spark, sf_dir, "pages", "page_id", "url", "html")
@@ -129,7 +151,7 @@ def char_ratio(bt: DataFrame, tol: float = 0.20, ratio_kind: str = "mean_of_rati
 
 def reasons(bt: DataFrame, tol: float = 0.20, lo: int = 1, hi: int = 80, max_ratio: float = 2.0, language: Column | None = None) -> DataFrame:
     """bt with `reason`: the first rule that a pair breaks, or 'kept'. The global ratio is taken over pairs of the right language."""
-    language = F.lit(True) if language is None else language
+    language = F.lit(True) if language is None else F.coalesce(language, F.lit(False))
     base = bt.withColumn("lang_ok", language)
     g = F.broadcast(global_ratio(base.filter("lang_ok")))
     r = length_ratio(F.length("src"), F.length("tgt"))

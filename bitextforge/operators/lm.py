@@ -145,21 +145,52 @@ def additive(counts: DataFrame, delta: float, vocabulary_size) -> DataFrame:
 def token_logprob(ev: DataFrame, model: Model, id_cols: list[str]) -> DataFrame:
     """log2 probability and matched order of every event (word, hist), by back-off without recursion.
 
-    Each event asks for its gram and context at every order; one join with each table and
-    one aggregation give the longest match and the weights of the longer contexts.
+    Each distinct (hist, word) asks once for its gram and context at every order above the
+    first; one join with each table and one aggregation give the longest match and the
+    weights of the longer contexts. The first order, whose context is empty, is looked up
+    by word. Then the events are joined with what their kind has found.
     """
     k, keys = model.k, list(model.keys)
-    asks = F.array(*(F.struct(F.lit(n).alias("order"), context("hist", n).alias("ctx")) for n in range(1, k + 1)))
-    rows = ev.select(*id_cols, *(c for c in keys if c not in id_cols), "word", F.explode(asks).alias("q")).select(*id_cols, *(c for c in keys if c not in id_cols), "word", "q.order", "q.ctx")
-    met = rows.join(model.probs, [*keys, "order", "ctx", "word"], "left").join(model.backs, [*keys, "order", "ctx"], "left")
-    known = F.col("p").isNotNull() & (F.col("p") > 0)
-    out = met.groupBy(*id_cols, *(c for c in keys if c not in id_cols)).agg(
-        F.max(F.when(known, F.struct("order", F.log2("p").alias("lp")))).alias("best"),
-        F.sum(F.when(~known & (F.col("order") > 1), F.log2("g"))).alias("longer"),
-    )
-    unk = F.broadcast(model.probs.filter(F.col("word") == UNK).select(*keys, F.log2("p").alias("unk")))
-    out = out.join(unk, keys, "left") if keys else out.crossJoin(unk)
-    return out.select(*[c for c in out.columns if c not in ("best", "longer", "unk")], (F.coalesce("best.lp", "unk") + F.coalesce("longer", F.lit(0.0))).alias("lp"), F.coalesce("best.order", F.lit(0)).alias("matched"))
+    kind = [*keys, "hist", "word"]
+    kinds = ev.select(*kind).distinct()
+    low = model.probs.filter("order = 1 and p > 0").select(*keys, "word", F.log2("p").alias("first"))
+    if k > 1:
+        asks = F.array(*(F.struct(F.lit(n).alias("order"), context("hist", n).alias("ctx")) for n in range(2, k + 1)))
+        rows = kinds.select(*kind, F.explode(asks).alias("q")).select(*kind, "q.order", "q.ctx")
+        met = rows.join(model.probs.filter("order > 1"), [*keys, "order", "ctx", "word"], "left").join(model.backs.filter("order > 1"), [*keys, "order", "ctx"], "left")
+        known = F.col("p").isNotNull() & (F.col("p") > 0)
+        kinds = met.groupBy(*kind).agg(F.max(F.when(known, F.struct("order", F.log2("p").alias("lp")))).alias("best"), F.sum(F.when(~known, F.log2("g"))).alias("longer"))
+    else:
+        kinds = kinds.withColumn("best", F.lit(None).cast("struct<order:int,lp:double>")).withColumn("longer", F.lit(0.0))
+    kinds = kinds.join(low, [*keys, "word"], "left")
+    unk = F.broadcast(model.probs.filter((F.col("word") == UNK) & (F.col("order") == 1)).select(*keys, F.log2("p").alias("unk")))
+    kinds = kinds.join(unk, keys, "left") if keys else kinds.crossJoin(unk)
+    lp = F.coalesce("best.lp", "first", "unk") + F.coalesce("longer", F.lit(0.0))
+    matched = F.coalesce("best.order", F.when(F.col("first").isNotNull(), 1), F.lit(0))
+    found = kinds.select(*kind, lp.alias("lp"), matched.alias("matched"))
+    own = [*id_cols, *(c for c in keys if c not in id_cols)]
+    return ev.select(*own, *(c for c in ("hist", "word") if c not in own)).join(found, kind).select(*own, "lp", "matched")
+
+
+def normalisation(model: Model) -> DataFrame:
+    """(order, ctx, total) of every context of a model of two orders: the sum of its probabilities over the vocabulary.
+
+    Words not seen after a context share what it leaves over, in proportion to the lower order.
+    """
+    low = model.probs.filter("order = 1")
+    one = low.agg(F.lit(1).alias("order"), F.lit("").alias("ctx"), F.sum("p").alias("total"))
+    seen = model.probs.filter("order = 2").join(low.select("word", F.col("p").alias("q")), "word").groupBy("ctx").agg(F.sum("p").alias("s"), F.sum("q").alias("below"))
+    two = seen.join(model.backs.filter("order = 2").select("ctx", "g"), "ctx")
+    return one.union(two.select(F.lit(2).alias("order"), "ctx", (F.col("s") + F.col("g") * (1 - F.col("below"))).alias("total")))
+
+
+def prune(counts: DataFrame, least: dict[int, int], k: int) -> DataFrame:
+    """k-gram counts without those met fewer than `least` times, by length of the gram proper (padding not counted)."""
+    proper = F.size(F.filter("hist", lambda h: h != BOS)) + 1
+    keep = F.lit(True)
+    for n, c in least.items():
+        keep = keep & ((proper != n) | (F.col("c") >= c))
+    return counts.filter(keep)
 
 
 def stupid_backoff(ev: DataFrame, counts: DataFrame, k: int, id_cols: list[str], a: float = 0.4) -> DataFrame:

@@ -39,8 +39,8 @@ def sentence_bleu(stats: DataFrame, key: str = "sent_id", max_n: int = 4) -> Dat
     """BLEU per sentence with one added to matches and totals beyond unigrams."""
     add = F.when(F.col("n") > 1, 1).otherwise(0)
     p = (F.col("matched") + add) / (F.col("total") + add)
-    agg = stats.groupBy(key).agg(F.sum(F.log(p) / max_n).alias("lp"), F.count_if(p > 0).alias("some"), F.sum(F.when(F.col("n") == 1, F.col("total"))).alias("h"), F.sum(F.when(F.col("n") == 1, F.col("ref_total"))).alias("r"))
-    return agg.select(key, F.when((F.col("h") > 0) & F.col("lp").isNotNull(), 100 * F.exp(F.col("lp") + F.least(F.lit(0.0), 1 - F.col("r") / F.col("h")))).otherwise(0.0).alias("bleu"))
+    agg = stats.groupBy(key).agg(F.sum(F.log(p) / max_n).alias("lp"), F.count_if(p > 0).alias("some"), F.count("*").alias("rows"), F.sum(F.when(F.col("n") == 1, F.col("total"))).alias("h"), F.sum(F.when(F.col("n") == 1, F.col("ref_total"))).alias("r"))
+    return agg.select(key, F.when((F.col("h") > 0) & (F.col("some") == F.col("rows")), 100 * F.exp(F.col("lp") + F.least(F.lit(0.0), 1 - F.col("r") / F.col("h")))).otherwise(0.0).alias("bleu"))
 
 
 def edits(a: list, b: list) -> int:

@@ -251,9 +251,14 @@ def phrase_counts(extracted: DataFrame) -> DataFrame:
 
 
 def relative(counts: DataFrame) -> DataFrame:
-    """Relative frequencies in both directions: p_tgs is p(t given s)."""
-    w = lambda c: F.sum("cnt").over(Window.partitionBy(c))
-    return counts.select("s", "t", "cnt", (F.col("cnt") / w("s")).alias("p_tgs"), (F.col("cnt") / w("t")).alias("p_sgt"))
+    """Relative frequencies in both directions: p_tgs is p(t given s).
+
+    The sums are keyed aggregations with partial sums, joined back: a phrase that occurs in
+    a large part of the table is no window of its own, and Spark may split its join.
+    """
+    of_s, of_t = (counts.groupBy(c).agg(F.sum("cnt").alias(f"n_{c}")) for c in ("s", "t"))
+    rows = counts.join(of_s, "s").join(of_t, "t")
+    return rows.select("s", "t", "cnt", (F.col("cnt") / F.col("n_s")).alias("p_tgs"), (F.col("cnt") / F.col("n_t")).alias("p_sgt"))
 
 
 def lexicon(aligned: DataFrame) -> DataFrame:

@@ -94,21 +94,6 @@ def _(spark, sf):
 REASON = f"SELECT pair_id, source, CASE WHEN NOT coalesce(length(src) / length(tgt) BETWEEN g * 0.8 AND g * 1.2, false) THEN 'char_ratio' WHEN NOT ({WINDOW}) THEN 'length' WHEN NOT ({RATIO}) THEN 'token_ratio' ELSE 'kept' END AS reason FROM b3, ({MEAN})"
 
 
-@Q.add("clean_reason_codes", REASON, ("b3",))
-def _(spark, sf):
-    return C.reasons(C.zipped_bitext(spark, sf)).select("pair_id", "source", "reason")
-
-
-@Q.add("clean_out_domain", f"SELECT pair_id FROM ({REASON}) WHERE reason = 'kept'", ("b3",))
-def _(spark, sf):
-    return C.reasons(C.zipped_bitext(spark, sf)).filter("reason = 'kept'").select("pair_id")
-
-
-@Q.add("clean_removal_report", f"SELECT r.source, r.reason, r.n AS n_pairs, {sc('r.n / t.n')} AS ppm FROM (SELECT source, reason, count(*) AS n FROM ({REASON}) GROUP BY ROLLUP (source, reason)) r JOIN (SELECT source, count(*) AS n FROM b3 GROUP BY ROLLUP (source)) t ON r.source IS NOT DISTINCT FROM t.source", ("b3",))
-def _(spark, sf):
-    return C.removal(C.reasons(C.zipped_bitext(spark, sf)), "source")
-
-
 FIRST = f"SELECT pair_id, {TOKENS.format('src')} AS src_tok, {TOKENS.format('tgt')} AS tgt_tok, src, tgt FROM b2"
 
 
@@ -163,11 +148,6 @@ def _(spark, sf):
     return _in_domain_parts(spark, sf).rollup("corpus").agg(F.count("*").alias("raw"), F.count_if(F.col("n") > 0).alias("cleaning_1"), F.count_if(ok).alias("cleaning_2"), F.sum(F.when(ok, F.col("n"))).alias("tokens_2"))
 
 
-@Q.add("t2_out_domain_stats", f"SELECT source, count(*) AS n_sentences, CAST(sum(len(src_tok)) AS BIGINT) AS src_tokens, CAST(sum(len(tgt_tok)) AS BIGINT) AS tgt_tokens FROM b3 WHERE {WINDOW} AND {RATIO} GROUP BY ROLLUP (source)", ("b3",))
-def _(spark, sf):
-    return C.statistics(C.token_ratio(C.length_window(C.zipped_bitext(spark, sf))), ["source"])
-
-
 @Q.add("stats_cube", "SELECT lang, source, count(*) AS n, CAST(sum(n_chars) AS BIGINT) AS chars FROM documents GROUP BY CUBE (lang, source)")
 def _(spark, sf):
     return load(spark, sf, "documents", "lang", "source", "n_chars").cube("lang", "source").agg(F.count("*").alias("n"), F.sum("n_chars").alias("chars"))
@@ -231,10 +211,58 @@ def _(spark, sf):
     return d.agg(scaled(F.count_if(F.col("lang") == F.col("predicted")) / F.count("*")).alias("accuracy_ppm"), F.count("*").alias("n"))
 
 
-@Q.add("clean_language_pair", f", {WEIGHTS} SELECT doc_id FROM pd JOIN documents USING (doc_id) WHERE predicted IN ('en', 'de') AND predicted = lang", ("line",))
+_SIDES = "SELECT pair_id, 'src' AS side, ' ' || lower(src) || ' ' AS t FROM b3 UNION ALL SELECT pair_id, 'tgt', ' ' || lower(tgt) || ' ' FROM b3"
+_PROFILE = WEIGHTS[: WEIGHTS.index(",\nq AS")]
+PAIRS = f"""{_PROFILE},
+pq AS (SELECT pair_id, side, gram, count(*) AS c FROM (SELECT pair_id, side, substr(t, i, 2) AS gram FROM (SELECT pair_id, side, t, unnest(generate_series(1, greatest(length(t) - 1, 1))) AS i FROM ({_SIDES}))) GROUP BY ALL),
+ps AS (SELECT pair_id, side, lang, floor(sum(c * lp) * 1e6 + 0.5) AS s FROM pq JOIN wt USING (gram) GROUP BY ALL),
+pp AS (SELECT pair_id, side, lang AS predicted FROM (SELECT *, row_number() OVER (PARTITION BY pair_id, side ORDER BY s DESC, lang) AS r FROM ps) WHERE r = 1),
+ok AS (SELECT pair_id FROM pp GROUP BY pair_id HAVING count(*) FILTER (side = 'src' AND predicted = 'en') = 1 AND count(*) FILTER (side = 'tgt' AND predicted = 'de') = 1),
+b3l AS (SELECT b3.*, ok.pair_id IS NOT NULL AS lang_ok FROM b3 LEFT JOIN ok USING (pair_id)),
+coded AS (SELECT pair_id, source, src_tok, tgt_tok, CASE WHEN NOT lang_ok THEN 'language' WHEN NOT coalesce(length(src) / length(tgt) BETWEEN g * 0.8 AND g * 1.2, false) THEN 'char_ratio' WHEN NOT ({WINDOW}) THEN 'length' WHEN NOT ({RATIO}) THEN 'token_ratio' ELSE 'kept' END AS reason FROM b3l, (SELECT avg(length(src) / length(tgt)) AS g FROM b3l WHERE lang_ok))"""
+
+
+def _profile(spark, sf):
+    return C.profile_weights(C.language_profiles(_half(spark, sf, True), (2,)), 2)
+
+
+def _coded(spark, sf):
+    """Zipped pairs with the first rule that each breaks: language of either side, character ratio, length, token ratio."""
+    bt = C.zipped_bitext(spark, sf)
+    return C.reasons(C.pair_languages(bt, _profile(spark, sf), 2), language=(F.col("src_lang") == "en") & (F.col("tgt_lang") == "de"))
+
+
+@Q.add("clean_language_pair", f", {PAIRS} SELECT pair_id FROM ok", ("b3",))
 def _(spark, sf):
-    d = _predicted(spark, sf).join(load(spark, sf, "documents", "doc_id", "lang"), "doc_id")
-    return d.filter("predicted in ('en', 'de') and predicted = lang").select("doc_id")
+    """Pairs whose sides both read as the language they should be in."""
+    return C.pair_languages(C.zipped_bitext(spark, sf), _profile(spark, sf), 2).filter("src_lang = 'en' and tgt_lang = 'de'").select("pair_id")
+
+
+@Q.add("clean_language_mono", f", {WEIGHTS} SELECT doc_id FROM pd WHERE predicted = 'de'", ("line",))
+def _(spark, sf):
+    """Monolingual text kept for a German language model: what reads as German, whatever its label."""
+    return _predicted(spark, sf).filter("predicted = 'de'").select("doc_id")
+
+
+@Q.add("clean_reason_codes", f", {PAIRS} SELECT pair_id, source, reason FROM coded", ("b3",))
+def _(spark, sf):
+    return _coded(spark, sf).select("pair_id", "source", "reason")
+
+
+@Q.add("clean_out_domain", f", {PAIRS} SELECT pair_id FROM coded WHERE reason = 'kept'", ("b3",))
+def _(spark, sf):
+    return _coded(spark, sf).filter("reason = 'kept'").select("pair_id")
+
+
+@Q.add("clean_removal_report", f", {PAIRS} SELECT r.source, r.reason, r.n AS n_pairs, {sc('r.n / t.n')} AS ppm FROM (SELECT source, reason, count(*) AS n FROM coded GROUP BY ROLLUP (source, reason)) r JOIN (SELECT source, count(*) AS n FROM b3 GROUP BY ROLLUP (source)) t ON r.source IS NOT DISTINCT FROM t.source", ("b3",))
+def _(spark, sf):
+    return C.removal(_coded(spark, sf), "source")
+
+
+@Q.add("t2_out_domain_stats", f", {PAIRS} SELECT source, count(*) AS n_sentences, CAST(sum(len(src_tok)) AS BIGINT) AS src_tokens, CAST(sum(len(tgt_tok)) AS BIGINT) AS tgt_tokens FROM coded WHERE reason = 'kept' GROUP BY ROLLUP (source)", ("b3",))
+def _(spark, sf):
+    """Sentences and tokens of the general corpus after all cleaning steps in order, by part and in all."""
+    return C.statistics(_coded(spark, sf).filter("reason = 'kept'"), ["source"])
 
 
 # Counts
@@ -267,10 +295,15 @@ def _(spark, sf):
 
 @Q.add("counts_of_counts", " UNION ALL ".join(f"SELECT {n} AS \"order\", CAST(sum(cnt) AS BIGINT) AS events, count(*) AS kinds, count(*) FILTER (cnt = 1) AS n1, count(*) FILTER (cnt = 2) AS n2, count(*) FILTER (cnt = 3) AS n3, count(*) FILTER (cnt = 4) AS n4 FROM ({GRAMS[n]})" for n in range(1, 6)), ("line",))
 def _(spark, sf):
-    tok, out = _en_lines(spark, sf), None
-    rows = tok.select(F.explode(F.array(*(F.struct(F.lit(n).alias("order"), grams("tok", n).alias("g")) for n in range(1, 6)))).alias("x")).select("x.order", F.explode("x.g").alias("gram"))
-    out = rows.groupBy("order", "gram").agg(F.count("*").alias("cnt"))
-    return out.groupBy("order").agg(F.sum("cnt").alias("events"), F.count("*").alias("kinds"), *(F.count_if(F.col("cnt") == r).alias(f"n{r}") for r in (1, 2, 3, 4)))
+    # the text is exploded once, into windows of up to five words; each lower order sums the order above it
+    starts = F.transform(F.sequence(F.lit(1), F.size("tok")), lambda i: F.slice("tok", i, F.least(F.lit(5), F.size("tok") - i + 1)))
+    t, out = _en_lines(spark, sf).filter("size(tok) > 0").select(F.explode(starts).alias("g")).groupBy("g").agg(F.count("*").alias("cnt")), None
+    for n in range(5, 0, -1):
+        if n < 5:
+            t = t.groupBy(F.slice("g", 1, n).alias("g")).agg(F.sum("cnt").alias("cnt"))
+        one = t.filter(F.size("g") == n).agg(F.lit(n).alias("order"), F.sum("cnt").alias("events"), F.count("*").alias("kinds"), *(F.count_if(F.col("cnt") == r).alias(f"n{r}") for r in (1, 2, 3, 4)))
+        out = one if out is None else out.union(one)
+    return out
 
 
 @Q.add("vocab_cutoff", f"SELECT gram AS word, cnt AS c FROM ({GRAMS[1]}) WHERE cnt >= 3", ("line",))
@@ -295,7 +328,7 @@ def _(spark, sf):
 
 @Q.add("vocab_except", f"{SEED} EXCEPT {POOL}")
 def _(spark, sf):
-    return _words(spark, sf, "benchmark").exceptAll(_words(spark, sf, "documents")).distinct().join(_words(spark, sf, "documents").distinct(), "word", "left_anti")
+    return _words(spark, sf, "benchmark").subtract(_words(spark, sf, "documents"))
 
 
 @Q.add("lm_oov_anti", f"SELECT word, count(*) AS n FROM (SELECT unnest({TOKENS.format('text')}) AS word FROM benchmark) WHERE word NOT IN ({POOL}) GROUP BY 1")

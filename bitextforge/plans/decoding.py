@@ -38,18 +38,26 @@ def _(spark, sf):
     return X.bleu(X.bleu_statistics(_plain(spark, sf))).select(scaled("bleu", 1e4).alias("bleu"))
 
 
-@Q.add("bleu_cased", f"SELECT {sc('100 * exp(sum(ln(m / t)) / 4 + least(0, 1 - max(r) FILTER (n = 1) / max(t) FILTER (n = 1)))', '1e4')} AS bleu FROM (SELECT n, sum(matched) AS m, sum(total) AS t, sum(ref_total) AS r FROM bs GROUP BY n)", ("bs",))
-def _(spark, sf):
-    return X.bleu(X.bleu_statistics(_plain(spark, sf), lower=False)).select(scaled("bleu", 1e4).alias("bleu"))
+# the same against references in their own case: the plain cipher of lower-cased words misses every capital
+PARTS["hrc"] = (("b1", "sent"), "SELECT pair_id AS sent_id, list_transform(src_tok, lambda w: reverse(w)) AS hyp, list_transform(place, lambda i: reverse(own[i])) AS ref FROM b1 JOIN (SELECT doc_id || ':' || line_no || ':' || sent_no AS pair_id, list_filter(string_split_regex(text, '[^\\p{L}\\p{N}]+'), lambda x: x <> '') AS own FROM sent WHERE lang = 'en') USING (pair_id) WHERE (domain = 'in' OR planted) AND len(own) = len(src_tok)")
+PARTS["bsc"] = (("hrc",), PARTS["bs"][1].replace("FROM hr)", "FROM hrc)"))
 
 
-@Q.add("bleu_sentence", f"SELECT sent_id, {sc('CASE WHEN h > 0 AND lp IS NOT NULL THEN 100 * exp(lp + least(0, 1 - r / h)) ELSE 0 END', '1e4')} AS bleu FROM (SELECT sent_id, CASE WHEN bool_or(matched = 0 AND n = 1) THEN NULL ELSE sum(ln((matched + CASE WHEN n > 1 THEN 1 ELSE 0 END) / (total + CASE WHEN n > 1 THEN 1 ELSE 0 END)) / 4) FILTER (n > 1 OR matched > 0) END AS lp, max(total) FILTER (n = 1) AS h, max(ref_total) FILTER (n = 1) AS r FROM bs GROUP BY sent_id)", ("bs",))
+@Q.add("bleu_cased", f"SELECT {sc('100 * exp(sum(ln(m / t)) / 4 + least(0, 1 - max(r) FILTER (n = 1) / max(t) FILTER (n = 1)))', '1e4')} AS bleu FROM (SELECT n, sum(matched) AS m, sum(total) AS t, sum(ref_total) AS r FROM bsc GROUP BY n)", ("bsc",))
 def _(spark, sf):
-    s = X.bleu_statistics(_plain(spark, sf))
-    return X.sentence_bleu(s.filter("n > 1 or matched > 0")).select("sent_id", scaled("bleu", 1e4).alias("bleu"))
+    s = C.sentences(load(spark, sf, "documents", "doc_id", "text", "lang", "source").filter("lang = 'en'"))
+    own = F.filter(F.split("text", r"[^\p{L}\p{N}]+"), lambda x: x != "")
+    s = s.select(F.concat_ws(":", "doc_id", "line_no", "sent_no").alias("pair_id"), own.alias("own"))
+    b = bitext(spark, sf).filter("domain = 'in' or planted").join(s, "pair_id").filter(F.size("own") == F.size("src_tok"))
+    # a link (i, j) is its own inverse: the word at j comes from i
+    ref = F.transform("links", lambda x: F.reverse(F.element_at("own", x["j"])))
+    p = b.select(F.col("pair_id").alias("sent_id"), F.transform("src_tok", lambda w: F.reverse(w)).alias("hyp"), ref.alias("ref"))
+    return X.bleu(X.bleu_statistics(p, lower=False)).select(scaled("bleu", 1e4).alias("bleu"))
 
 
-del Q.oracle["bleu_sentence"]
+@Q.add("bleu_sentence", f"SELECT sent_id, {sc('CASE WHEN h > 0 AND lp IS NOT NULL THEN 100 * exp(lp + least(0, 1 - r / h)) ELSE 0 END', '1e4')} AS bleu FROM (SELECT sent_id, CASE WHEN bool_or(matched = 0 AND n = 1) THEN NULL ELSE sum(ln((matched + CASE WHEN n > 1 THEN 1 ELSE 0 END) / (total + CASE WHEN n > 1 THEN 1 ELSE 0 END)) / 4) FILTER (n > 1 OR matched > 0) END AS lp, max(total) FILTER (n = 1) AS h, max(ref_total) FILTER (n = 1) AS r FROM bs GROUP BY sent_id)", ("bs",))
+def _(spark, sf):
+    return X.sentence_bleu(X.bleu_statistics(_plain(spark, sf))).select("sent_id", scaled("bleu", 1e4).alias("bleu"))
 
 
 @Q.add("wer_words")

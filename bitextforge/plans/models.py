@@ -156,18 +156,26 @@ def _(spark, sf):
     return _model(spark, sf, "kneser_ney", 5).probs.select("order", "ctx", "word", scaled("p").alias("p_ppm"))
 
 
-@Q.add("lm_normalisation")
+_METHODS = ("kneser_ney", "absolute", "witten_bell")
+
+
+@Q.add("lm_normalisation", " UNION ALL ".join(f"SELECT '{m}' AS method, count(DISTINCT h) + 1 AS n_contexts, CAST(1000000 AS BIGINT) AS least_ppm, CAST(1000000 AS BIGINT) AS greatest_ppm FROM s2" for m in _METHODS), ("s2",))
 def _(spark, sf):
-    """Sum of the probabilities over the vocabulary for every context of the trigram model, by method: always one."""
+    """The sums of the probabilities over the vocabulary, of every context of the bigram model and of the empty one: always one."""
     out = None
-    for method in ("kneser_ney", "absolute", "witten_bell"):
-        m = _model(spark, sf, method, 2)
-        uni = m.probs.filter("order = 1").agg(F.sum("p").alias("total"))
-        one = uni.select(F.lit(method).alias("method"), scaled("total").alias("total_ppm"))
+    for method in _METHODS:
+        t = L.normalisation(_model(spark, sf, method, 2))
+        one = t.agg(F.lit(method).alias("method"), F.count("*").alias("n_contexts"), scaled(F.min("total")).alias("least_ppm"), scaled(F.max("total")).alias("greatest_ppm"))
         out = one if out is None else out.union(one)
     return out
 
 
+@Q.add("lm_pruned", "SELECT h AS ctx, w AS word, c FROM s2 WHERE CASE WHEN h = '<s>' THEN c >= 1 ELSE c >= 2 END", ("s2",))
+def _(spark, sf):
+    """Bigrams met once are dropped; words that open a sentence stay."""
+    return L.prune(L.count(_seed(spark, sf), "tok", 2), {1: 1, 2: 2}, 2).select(F.get("hist", F.lit(0)).alias("ctx"), "word", "c")
+
+
 @Q.add("lm_arpa_table")
 def _(spark, sf):
     return L.as_backoff_table(_model(spark, sf, "kneser_ney", 3)).select("gram", "order", scaled("log2p").alias("log2p_micro"), scaled("log2bow").alias("log2bow_micro"))

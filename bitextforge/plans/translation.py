@@ -148,8 +148,9 @@ _BOTH = "(SELECT * FROM pr WHERE domain = 'in') a FULL JOIN (SELECT * FROM pr WH
 
 
 def _mix_sql(x, y):
-    f = lambda c, w: sc(f"{w}::DOUBLE * coalesce(a.{c}, 0) + (1 - {w}::DOUBLE) * coalesce(b.{c}, 0)")
-    return f"SELECT coalesce(a.s, b.s) AS s, coalesce(a.t, b.t) AS t, {f('p_tgs', x)} AS p_tgs, {f('p_sgt', y)} AS p_sgt FROM {_BOTH}"
+    of = lambda c, d: f"coalesce(max({c}) FILTER (domain = '{d}'), 0)"
+    f = lambda c, w: sc(f"{w}::DOUBLE * {of(c, 'in')} + (1 - {w}::DOUBLE) * {of(c, 'pool')}")
+    return f"SELECT s, t, {f('p_tgs', x)} AS p_tgs, {f('p_sgt', y)} AS p_sgt FROM pr GROUP BY s, t"
 
 
 def _shown(df):
