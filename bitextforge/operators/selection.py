@@ -68,6 +68,16 @@ def top(scored: DataFrame, n: int, direction: str = "asc") -> DataFrame:
     return scored.orderBy(key.asc() if direction == "asc" else key.desc(), "pair_id").limit(n)
 
 
+def share_of(n: int, per_myriad: int, up: bool = False) -> int:
+    """So many ten-thousandths of n, in whole numbers; rounded up on demand and then at least 1."""
+    return max(1, -(-n * per_myriad // 10000)) if up else n * per_myriad // 10000
+
+
+def below(scored: DataFrame, bound: float, by: Column | str = "score") -> DataFrame:
+    """The pairs whose score, at a resolution of a thousandth, is below a bound."""
+    return scored.withColumn("score_milli", scaled(by, 1e3)).filter(F.col("score_milli") < round(bound * 1000))
+
+
 def batches(ranked: DataFrame, size: int) -> DataFrame:
     return ranked.withColumn("batch", F.ceil(F.col("rank") / size).cast("long"))
 
@@ -92,12 +102,18 @@ def recall_at(ranked: DataFrame, size: int) -> DataFrame:
 
 
 def area_under_curve(ranked: DataFrame) -> DataFrame:
-    """The chance that a planted pair ranks before another one, and the average precision."""
+    """The chance that a planted pair ranks before another one."""
     n, p = F.count("*"), F.count_if(F.col("planted"))
     s = F.sum(F.when(F.col("planted"), F.col("rank")))
     return ranked.agg((1 - (s - p * (p + 1) / 2) / (p * (n - p))).alias("auc"))
 
 
+def average_precision(ranked: DataFrame) -> DataFrame:
+    """The mean, over planted pairs, of the share of planted pairs up to their rank. Hits are numbered without one task for all."""
+    hits = global_rank(ranked.filter("planted"), F.col("rank").asc(), name="hit")
+    return hits.agg(F.avg(F.col("hit") / F.col("rank")).alias("average_precision"))
+
+
 def overlap(a: DataFrame, b: DataFrame, n: int) -> DataFrame:
     """Rank correlation and the share of common pairs among the first n of two rankings."""
     j = a.select("pair_id", F.col("rank").alias("ra")).join(b.select("pair_id", F.col("rank").alias("rb")), "pair_id")
@@ -143,7 +159,7 @@ def perplexity_curve(train: DataFrame, ranked: DataFrame, dev: DataFrame, size:
     from .lm import events
 
     ev = lambda df, *keep: events(df.select(*keep, "tgt_tok"), "tgt_tok", 2).withColumn("ctx", F.get("hist", F.lit(0)))
-    pool = batches(ranked, size).filter(F.col("batch") <= steps)
+    pool = batches(ranked, size)
     rows = ev(train.withColumn("batch", F.lit(0).cast("long")), "batch").select("batch", "ctx", "word").union(ev(pool, "batch").select("batch", "ctx", "word"))
     c = rows.groupBy("batch", "ctx", "word").agg(F.count("*").alias("c"))
     need = ev(dev).groupBy("ctx", "word").agg(F.count("*").alias("n"))

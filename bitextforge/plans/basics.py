@@ -259,7 +259,7 @@ def _(spark, sf):
     return C.removal(_coded(spark, sf), "source")
 
 
-@Q.add("t2_out_domain_stats", f", {PAIRS} SELECT source, count(*) AS n_sentences, CAST(sum(len(src_tok)) AS BIGINT) AS src_tokens, CAST(sum(len(tgt_tok)) AS BIGINT) AS tgt_tokens FROM coded WHERE reason = 'kept' GROUP BY ROLLUP (source)", ("b3",))
+@Q.add("t2_out_domain_stats", f", {PAIRS} SELECT source, count(*) AS n_sentences, CAST(sum(len(src_tok)) AS BIGINT) AS src_tokens, CAST(sum(len(tgt_tok)) AS BIGINT) AS tgt_tokens FROM coded WHERE reason = 'kept' GROUP BY ROLLUP (source) HAVING count(*) > 0", ("b3",))
 def _(spark, sf):
     """Sentences and tokens of the general corpus after all cleaning steps in order, by part and in all."""
     return C.statistics(_coded(spark, sf).filter("reason = 'kept'"), ["source"])

@@ -10,11 +10,15 @@ from ..operators import corpus as C
 from ..operators import lm as L
 from ..operators import mixture as M
 from ..operators import selection as S
-from ..sources import load
+from ..sources import load, stage
 from .catalog import BUCKET, PARTS, Catalog
 from .catalog import scaled as sc
 
 Q = Catalog()
+#: Steps of the learning curve and the part selected by it, in ten-thousandths of the pool (fixed values: 100,000 and 400,000 of 3,435,372 pairs).
+STEP, SELECTED = 291, 1164
+SIZE_SQL = f"(SELECT greatest(1, ({STEP} * count(*) + 9999) // 10000) FROM ranked)"
+N_SQL = f"(SELECT {SELECTED} * count(*) // 10000 FROM ranked)"
 
 
 def pool_scores(spark, sf):
@@ -74,15 +78,22 @@ def _(spark, sf):
     return ranked(spark, sf, direction="desc").select("pair_id", "score_milli", "rank")
 
 
-@Q.add("sel_batches", "SELECT CAST(ceil(rank / 365) AS BIGINT) AS batch, count(*) AS n, count(*) FILTER (planted) AS planted FROM ranked GROUP BY 1", ("ranked",))
+def staged(spark, sf, **how):
+    """The ranking, written once, and its length."""
+    r = stage(ranked(spark, sf, **how))
+    return r, r.count()
+
+
+@Q.add("sel_batches", f"SELECT CAST(ceil(rank / z) AS BIGINT) AS batch, count(*) AS n, count(*) FILTER (planted) AS planted FROM ranked, (SELECT {SIZE_SQL} AS z) GROUP BY 1", ("ranked",))
 def _(spark, sf):
-    return S.batches(ranked(spark, sf), 365).groupBy("batch").agg(F.count("*").alias("n"), F.count_if(F.col("planted")).alias("planted"))
+    r, n = staged(spark, sf)
+    return S.batches(r, S.share_of(n, STEP, True)).groupBy("batch").agg(F.count("*").alias("n"), F.count_if(F.col("planted")).alias("planted"))
 
 
-@Q.add("rank_to_batch_range", "SELECT lo, hi, count(*) AS n FROM ranked JOIN (SELECT i * 1000 + 1 AS lo, (i + 1) * 1000 AS hi FROM (SELECT unnest(generate_series(0, 12)) AS i)) ON rank BETWEEN lo AND hi GROUP BY ALL", ("ranked",))
+@Q.add("rank_to_batch_range", "SELECT lo, hi, count(*) AS n FROM ranked JOIN (SELECT i * 1000 + 1 AS lo, (i + 1) * 1000 AS hi FROM (SELECT unnest(generate_series(0, (SELECT max(rank) FROM ranked) // 1000)) AS i)) ON rank BETWEEN lo AND hi GROUP BY ALL", ("ranked",))
 def _(spark, sf):
     # the interval's number is an equality key, so no pair meets more than one interval
-    r = ranked(spark, sf).withColumn("i", F.floor((F.col("rank") - 1) / 1000)).filter("i <= 12")
+    r = ranked(spark, sf).withColumn("i", F.floor((F.col("rank") - 1) / 1000))
     return r.groupBy((F.col("i") * 1000 + 1).cast("long").alias("lo"), ((F.col("i") + 1) * 1000).cast("long").alias("hi")).agg(F.count("*").alias("n"))
 
 
@@ -106,16 +117,25 @@ def _(spark, sf):
     return r.crossJoin(n).filter("rank <= n_top").select("pair_id")
 
 
-@Q.add("sel_precision_at_n", f"SELECT CAST(1458 AS BIGINT) AS n, count(*) FILTER (rank <= 1458 AND planted) AS hits, count(*) FILTER (planted) AS planted, {sc('count(*) FILTER (rank <= 1458 AND planted) / 1458.0')} AS precision_ppm, {sc('count(*) FILTER (rank <= 1458 AND planted) / CAST(count(*) FILTER (planted) AS DOUBLE)')} AS recall_ppm FROM ranked", ("ranked",))
+@Q.add("sel_precision_at_n", f"SELECT n, count(*) FILTER (rank <= n AND planted) AS hits, count(*) FILTER (planted) AS planted, {sc('count(*) FILTER (rank <= n AND planted) / CAST(n AS DOUBLE)')} AS precision_ppm, {sc('count(*) FILTER (rank <= n AND planted) / CAST(count(*) FILTER (planted) AS DOUBLE)')} AS recall_ppm FROM ranked, (SELECT CAST({N_SQL} AS BIGINT) AS n) GROUP BY n", ("ranked",))
+def _(spark, sf):
+    r, n = staged(spark, sf)
+    return S.precision_recall(r, S.share_of(n, SELECTED))
+
+
+@Q.add("sel_average_precision", f"SELECT {sc('avg(hit / CAST(rank AS DOUBLE))')} AS average_precision_ppm FROM (SELECT rank, row_number() OVER (ORDER BY rank) AS hit FROM ranked WHERE planted)", ("ranked",))
 def _(spark, sf):
-    return S.precision_recall(ranked(spark, sf), 1458)
+    return S.average_precision(ranked(spark, sf)).select(scaled("average_precision").alias("average_precision_ppm"))
+
+
+@Q.add("sel_below", "SELECT pair_id, score_milli FROM cpd WHERE score_milli < 2000000", ("cpd",))
+def _(spark, sf):
+    return S.below(scored(spark, sf), 2000.0).select("pair_id", "score_milli")
 
 
 @Q.add("sel_criteria_auc", " UNION ALL ".join(f"SELECT '{n}' AS criterion, {sc('1 - (sum(rank) FILTER (planted) - p * (p + 1) / 2.0) / (CAST(p AS DOUBLE) * (n - p))')} AS auc_ppm FROM (SELECT planted, row_number() OVER (ORDER BY {sc(e, '1e3')}, pair_id) AS rank, count(*) FILTER (planted) OVER () AS p, count(*) OVER () AS n FROM scores) GROUP BY p, n" for n, e in SQL.items()), ("scores",))
 def _(spark, sf):
     """How well each criterion ranks the planted pairs first: one scoring, one ranking per criterion."""
-    from ..sources import stage
-
     s, out = stage(pool_scores(spark, sf)), None
     for name, c in S.CRITERIA.items():
         one = S.area_under_curve(S.rank(s.withColumn("score", c()))).select(F.lit(name).alias("criterion"), scaled("auc").alias("auc_ppm"))
@@ -123,20 +143,25 @@ def _(spark, sf):
     return out
 
 
-@Q.add("recall_curve", "SELECT batch, CAST(sum(n) OVER (ORDER BY batch) AS BIGINT) AS n_pairs, CAST(sum(h) OVER (ORDER BY batch) AS BIGINT) AS hits FROM (SELECT CAST(ceil(rank / 365) AS BIGINT) AS batch, count(*) AS n, count(*) FILTER (planted) AS h FROM ranked GROUP BY 1)", ("ranked",))
+@Q.add("recall_curve", "SELECT batch, CAST(sum(n) OVER (ORDER BY batch) AS BIGINT) AS n_pairs, CAST(sum(h) OVER (ORDER BY batch) AS BIGINT) AS hits FROM (SELECT CAST(ceil(rank / z) AS BIGINT) AS batch, count(*) AS n, count(*) FILTER (planted) AS h FROM ranked, (SELECT " + SIZE_SQL + " AS z) GROUP BY 1)", ("ranked",))
 def _(spark, sf):
-    return S.recall_at(ranked(spark, sf), 365)
+    r, n = staged(spark, sf)
+    return S.recall_at(r, S.share_of(n, STEP, True))
 
 
-@Q.add("sel_overlap", f"SELECT {sc('corr(a.rank, b.r2)')} AS spearman_ppm, count(*) FILTER (a.rank <= 1458 AND b.r2 <= 1458) AS \"both\", {sc('count(*) FILTER (a.rank <= 1458 AND b.r2 <= 1458) / (2916.0 - count(*) FILTER (a.rank <= 1458 AND b.r2 <= 1458))')} AS jaccard_ppm FROM ranked a JOIN (SELECT pair_id, row_number() OVER (ORDER BY {sc(SQL['bi_ced'], '1e3')}, pair_id) AS r2 FROM scores) b USING (pair_id)", ("ranked",))
+@Q.add("sel_overlap", f"SELECT {sc('corr(a.rank, b.r2)')} AS spearman_ppm, count(*) FILTER (a.rank <= n AND b.r2 <= n) AS \"both\", {sc('count(*) FILTER (a.rank <= n AND b.r2 <= n) / CAST(2 * n - count(*) FILTER (a.rank <= n AND b.r2 <= n) AS DOUBLE)')} AS jaccard_ppm FROM ranked a JOIN (SELECT pair_id, row_number() OVER (ORDER BY {sc(SQL['bi_ced'], '1e3')}, pair_id) AS r2 FROM scores) b USING (pair_id), (SELECT {N_SQL} AS n) GROUP BY n", ("ranked",))
 def _(spark, sf):
-    return S.overlap(ranked(spark, sf), ranked(spark, sf, "bi_ced"), 1458)
+    s = stage(pool_scores(spark, sf))
+    a, b = (stage(S.rank(s.withColumn("score", S.CRITERIA[c]()))) for c in ("bi_cpd", "bi_ced"))
+    return S.overlap(a, b, S.share_of(a.count(), SELECTED))
 
 
 @Q.add("score_quantiles", "SELECT min(score_milli) AS lo, CAST(quantile_disc(score_milli, 0.5) AS BIGINT) AS mid, max(score_milli) AS hi FROM cpd", ("cpd",))
 def _(spark, sf):
-    s = scored(spark, sf).select(scaled("score", 1e3).alias("s"))
-    return s.agg(F.min("s").alias("lo"), F.expr("cast(percentile_disc(0.5) WITHIN GROUP (ORDER BY s) as bigint)").alias("mid"), F.max("s").alias("hi"))
+    r, n = staged(spark, sf)
+    # the middle is the pair of the middle rank: no task holds all values
+    mid = r.filter(F.col("rank") == (n + 1) // 2).select(F.col("score_milli").alias("mid"))
+    return r.agg(F.min("score_milli").alias("lo"), F.max("score_milli").alias("hi")).crossJoin(F.broadcast(mid)).select("lo", "mid", "hi")
 
 
 @Q.add("sel_mono_corpus", f"SELECT pair_id, {sc(SQL['mono_ced_tgt'], '1e3')} AS score_milli FROM scores WHERE h_in_tgt < h_out_tgt", ("scores",))
@@ -147,9 +172,8 @@ def _(spark, sf):
 
 # Learning curves
 
-STEPS, SIZE = 8, 365
 PARTS["ind"] = (("b1",), f"SELECT *, {BUCKET.format(chr(39) + 'split:' + chr(39) + ' || pair_id')} AS sb FROM b1 WHERE domain = 'in'")
-PARTS["tgt_rows"] = (("ind", "ranked"), f"SELECT 0 AS batch, tgt_tok AS tok FROM ind WHERE sb >= 20 UNION ALL SELECT CAST(ceil(rank / {SIZE}) AS BIGINT), tgt_tok FROM ranked JOIN b1 USING (pair_id) WHERE rank <= {STEPS * SIZE}")
+PARTS["tgt_rows"] = (("ind", "ranked"), f"SELECT 0 AS batch, tgt_tok AS tok FROM ind WHERE sb >= 20 UNION ALL SELECT CAST(ceil(rank / z) AS BIGINT), tgt_tok FROM ranked JOIN b1 USING (pair_id), (SELECT {SIZE_SQL} AS z)")
 _EV = "SELECT {k}, coalesce(tok[i], '</s>') AS w, CASE WHEN i = 1 THEN '<s>' ELSE tok[i - 1] END AS h FROM (SELECT *, unnest(generate_series(1, len(tok) + 1)) AS i FROM {t})"
 PARTS["cev"] = (("tgt_rows",), _EV.format(k="batch", t="tgt_rows"))
 PARTS["dev"] = (("ind",), "SELECT tgt_tok AS tok FROM ind WHERE sb BETWEEN 10 AND 19")
@@ -165,19 +189,21 @@ def _splits(spark, sf):
 @Q.add("curve_cumulative", "SELECT batch, CAST(sum(n) OVER (ORDER BY batch) AS BIGINT) AS events FROM (SELECT batch, count(*) AS n FROM cev GROUP BY batch)", ("cev",))
 def _(spark, sf):
     b, ind = _splits(spark, sf)
-    pool = S.batches(ranked(spark, sf), SIZE).filter(F.col("batch") <= STEPS).select("pair_id", "batch").join(b.select("pair_id", "tgt_tok"), "pair_id")
+    r, n = staged(spark, sf)
+    pool = S.batches(r, S.share_of(n, STEP, True)).select("pair_id", "batch").join(b.select("pair_id", "tgt_tok"), "pair_id")
     rows = ind.filter("split = 'train'").select(F.lit(0).cast("long").alias("batch"), "tgt_tok").union(pool.select("batch", "tgt_tok"))
     per = rows.groupBy("batch").agg(F.sum(F.size("tgt_tok") + 1).alias("n"))
     return per.select("batch", F.sum("n").over(Window.orderBy("batch")).alias("events"))
 
 
-CURVE = f"SELECT step, {{v}} AS objective FROM (SELECT step, pow(2, -sum(n * log2((cw + 0.1) / (hw + 0.1 * v))) / sum(n)) AS pp FROM (SELECT s.step, need.h, need.w, any_value(need.n) AS n, coalesce(sum(c.c), 0) AS cw FROM need CROSS JOIN (SELECT unnest(generate_series(0, {STEPS})) AS step) s LEFT JOIN (SELECT batch, h, w, count(*) AS c FROM cev GROUP BY ALL) c ON c.h = need.h AND c.w = need.w AND c.batch <= s.step GROUP BY s.step, need.h, need.w) a JOIN (SELECT s.step, n.h, coalesce(sum(c.c), 0) AS hw FROM (SELECT DISTINCT h FROM need) n CROSS JOIN (SELECT unnest(generate_series(0, {STEPS})) AS step) s LEFT JOIN (SELECT batch, h, count(*) AS c FROM cev GROUP BY ALL) c ON c.h = n.h AND c.batch <= s.step GROUP BY s.step, n.h) b USING (step, h) CROSS JOIN (SELECT count(DISTINCT w) + 1 AS v FROM cev) GROUP BY step)"
+CURVE = f"SELECT step, {{v}} AS objective FROM (SELECT step, pow(2, -sum(n * log2((cw + 0.1) / (hw + 0.1 * v))) / sum(n)) AS pp FROM (SELECT s.step, need.h, need.w, any_value(need.n) AS n, coalesce(sum(c.c), 0) AS cw FROM need CROSS JOIN (SELECT DISTINCT batch AS step FROM tgt_rows) s LEFT JOIN (SELECT batch, h, w, count(*) AS c FROM cev GROUP BY ALL) c ON c.h = need.h AND c.w = need.w AND c.batch <= s.step GROUP BY s.step, need.h, need.w) a JOIN (SELECT s.step, n.h, coalesce(sum(c.c), 0) AS hw FROM (SELECT DISTINCT h FROM need) n CROSS JOIN (SELECT DISTINCT batch AS step FROM tgt_rows) s LEFT JOIN (SELECT batch, h, count(*) AS c FROM cev GROUP BY ALL) c ON c.h = n.h AND c.batch <= s.step GROUP BY s.step, n.h) b USING (step, h) CROSS JOIN (SELECT count(DISTINCT w) + 1 AS v FROM cev) GROUP BY step)"
 
 
 def _curve(spark, sf):
     b, ind = _splits(spark, sf)
-    r = ranked(spark, sf).join(b.select("pair_id", "tgt_tok"), "pair_id")
-    return S.perplexity_curve(ind.filter("split = 'train'"), r, ind.filter("split = 'curve'"), SIZE, STEPS)
+    r, n = staged(spark, sf)
+    size = S.share_of(n, STEP, True)
+    return S.perplexity_curve(ind.filter("split = 'train'"), r.join(b.select("pair_id", "tgt_tok"), "pair_id"), ind.filter("split = 'curve'"), size, -(-n // size))
 
 
 @Q.add("curve_ppl", CURVE.format(v=sc("pp", "1e3")), ("cev", "need"))
@@ -190,14 +216,17 @@ def _(spark, sf):
     return _curve(spark, sf).agg(F.min(F.struct(scaled("objective", 1e3).alias("o"), "step"))["step"].alias("best_step"))
 
 
-TOY = "(VALUES (0, 20.0), (1, 22.5), (2, 24.0), (3, 23.5), (4, 24.5), (5, 24.1), (6, 23.9), (7, 30.0))"
+_STOP = f"WITH crv AS ({{c}}), fall AS (SELECT step, objective, objective > lag(objective) OVER (ORDER BY step) AND lag(objective) OVER (ORDER BY step) > lag(objective, 2) OVER (ORDER BY step) AS f FROM crv), stop AS (SELECT coalesce(min(step) FILTER (f), max(step)) AS stop_step FROM fall) SELECT stop_step, step AS best_step FROM stop, crv WHERE step <= stop_step ORDER BY objective, step LIMIT 1"
 
 
-@Q.add("curve_stop_rule", f"SELECT stop_step, step AS best_step FROM (SELECT min(step) AS stop_step FROM (SELECT step, objective < lag(objective) OVER (ORDER BY step) AND lag(objective) OVER (ORDER BY step) < lag(objective, 2) OVER (ORDER BY step) AS f FROM {TOY} t(step, objective)) WHERE f), {TOY} c(step, objective) WHERE step <= stop_step ORDER BY objective DESC, step LIMIT 1")
+@Q.add("curve_stop_rule")
 def _(spark, sf):
-    rows = [(0, 20.0), (1, 22.5), (2, 24.0), (3, 23.5), (4, 24.5), (5, 24.1), (6, 23.9), (7, 30.0)]
-    return S.stop_step(spark.createDataFrame(rows, "step int, objective double"))
+    """Where the perplexity curve of the tables ends: after two rises in a row, or with the pool; and its best step."""
+    c = _curve(spark, sf).select("step", scaled("objective", 1e3).alias("objective"))
+    return S.stop_step(c, lower_is_better=True)
+
 
+Q.oracle["curve_stop_rule"] = "SELECT * FROM (" + _STOP.format(c=Q.oracle["curve_ppl"]) + ")"
 
 # Mixtures of language models: the in-domain and the pool's target side, on the tuning split
 
