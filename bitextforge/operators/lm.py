@@ -258,6 +258,24 @@ def dual_counts(bt: DataFrame) -> tuple[DataFrame, DataFrame, DataFrame]:
     return c2, c1, v
 
 
+def backoff_entropy(bt: DataFrame, score: DataFrame, extra: list[str], k: int = 5, method: str = "kneser_ney") -> DataFrame:
+    """The columns of dual_entropy under interpolated back-off models of order k, two domains by two sides.
+
+    Both domains' models of a side are counted and estimated in one job, keyed by domain;
+    each kind of event is looked up once in each.
+    """
+    out = None
+    for side in ("src", "tgt"):
+        tok = f"{side}_tok"
+        model = estimate(count(bt, tok, k, ("domain",)), k, method, ("domain",))
+        both = score.select(*extra, tok, F.explode(F.array(F.lit("in"), F.lit("pool"))).alias("domain"))
+        h = token_logprob(events(both, tok, k), model, list(extra)).groupBy(*extra)
+        of = lambda m, d: (-F.avg(F.when(F.col("domain") == d, F.col("lp")))).alias(f"h_{m}_{side}")  # noqa: B023, E731
+        one = h.agg(of("in", "in"), of("out", "pool"), F.count_if(F.col("domain") == "in").alias(f"n_{side}"))
+        out = one if out is None else out.join(one, list(extra))
+    return out
+
+
 def dual_entropy(bt: DataFrame, score: DataFrame, extra: list[str], delta: float = 0.1) -> DataFrame:
     """Cross-entropies of both sides of each pair under both models, in one row per pair.
 

@@ -135,11 +135,12 @@ def _(spark, sf):
 
 @Q.add("t4_systems")
 def _(spark, sf):
-    """In-domain, merged and interpolated systems on the test set, with URLs protected in the last."""
+    """In-domain, merged and interpolated systems on the test set; the last has weights fitted on the tuning set and protects URLs."""
     ind, _, sel = corpora(spark, sf)
     test = {"test": held(ind, "test")}
     parts = [stage(D.aligned(ind.filter("split = 'train'"))), stage(D.aligned(sel))]
-    systems = [D.train("in_domain", parts[:1]), D.train("merged", parts), D.train("mixed", parts, "mix", protect=True)]
+    dev = stage(D.aligned(ind.filter("split = 'tune'")))
+    systems = [D.train("in_domain", parts[:1]), D.train("merged", parts), D.train("mixed", parts, "mix", protect=True, dev=dev)]
     out = None
     for s in systems:
         one = evaluate(spark, s, test)
@@ -147,6 +148,16 @@ def _(spark, sf):
     return _milli(out)
 
 
+@Q.add("t4_mixture_weights")
+def _(spark, sf):
+    """The interpolated system's weights of the in-domain models, fitted on the tuning set: the table's features and the language model."""
+    ind, _, sel = corpora(spark, sf)
+    gold = ["pair_id", "src_tok", "tgt_tok", "links"]
+    parts = [ind.filter("split = 'train'").select(*gold), sel.select(*gold)]
+    s = D.train("mixed", parts, "mix", dev=ind.filter("split = 'tune'").select(*gold))
+    return spark.createDataFrame(sorted(s.mixture.items()), "model string, lam double").select("model", scaled("lam").alias("lam_ppm"))
+
+
 def _small(spark, sf):
     """A system from the gold links of the in-domain training part."""
     ind, *_ = corpora(spark, sf)

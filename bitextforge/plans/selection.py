@@ -55,6 +55,14 @@ def _(spark, sf):
     return pool_scores(spark, sf).select("pair_id", *(scaled(c).alias(c) for c in ("h_in_src", "h_out_src", "h_in_tgt", "h_out_tgt")), "n_src", "n_tgt")
 
 
+@Q.add("sel_bi_cpd_kn")
+def _(spark, sf):
+    """The bilingual cross-perplexity difference under 5-gram modified Kneser-Ney models of both domains and sides."""
+    b = C.cipher_bitext(spark, sf).select("pair_id", "domain", "planted", "src_tok", "tgt_tok")
+    s = L.backoff_entropy(b, b.filter("domain = 'pool'"), ["pair_id"], 5)
+    return s.select("pair_id", scaled(S.CRITERIA["bi_cpd"](), 1e3).alias("score_milli"))
+
+
 @Q.add("sel_random", "SELECT pair_id, md5('select:' || pair_id) AS k FROM b1 WHERE domain = 'pool'", ("b1",))
 def _(spark, sf):
     return C.cipher_bitext(spark, sf).filter("domain = 'pool'").select("pair_id", S.random_order().alias("k"))

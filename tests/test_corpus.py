@@ -70,3 +70,42 @@ def test_queries_equal_sql(spark, sf_dir, name):
     got = c.execute(plans.ORACLE[name])
     at = [[d[0] for d in got.description].index(x) for x in df.columns]
     assert sorted(tuple(map(str, r)) for r in df.collect()) == sorted(tuple(str(r[i]) for i in at) for r in got.fetchall())
+
+
+def test_numbers_within_groups_of_any_size(spark):
+    rows = [("big" if i % 10 else "small", i * 7919 % 1000) for i in range(1000)]
+    df = spark.createDataFrame(rows, "g string, x int").repartition(5)
+    got = C.numbered(df, ["g"], ["x"], "k").collect()
+    for g in ("big", "small"):
+        part = sorted((r.x, r.k) for r in got if r.g == g)
+        assert [k for _, k in part] == list(range(1, len(part) + 1))
+
+
+def test_language_of_both_sides(spark):
+    docs = [("en", "the house and the garden"), ("de", "das haus und der garten")]
+    w = C.profile_weights(C.language_profiles(spark.createDataFrame(docs, "lang string, text string"), (2,)), 2)
+    bt = spark.createDataFrame([("1", "the garden", "der garten"), ("2", "der garten", "das haus"), ("3", "the house", None), ("4", "", "")], "pair_id string, src string, tgt string")
+    got = {r.pair_id: (r.src_lang, r.tgt_lang) for r in C.pair_languages(bt, w, 2).collect()}
+    assert got["1"] == ("en", "de") and got["2"] == ("de", "de") and got["3"][0] == "en" and len(got) == 4
+    r = {x.pair_id: x.reason for x in C.reasons(C.first_pass(C.pair_languages(bt, w, 2)), tol=10.0, language=(F.col("src_lang") == "en") & (F.col("tgt_lang") == "de")).collect()}
+    assert r == {"1": "kept", "2": "language"}
+
+
+def test_sql_twins_of_whole_queries(spark, sf_dir):
+    """A sample of registered queries against their SQL in DuckDB, as multisets of rows."""
+    import os
+
+    import duckdb
+
+    from bitextforge import plans
+
+    con = duckdb.connect()
+    for f in os.listdir(sf_dir):
+        if f.endswith(".parquet"):
+            con.execute(f"CREATE VIEW {f[:-8]} AS SELECT * FROM '{sf_dir}/{f}'")
+    for name in ("clean_reason_codes", "clean_language_pair", "counts_of_counts", "lm_normalisation", "lm_entropy", "bleu_sentence", "bleu_cased", "sel_batches", "rank_to_batch_range", "sel_average_precision", "curve_stop_rule", "phrase_relative", "score_quantiles"):
+        df = plans.QUERIES[name](spark, sf_dir)
+        cols = sorted(df.columns)
+        got = con.execute(plans.ORACLE[name])
+        at = [[d[0] for d in got.description].index(c) for c in cols]
+        assert sorted(repr(tuple(r)) for r in df.select(*(f"`{c}`" for c in cols)).collect()) == sorted(repr(tuple(r[i] for i in at)) for r in got.fetchall()), name

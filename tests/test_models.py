@@ -145,3 +145,50 @@ def test_counts_by_hand(spark, seg):
             want[(x,), y] += 1
     assert c == dict(want)
     assert math.isclose(sum(c.values()), sum(len(t.split()) + 1 for t in TEXTS))
+
+
+def test_order_five_scores_of_pairs_equal_plain_version(spark):
+    # every pair's entropies on both sides under both domains' 5-gram models
+    rows = [(f"{d}{i}", d, t.split(), t.split()[::-1]) for d, texts in (("in", TEXTS[::2]), ("pool", TEXTS[1::2])) for i, t in enumerate(texts)]
+    bt = spark.createDataFrame(rows, "pair_id string, domain string, src_tok array<string>, tgt_tok array<string>")
+    got = {r.pair_id: r for r in L.backoff_entropy(bt, bt.filter("domain = 'pool'"), ["pair_id"], 5).collect()}
+    for side, at in (("src", 2), ("tgt", 3)):
+        for name, domain in (("in", "in"), ("out", "pool")):
+            p, _ = kneser_ney([r[at] for r in rows if r[1] == domain], 5)
+            for r in rows:
+                if r[1] == "pool":
+                    w = ["<s>"] * 4 + r[at] + ["</s>"]
+                    h = -sum(math.log2(p(w[i], w[i - 4 : i])) for i in range(4, len(w))) / (len(w) - 4)
+                    assert got[r[0]][f"h_{name}_{side}"] == pytest.approx(h, rel=1e-9)
+
+
+def test_every_context_sums_to_one(spark, seg):
+    for method in ("kneser_ney", "absolute", "witten_bell"):
+        rows = L.normalisation(L.estimate(L.count(seg, "tok", 2), 2, method)).collect()
+        assert len(rows) > 3 and all(r.total == pytest.approx(1) for r in rows)
+
+
+def test_pruned_counts(spark, seg):
+    full = {(tuple(r.hist), r.word): r.c for r in L.count(seg, "tok", 2).collect()}
+    kept = {(tuple(r.hist), r.word): r.c for r in L.prune(L.count(seg, "tok", 2), {2: 2}, 2).collect()}
+    assert kept == {k: c for k, c in full.items() if k[0] == ("<s>",) or c >= 2} and len(kept) < len(full)
+
+
+def test_fitted_language_model_weight_is_the_best_of_a_grid(spark):
+    from bitextforge.operators import decoding as D
+
+    a = ({("", "x"): -0.2, ("", "y"): -1.0, ("<s>", "x"): -0.1}, {}, -3.0)
+    b = ({("", "x"): -1.0, ("", "y"): -0.2, ("<s>", "y"): -0.1}, {}, -3.0)
+    dev = spark.createDataFrame([(["x", "x", "y"],), (["x", "y"],)], "tgt_tok array<string>")
+    events = [(h, w) for t in (["x", "x", "y"], ["x", "y"]) for h, w in zip(["<s>", *t], [*t, "</s>"], strict=True)]
+    loss = lambda lam: -sum(math.log(lam * 10 ** D._gram(a, *e) + (1 - lam) * 10 ** D._gram(b, *e)) for e in events)
+    best = min((i / 1000 for i in range(1001)), key=loss)
+    assert D.model_weight([a, b], dev, 500) == pytest.approx(best, abs=0.01)
+
+
+def test_average_precision_and_threshold(spark):
+    r = spark.createDataFrame([(i, i in (1, 3, 6)) for i in range(1, 8)], "rank long, planted boolean")
+    assert S.average_precision(r).first()[0] == pytest.approx((1 / 1 + 2 / 3 + 3 / 6) / 3)
+    df = spark.createDataFrame([("a", 1.0), ("b", 2.0), ("c", 3.0)], "pair_id string, score double")
+    assert {x.pair_id for x in S.below(df, 2.0).collect()} == {"a"}
+    assert S.share_of(1000, 291, True) == 30 and S.share_of(0, 291, True) == 1 and S.share_of(1000, 1164) == 116
