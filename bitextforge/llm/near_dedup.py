@@ -131,8 +131,8 @@ def _bands(batches):
         if not n:
             continue
         key = _keys(np.frombuffer(b"".join(batch.column("registers").to_pylist()), np.uint8))
-        ids = np.repeat(np.asarray(batch.column("doc_id")), BANDS)
-        yield pa.RecordBatch.from_arrays([pa.array(K.signed(key.reshape(-1))), pa.array(ids)], ["band", "doc_id"])
+        ids, long = (np.repeat(np.asarray(batch.column(c)), BANDS) for c in ("doc_id", "n_shingles"))
+        yield pa.RecordBatch.from_arrays([pa.array(K.signed(key.reshape(-1))), pa.array(ids), pa.array(long)], ["band", "doc_id", "long"])
 
 
 def _estimate(threshold):
@@ -188,7 +188,7 @@ def _met(groups: DataFrame) -> DataFrame:
     return every.union(stars.select(F.least("doc_id", "p").alias("a"), F.greatest("doc_id", "p").alias("b"))).distinct()
 
 
-def _cells(groups: DataFrame, merged: DataFrame | None, reps: DataFrame, block: int) -> DataFrame:
+def _cells(groups: DataFrame, merged: DataFrame | None, block: int) -> DataFrame:
     """(band, i, j, right, doc_id, component): the members of bands of several components, in cells of two blocks.
 
     A band's largest component needs no comparing with itself: its blocks only meet those
@@ -196,10 +196,9 @@ def _cells(groups: DataFrame, merged: DataFrame | None, reps: DataFrame, block:
     rows; on the diagonal all rows are left ones and meet each other.
     """
     if merged is None:
-        named = groups.select("band", "doc_id", F.col("doc_id").alias("component"))
+        named = groups.select("band", "doc_id", "long", F.col("doc_id").alias("component"))
     else:
-        named = groups.join(merged.withColumnRenamed("node", "doc_id"), "doc_id", "left").select("band", "doc_id", F.coalesce("component", "doc_id").alias("component"))
-    named = named.join(reps.select("doc_id", F.col("n_shingles").alias("long")), "doc_id")
+        named = groups.join(merged.withColumnRenamed("node", "doc_id"), "doc_id", "left").select("band", "doc_id", "long", F.coalesce("component", "doc_id").alias("component"))
     sizes = named.groupBy("band", "component").agg(F.count("*").alias("n"), F.sum("long").alias("long"))
     per = sizes.groupBy("band").agg(F.max(F.struct("n", "component", "long")).alias("main"), F.sum("n").alias("n"), F.sum("long").alias("long"), F.count("*").alias("parts")).filter("parts > 1")
     blocks = lambda n, long: F.greatest(F.ceil(n / block), F.ceil(long / LONG)).cast("int")
@@ -312,13 +311,13 @@ def _across(k, percent):
 
 def _rest(groups: DataFrame, merged: DataFrame | None, reps: DataFrame, docs: DataFrame, k: int, percent: int, block: int) -> DataFrame | None:
     """The components after every pair of two components that shares one of these bands is compared."""
-    cells = cut(_cells(groups, merged, reps, block))
+    cells = cut(_cells(groups, merged, block))
     n = cells.count()
     if not n:
         dispose(cells)
         return merged
     texts = _texts(docs, cells.select("doc_id").distinct())
-    rows = cells.join(reps, "doc_id").join(texts, "doc_id").repartition("band", "i", "j").sortWithinPartitions("band", "i", "j")
+    rows = cells.join(reps.join(texts, "doc_id"), "doc_id").repartition("band", "i", "j").sortWithinPartitions("band", "i", "j")
     found = cut(rows.mapInArrow(_across(k, percent), "a long, b long"))
     if not found.isEmpty():
         merged = joined(merged, found.distinct())
@@ -393,7 +392,7 @@ def classes(docs: DataFrame, k: int = 5, percent: int = 80, block: int = BLOCK)
     drawn = cut(sketches(docs, k))
     equal = drawn.filter("n_shingles > 0 and doc_id is not null").groupBy("s1", "s2").agg(F.min("doc_id").alias("rep"), F.count("*").alias("copies"))
     reps = cut(drawn.join(equal.select(F.col("rep").alias("doc_id")), "doc_id", "left_semi").select("doc_id", "n_shingles", "registers"))
-    bands = reps.select("doc_id", "registers").mapInArrow(_bands, "band long, doc_id long")
+    bands = reps.mapInArrow(_bands, "band long, doc_id long, long long")
     crowded = bands.groupBy("band").agg(F.count("*").alias("members")).filter("members > 1")
     groups = cut(bands.join(crowded, "band"))
     near = cut(_near(_met(groups), reps, percent))
