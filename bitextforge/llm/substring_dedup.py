@@ -13,9 +13,10 @@ Plan, with little data moved however large the corpus is:
    the smallest document id of each hash; a join returns the repeated positions.
 4. Repeated positions merge into maximal removal intervals per document.
 
-Every exchange is a keyed aggregation with partial sums or a join. The joins take the keys in
-another form than the aggregations before them: both their sides are then exchanges of
-their own, and Spark may split the partition of a passage that a third of all documents hold.
+Every exchange is a keyed aggregation with partial sums or a join. The join of the windows
+takes its key in another form than the aggregation before it: both its sides are then
+exchanges of their own, and Spark may split the partition of a passage that a third of all
+documents hold. The join of the representatives, of one row for some 18 words, stays as it is.
 """
 
 from __future__ import annotations
@@ -123,7 +124,7 @@ def repeated_windows(docs: DataFrame, width: int = 50) -> DataFrame:
     docs = _keyed(docs).filter("doc_id is not null")
     reps = docs.mapInArrow(_emit_representatives(width, sub), "rep long, doc_id long")
     shared = reps.groupBy("rep").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).filter("low < high").select("rep", "low")
-    held = reps.withColumn("key", _other("rep")).join(shared.select(_other("rep").alias("key"), "low"), "key").groupBy("doc_id").agg(F.array_sort(F.collect_list(F.struct("rep", (F.col("doc_id") > F.col("low")).alias("later")))).alias("reps"))
+    held = reps.join(shared, "rep").groupBy("doc_id").agg(F.array_sort(F.collect_list(F.struct("rep", (F.col("doc_id") > F.col("low")).alias("later")))).alias("reps"))
     held = held.select("doc_id", F.col("reps.rep").alias("shared"), F.col("reps.later").alias("later"))
     windows = docs.join(held, "doc_id").select("doc_id", "text", "shared", "later").mapInArrow(_emit_windows(width, sub), "h long, g int, doc_id long, pos int, later boolean")
     first = windows.groupBy("h", "g").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).filter("low < high").select("h", "g", "low")
