@@ -11,7 +11,7 @@ from ..operators import metrics as X
 from ..sources import load, stage
 from .catalog import PARTS, Catalog
 from .catalog import scaled as sc
-from .selection import ranked
+from .selection import STEP, ranked, staged
 from .translation import bitext
 
 Q = Catalog()
@@ -186,13 +186,15 @@ def _(spark, sf):
 
 @Q.add("curve_bleu")
 def _(spark, sf):
-    """BLEU on the curve set with the first 0, 1, 2.. batches of ranked pairs, until it has fallen twice in a row."""
+    """BLEU on the curve set with the first 0, 1, 2.. batches of the whole ranking, until it has fallen twice in a row."""
     from ..operators import selection as S
 
     ind, pool, _ = corpora(spark, sf)
     gold = ["pair_id", "src_tok", "tgt_tok", "links"]
     base, dev = ind.filter("split = 'train'").select(*gold), held(ind, "curve")
-    order = stage(pool.join(S.batches(ranked(spark, sf), 365).select("pair_id", "batch"), "pair_id").select(*gold, "batch"))
+    r, n = staged(spark, sf)
+    size = S.share_of(n, STEP, True)
+    order = stage(pool.join(S.batches(r, size).select("pair_id", "batch"), "pair_id").select(*gold, "batch"))
 
     def score(b):
         parts = [base] + ([order.filter(F.col("batch") <= b).select(*gold)] if b else [])
@@ -200,7 +202,7 @@ def _(spark, sf):
         hyp = s.translate(dev.select("sent_id", "src"), distortion=1, beam=10).select("sent_id", "hyp").join(dev.select("sent_id", "ref"), "sent_id")
         return X.bleu(X.bleu_statistics(hyp)).first().bleu
 
-    trace, best = S.run_curve(score, 4)
+    trace, best = S.run_curve(score, -(-n // size))
     return spark.createDataFrame([(b, v, b == best) for b, v in trace], "step int, bleu double, best boolean").select("step", scaled("bleu", 1e3).alias("bleu_milli"), "best")
 
 
