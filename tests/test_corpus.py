@@ -109,3 +109,20 @@ def test_sql_twins_of_whole_queries(spark, sf_dir):
         got = con.execute(plans.ORACLE[name])
         at = [[d[0] for d in got.description].index(c) for c in cols]
         assert sorted(repr(tuple(r)) for r in df.select(*(f"`{c}`" for c in cols)).collect()) == sorted(repr(tuple(r[i] for i in at)) for r in got.fetchall()), name
+
+
+def test_grams_of_batches_equal_grams_of_rows(spark, monkeypatch):
+    # profiles and predictions without a row for each gram are those of the join
+    texts = [("en", "The house"), ("en", ""), ("de", "Über öde Häuser"), ("de", "𝒳é"), (None, "x"), ("en", None)]
+    df = spark.createDataFrame([(i % 4, lang, t) for i, (lang, t) in enumerate(texts)], "id int, lang string, text string")
+    for n in (1, 2, 3):
+        got = {(r.lang, r.gram): r.cnt for r in C.language_profiles(df, (n,)).collect()}
+        rows = df.filter("text is not null").select("lang", F.explode(C.char_grams("text", n)).alias("gram")).groupBy("lang", "gram").count().collect()
+        assert got == {(r.lang, r.gram): r["count"] for r in rows}
+        w = C.profile_weights(C.language_profiles(df.filter("lang is not null"), (n,)), n)
+        plain = sorted(map(tuple, C.predict_language_by_join(df, "id", w, n).collect()))
+        monkeypatch.setattr(C, "predict_language_by_join", None)
+        assert sorted(map(tuple, C.predict_language(df, "id", w, n).collect())) == plain
+        monkeypatch.undo()
+    none = spark.createDataFrame([], "gram string, lang string, lp double")
+    assert C.predict_language(df, "id", none, 2).collect() == []
