@@ -4,7 +4,8 @@ A document's worth is linear in features of its text. Every preference pair (a d
 labelled good over one labelled bad) contributes the logistic loss of the difference of
 their features; so documents get scores that rank, whatever the share of bad ones. The
 threshold is the quantile of the learnt documents' scores at the share of bad ones among all
-labelled documents: where a class is sampled, its rows weigh as many as they stand for.
+labelled documents. Every labelled document is learnt from: features are computed where the
+texts lie, and each Newton step sums the pairs of all blocks of labelled documents.
 """
 
 from __future__ import annotations
@@ -12,9 +13,11 @@ from __future__ import annotations
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
+from ..sources import stage
 from . import kernel as K
-from .labelled import SAMPLE, chosen, class_weights, gathered, scored
+from .labelled import chosen, class_weights, gathered, scored
 
 NAMES = ("log_words", "capitals", "digits", "signs", "odd_signs", "non_ascii", "word_length", "long_words", "distinct_words", "repeats", "top_word", "line_length", "repeated_lines", "ends", "signed_words", "bars")
 WIDTH = len(NAMES)
@@ -77,6 +80,46 @@ def _sigmoid(z):
     return 1 / (1 + np.exp(-np.clip(z, -40, 40)))
 
 
+#: Labelled documents of a block, pairs drawn for each document of a block, pairs worked on at once.
+BLOCK, PAIRS, AT_ONCE = 12_000, 5, 20_000
+
+
+def _matrix(col: pa.Array) -> np.ndarray:
+    return np.asarray(col.flatten(), float).reshape(-1, WIDTH)
+
+
+def _pairs(y: np.ndarray, block: int):
+    """Index arrays (good, bad) in which every document of a block that holds both classes takes part."""
+    good, bad = np.flatnonzero(y == 1), np.flatnonzero(y == 0)
+    if not len(good) or not len(bad):
+        return
+    n, rng = max(PAIRS * len(y), len(good), len(bad)), np.random.default_rng([8, block])
+    a, b = (np.concatenate([rng.permutation(side) for _ in range(-(-n // len(side)))])[:n] for side in (good, bad))
+    for k in range(0, n, AT_ONCE):
+        yield a[k : k + AT_ONCE], b[k : k + AT_ONCE]
+
+
+def _sums(rows: DataFrame, part) -> np.ndarray:
+    """The sum over all blocks of part(x, y, block), in the order of blocks."""
+
+    def run(batches):
+        held = [b for b in batches if b.num_rows]
+        if not held:
+            return
+        t = pa.Table.from_batches(held).sort_by([("block", "ascending"), ("doc_id", "ascending")]).combine_chunks()
+        block, y, x = t.column("block").to_numpy(), t.column("label").to_numpy(), _matrix(t.column("x").combine_chunks())
+        cut = np.concatenate([[0], np.flatnonzero(np.diff(block)) + 1, [len(block)]])
+        for a, b in zip(cut, cut[1:], strict=False):
+            s = part(x[a:b], y[a:b], int(block[a]))
+            yield pa.RecordBatch.from_arrays([pa.array([int(block[a])], pa.int64()), pa.array([s.tolist()], pa.list_(pa.float64()))], ["block", "s"])
+
+    got = rows.mapInArrow(run, "block long, s array<double>").toArrow().sort_by("block")
+    total = 0.0
+    for s in got.column("s"):
+        total = total + np.asarray(s.values, float)
+    return total
+
+
 class BradleyTerry:
     """Worths from preference pairs; scores in 0..1 whose value `at` lies on the quantile threshold."""
 
@@ -114,6 +157,58 @@ class BradleyTerry:
         self.slope = 6 / max(high - low, 1e-6)
         self.shift = float(np.log(at / (1 - at)))
 
+    @classmethod
+    def of_all(cls, rows: DataFrame, at: float = 0.3, ridge: float = 1e-3) -> BradleyTerry:
+        """The model of all rows (block, doc_id, label, x), staged and dealt out by block.
+
+        In a block every document of the rarer class meets others of the other class and each
+        of these it: PAIRS pairs for each document, drawn by its number.
+        """
+        m = cls.__new__(cls)
+        n, good = rows.agg(F.count("*"), F.coalesce(F.sum("label"), F.lit(0))).first()
+        m.known, m.share = 0 < good < n, good / n if n else 1.0
+        if not m.known:
+            return m
+        levels = [0.02, 0.1, 0.5, 0.9, 0.98]
+        got = rows.agg(*(F.percentile_approx(F.col("x")[i], levels, 10_000) for i in range(WIDTH))).first()
+        m.knots = np.unique(np.array(got, float).T, axis=0)
+        sums = _sums(rows, lambda x, y, _: np.concatenate([[len(x)], m._expand(x).sum(axis=0)]))
+        mean = sums[1:] / sums[0]
+        sums = _sums(rows, lambda x, y, _: np.concatenate([[len(x)], ((m._expand(x) - mean) ** 2).sum(axis=0)]))
+        m.mean, m.scale = mean, np.sqrt(sums[1:] / sums[0]) + 1e-6
+        width = len(m.mean)
+        beta = np.zeros(width)
+        for _ in range(25):  # Newton steps on the logistic loss of the differences
+
+            def step(x, y, block, beta=beta):
+                z = (m._expand(x) - m.mean) / m.scale
+                total = np.zeros(1 + width + width * width)
+                for a, b in _pairs(y, block):
+                    d = z[a] - z[b]
+                    p = _sigmoid(d @ beta)
+                    total += np.concatenate([[len(d)], d.T @ (1 - p), ((d * (p * (1 - p))[:, None]).T @ d).reshape(-1)])
+                return total
+
+            s = _sums(rows, step)
+            pairs = max(s[0], 1)
+            move = np.linalg.solve(s[1 + width :].reshape(width, width) / pairs + ridge * np.eye(width), s[1 : 1 + width] / pairs - ridge * beta)
+            beta = beta + move
+            if np.abs(move).max() < 1e-6:
+                break
+        m.beta = beta
+
+        def worths(batches):
+            for batch in batches:
+                yield pa.RecordBatch.from_arrays([pa.array(m.worth(_matrix(batch.column("x"))), pa.float64())], ["w"])
+
+        w = rows.select("x").mapInArrow(worths, "w double")
+        m.cut = float(w.agg(F.percentile_approx("w", 1 - m.share, 1_000_000)).first()[0])
+        low, high = w.agg(F.avg(F.when(F.col("w") < m.cut, F.col("w"))), F.avg(F.when(F.col("w") >= m.cut, F.col("w")))).first()
+        low, high = (m.cut if v is None else v for v in (low, high))
+        m.slope = 6 / max(high - low, 1e-6)
+        m.shift = float(np.log(at / (1 - at)))
+        return m
+
     def _expand(self, x):
         return np.concatenate([x, *(np.maximum(x - k, 0) for k in self.knots)], axis=1)
 
@@ -126,9 +221,26 @@ class BradleyTerry:
         return _sigmoid(self.slope * (self.worth(x) - self.cut) + self.shift)
 
 
-def fit(docs: DataFrame, labels: DataFrame, per_class: int = SAMPLE) -> BradleyTerry:
-    """Learns from at most `per_class` labelled documents of each class (labels: doc_id, quality), weighted to the true shares."""
-    return BradleyTerry(*gathered(chosen(docs, labels, "quality", per_class), lambda col, _: features(col), WIDTH), weights=class_weights(labels, "quality", per_class))
+def fit(docs: DataFrame, labels: DataFrame, per_class: int | None = None) -> BradleyTerry:
+    """Learns from every labelled document (labels: doc_id, quality).
+
+    With `per_class`, from at most so many of each class, weighted to the true shares.
+    """
+    if per_class is not None:
+        return BradleyTerry(*gathered(chosen(docs, labels, "quality", per_class), lambda col, _: features(col), WIDTH), weights=class_weights(labels, "quality", per_class))
+    of = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("quality").cast("int").alias("label")).filter("doc_id is not null and label in (0, 1)")
+    n, rare = of.agg(F.count("*"), F.least(F.count_if(F.col("label") == 0), F.count_if(F.col("label") == 1))).first()
+    blocks = max(1, min(-(-n // BLOCK), rare // 500))
+
+    def run(batches):
+        for batch in batches:
+            x = features(batch.column("text"))
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.FixedSizeListArray.from_arrays(pa.array(x.reshape(-1)), WIDTH).cast(pa.list_(pa.float64()))], ["doc_id", "x"])
+
+    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    rows = texts.mapInArrow(run, "doc_id long, x array<double>").join(of, "doc_id")
+    block = F.pmod(F.xxhash64("doc_id"), F.lit(blocks)).cast("long")
+    return BradleyTerry.of_all(stage(rows.select(block.alias("block"), "doc_id", "label", "x").repartition(blocks, "block")))
 
 
 def score(docs: DataFrame, model: BradleyTerry) -> DataFrame:

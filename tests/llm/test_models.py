@@ -344,3 +344,20 @@ def test_pipeline(spark, sf_dir):
         else:
             assert after.columns == list(P.COLUMNS)
         before = after
+
+
+def test_quality_learns_from_every_labelled_document(spark, monkeypatch):
+    # the rows beyond the first 6,000 of a class count, and each document of a block is in a pair
+    y = np.array([1] * 70 + [0] * 30)
+    seen = np.concatenate([np.concatenate(p) for p in quality._pairs(y, 3)])
+    assert set(seen.tolist()) == set(range(100))
+    docs = spark.range(1500).selectExpr("id AS doc_id", "CASE WHEN id % 3 = 0 THEN '## ' || id || ' | | $$ x' ELSE 'A plain sentence of words number ' || id || '.' END AS text")
+    labels = docs.selectExpr("doc_id", "CAST(doc_id % 3 <> 0 AS INT) AS quality")
+    monkeypatch.setattr(quality, "BLOCK", 300)
+    met = []
+    real = quality._sums
+    monkeypatch.setattr(quality, "_sums", lambda rows, part: met.append(rows.count()) or real(rows, part))
+    m = quality.fit(docs, labels)
+    assert set(met) == {1500}
+    got = {r.doc_id: r.score >= 0.3 for r in quality.score(docs, m).collect()}
+    assert sum(got[i] == (i % 3 != 0) for i in got) >= 1490
