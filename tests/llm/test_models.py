@@ -317,6 +317,17 @@ def test_licences_of_notices_not_trained_on():
     assert all(cue.search(t) for ts in licences.TEMPLATES.values() for t in ts) and all(cue.search(t) for _, t in notices)
 
 
+def test_licences_cut_texts_once(spark):
+    # the paragraphs' exchange feeds the classifier and the documents
+    df = licences.scan(spark.createDataFrame([(i, f"Some text {i}.\nReleased under the MIT License.") for i in range(50)], "doc_id long, text string"))
+    assert {(r.family, r.n_licensed) for r in df.collect()} == {("mit", 1)}
+    assert "ReusedExchange" in df._jdf.queryExecution().executedPlan().toString()
+
+
+def test_paragraphs_without_words_have_no_class(spark):
+    assert [r.paragraph for r in licences.classify(spark.createDataFrame([("--- !",), ("",), ("MIT",)], "paragraph string")).collect()] == ["MIT"]
+
+
 def test_licences_of_an_empty_table(spark):
     assert licences.scan(spark.createDataFrame([], "doc_id long, text string")).count() == 0
     same = licences.scan(spark.createDataFrame([(1, "MIT License"), (1, "MIT License"), (None, "MIT License")], "doc_id long, text string")).collect()
