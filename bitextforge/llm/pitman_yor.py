@@ -9,7 +9,8 @@ gathered grows with the corpus.
    could not hold them.
 2. The tokens move once, in packed blocks, to the bucket of the word before them (v), so
    that the restaurants (u, v) and v with all their customers lie in one bucket. Tokens
-   after a frequent v are dealt out by (u, v); such a v is kept by the parts of step 3.
+   after a frequent v are dealt out by (u, v), over as few buckets as can hold them, since
+   each of these asks for v's words; such a v is kept by the parts of step 3.
    The blocks of a bucket are merged and stored as one row of a bucketed table.
 3. A Gibbs sweep draws anew how the customers of every (restaurant, dish) sit, given the
    others' tables. Tables are the parent's customers: the buckets seat triples and pairs,
@@ -41,6 +42,8 @@ from .session import collect_garbage, cut, dispose, drop_table, labels, shared_d
 FLUSH = 3 << 19
 #: Words with a code that all tasks know; the rest are spelled as hashes.
 COMMON = 49_152
+#: A word met so often in a flush may get such a code.
+CODED = 3
 EXACT = 24
 #: Words travel as hashes of 64 - SHORTER bits: of n words, about n * n / 2**49 pairs share one.
 SHORTER = np.uint64(16)
@@ -161,9 +164,15 @@ def _measure(rare):
     return run
 
 
-def _place(x: np.ndarray, n: int) -> np.ndarray:
+def _place(x: np.ndarray, n) -> np.ndarray:
     """One of n places for each hash."""
-    return ((K.mix(x) >> np.uint64(32)) * np.uint64(n) >> np.uint64(32)).astype(np.int64)
+    return ((K.mix(x) >> np.uint64(32)) * np.asarray(n, np.uint64) >> np.uint64(32)).astype(np.int64)
+
+
+def _bucket_of_hot(v: np.ndarray, u: np.ndarray, pieces: np.ndarray, n: int) -> np.ndarray:
+    """The bucket of the restaurant (u, v) of a frequent v, which is cut by u into some pieces."""
+    piece = _place(v + u * np.uint64(0x9E3779B97F4A7C15), pieces).astype(np.uint64)
+    return _place(v ^ (piece + np.uint64(1)) * np.uint64(0xD1342543DE82EF95), n)
 
 
 BLOCKS = "bucket int, flush long, body binary"
@@ -187,7 +196,7 @@ def _sorted_by(*keys: np.ndarray, bits: int) -> np.ndarray:
     return np.argsort(key, kind="stable")
 
 
-def _blocks(labels, hot, common, in_training):
+def _blocks(labels, hot, pieces, common, in_training):
     """Tokens by bucket. Common words have a code that all tasks know; a block spells its other words."""
     n_buckets, n_common = len(labels), len(common)
 
@@ -213,7 +222,8 @@ def _blocks(labels, hot, common, in_training):
         bucket = _place(words, n_buckets)[iv]
         if len(hot):
             at = np.flatnonzero(np.isin(words, hot)[iv])
-            bucket[at] = _place(words[iv[at]] + words[iu[at]] * np.uint64(0x9E3779B97F4A7C15), n_buckets)
+            v = words[iv[at]]
+            bucket[at] = _bucket_of_hot(v, words[iu[at]], pieces[np.searchsorted(hot, v)], n_buckets)
         order = np.argsort(bucket.astype(np.min_scalar_type(n_buckets)), kind="stable")
         bucket, iv, iu, iw, doc, count = (x[order] for x in (bucket, iv, iu, iw, doc, count))
         cuts = np.append(np.flatnonzero(_changes(bucket)), len(bucket))
@@ -620,17 +630,20 @@ def score(docs: DataFrame, in_training, sweeps: int = 3, burn: int = 1, strength
     """
     spark = docs.sparkSession
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").filter("doc_id is not null")
-    measured = cut(docs.mapInArrow(_measure(rare), "word long, n long").groupBy("word").agg(F.sum("n").alias("n")))
+    measured = cut(docs.mapInArrow(_measure(min(rare, CODED)), "word long, n long").groupBy("word").agg(F.sum("n").alias("n")))
     total = measured.filter("word is null").first()
     total = total.n if total else 0
-    hot = np.array([r.word for r in measured.filter(f"word is not null and n * 2 > {task_tokens}").collect()], np.int64).view(np.uint64)
-    hot = np.sort(np.where(hot == END, BEGIN, hot))  # as many texts begin as end
+    often = measured.filter(f"word is not null and n * 2 > {task_tokens}").collect()
+    hot = np.array([r.word for r in often], np.int64).view(np.uint64)
+    hot = np.where(hot == END, BEGIN, hot)  # as many texts begin as end
+    order = np.argsort(hot)
+    hot, pieces = hot[order], np.array([-(-4 * r.n // task_tokens) for r in often], np.int64)[order]
     often = measured.filter("word is not null").orderBy(F.desc("n"), "word").limit(COMMON).select("word")
     common = np.unique(np.concatenate([np.array([r.word for r in often.collect()], np.int64).view(np.uint64), [BEGIN, END]]))
     dispose(measured)
     n = max(1, -(-total // task_tokens))
     state = State(labels(spark, n), hot, strengths)
-    blocks = docs.mapInArrow(_blocks(state.labels, hot, common, in_training), BLOCKS).repartition(n, "bucket").sortWithinPartitions("bucket")
+    blocks = docs.mapInArrow(_blocks(state.labels, hot, pieces, common, in_training), BLOCKS).repartition(n, "bucket").sortWithinPartitions("bucket")
     name, path = f"restaurants_{uuid.uuid4().hex}", f"{shared_dir(spark)}/{uuid.uuid4().hex}"
     blocks.mapInArrow(_store(n, hot, common), STORED).write.bucketBy(n, "bucket").option("path", path).option("compression", "uncompressed").format("parquet").saveAsTable(name)
     drop_table(spark, name, path)

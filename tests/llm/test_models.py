@@ -372,3 +372,14 @@ def test_quality_learns_from_every_labelled_document(spark, monkeypatch):
     assert set(met) == {1500}
     got = {r.doc_id: r.score >= 0.3 for r in quality.score(docs, m).collect()}
     assert sum(got[i] == (i % 3 != 0) for i in got) >= 1490
+
+
+def test_a_frequent_context_is_dealt_over_no_more_buckets_than_it_needs():
+    rng = np.random.default_rng(5)
+    u = rng.integers(0, 1 << 48, 50_000).astype(np.uint64)
+    for pieces in (1, 3, 9):
+        v = np.full(len(u), 0x1234567 + pieces, np.uint64)
+        got = pitman_yor._bucket_of_hot(v, u, np.full(len(u), pieces), 500)
+        load = np.bincount(got)
+        assert (load > 0).sum() == pieces and load.max() < 1.1 * len(u) / pieces and len(load) <= 500
+        assert (got == pitman_yor._bucket_of_hot(v, u, np.full(len(u), pieces), 500)).all()
