@@ -317,6 +317,29 @@ def test_licences_of_notices_not_trained_on():
     assert all(cue.search(t) for ts in licences.TEMPLATES.values() for t in ts) and all(cue.search(t) for _, t in notices)
 
 
+def test_licences_without_a_strong_cue_word(spark):
+    # the first lines of two hard-wrapped notices; no word of theirs was a cue
+    rows = [(1, "Redistribution and use in source and binary forms, with or without modification, are permitted"), (2, "Prose.\nPermission is hereby granted, free of charge, to any person obtaining a copy\n"), (3, "An MIT robot walks by the lake.")]
+    assert not any(re.search(licences.cues(0.25), t) for _, t in rows[:2])
+    got = {r.doc_id: (r.families, r.n_licensed, r.n_cued) for r in licences.scan(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == {1: (["bsd"], 1, 0), 2: (["mit"], 1, 0), 3: ([], 0, 1)}
+
+
+def test_licences_nothing_is_confirmed_without_a_cue(spark):
+    # where no gram draws to a family, bias and foreign words draw to the unknown class
+    weights, bias, foreign = licences.train()
+    assert (bias[:-1] < bias[-1]).all() and (foreign[:-1] < foreign[-1]).all()
+    cue = re.compile(licences.cues())
+    assert all(cue.search(g) for g, w in weights.items() if (w[:-1] > w[-1]).any())
+    # and what is kept back as holding too few grams of the templates is never confirmed: runs of words of all notices
+    texts = [t for notices in (licences.TEMPLATES, licences.HELD_BACK) for ts in notices.values() for t in ts] + licences.OTHER
+    runs = {" ".join(t.split()[i : i + n]) for t in texts for n in (1, 2, 4, 7, 11) for i in range(len(t.split()))} | {"", " ", "?", "x", "license license"}
+    df = spark.createDataFrame([(x,) for x in sorted(runs)], "paragraph string")
+    confirmed = {r.paragraph for r in licences.classify(df).filter("confirmed").collect()}
+    passed = {r.paragraph for r in df.filter(licences.may_be_confirmed()).collect()}
+    assert confirmed and confirmed <= passed and all(cue.search(x) for x in confirmed)
+
+
 def test_licences_cut_texts_once(spark):
     # the paragraphs' exchange feeds the classifier and the documents
     df = licences.scan(spark.createDataFrame([(i, f"Some text {i}.\nReleased under the MIT License.") for i in range(50)], "doc_id long, text string"))
